@@ -132,3 +132,32 @@ class Rolling:
     def span(self, prefix: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
         """Mixed hashes of data[start:end], equal for equal bytes wherever they stand."""
         return mix((prefix[end] - prefix[start]) * self.inv[start] + (end - start).astype(np.uint64))
+
+
+#: Bytes of words: digits, letters and everything above ASCII; A-Z become a-z.
+_LOWER = np.arange(256, dtype=np.uint8)
+_LOWER[65:91] += 32
+_IN_WORD = np.zeros(256, bool)
+_IN_WORD[[*range(48, 58), *range(97, 123), *range(128, 256)]] = True
+
+
+def separated(data: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The rows' bytes with one blank before each row and after the last, so that no run crosses two rows."""
+    n = len(offs) - 1
+    out = np.full(len(data) + n + 1, 32, np.uint8)
+    out[np.arange(len(data)) + np.repeat(np.arange(1, n + 1), np.diff(offs))] = data
+    return out, offs + np.arange(n + 1) + 1
+
+
+def runs(mask: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(start, end) of the runs of True; the mask is False at both ends."""
+    edge = np.flatnonzero(mask[1:] != mask[:-1]) + 1
+    return edge[::2], edge[1::2]
+
+
+def lower_words(data: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(separated lower-case bytes, word starts, word ends, first word of each row and the total)."""
+    flat, at = separated(data, offs)
+    flat = _LOWER[flat]
+    start, end = runs(_IN_WORD[flat])
+    return flat, start, end, np.searchsorted(start, at)
