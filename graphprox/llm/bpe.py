@@ -35,8 +35,8 @@ from ._text import Rolling, blocks
 WHITE_SPACE = [*range(9, 14), 32, 0x85, 0xA0, 0x1680, *range(0x2000, 0x200B), 0x2028, 0x2029, 0x202F, 0x205F, 0x3000]
 OTHER, LETTER, NUMBER, SPACE = 0, 1, 2, 3
 SHORT_PIECE = 48
-CACHE_PIECES = 1_500_000
-MEMO_PREFIXES = 400_000
+CACHE_PIECES = 500_000
+MEMO_PREFIXES = 120_000
 
 
 def byte_letters() -> dict[str, int]:
