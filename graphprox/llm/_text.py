@@ -16,7 +16,7 @@ import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import SparkSession
 
-BLOCK_BYTES = 2 << 20
+BLOCK_BYTES, BLOCK_ROWS = 2 << 20, 1 << 15
 
 
 def ship(spark: SparkSession) -> None:
@@ -89,7 +89,7 @@ def blocks(batches, column: str = "text", limit: int = BLOCK_BYTES) -> Iterator[
         data, offs = flat_bytes(batch.column(batch.schema.get_field_index(column)))
         at = 0
         while at < batch.num_rows:
-            to = max(at + 1, int(np.searchsorted(offs, offs[at] + limit, "right")) - 1)
+            to = min(max(at + 1, int(np.searchsorted(offs, offs[at] + limit, "right")) - 1), at + BLOCK_ROWS)
             yield batch.slice(at, to - at), data[offs[at] : offs[to]], offs[at : to + 1] - offs[at]
             at = to
 
@@ -110,7 +110,7 @@ class Rolling:
     def __init__(self, seed: int):
         rng = np.random.default_rng(seed)
         self.table = rng.integers(0, 1 << 63, 256, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
-        self.base = np.uint64(int(rng.integers(1 << 40, 1 << 62)) * 8 + 5)
+        self.base = np.uint64(int(rng.integers(1 << 40, 1 << 60)) * 8 + 5)
         self.inverse = np.uint64(pow(int(self.base), -1, 1 << 64))
         self.pow = self.inv = np.ones(1, np.uint64)
 
