@@ -8,7 +8,7 @@ from graphprox import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, decontaminate, embedding_dedup, jaccard_join, language_id, sharding, token_counts, token_files, toxicity
+from . import bpe, decontaminate, embedding_dedup, jaccard_join, language_id, sharding, suffix_dedup, token_counts, token_files, toxicity
 from ._text import scratch_dir, ship
 
 TOKENIZER = "byte_bpe_50k.json"
@@ -40,6 +40,10 @@ def op2_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_counts.token_counts(_table(spark, sf_dir, "documents"), _tokenizer_assets.path(TOKENIZER), limit=512)
 
 
+def op3_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return suffix_dedup.without_repeats(_table(spark, sf_dir, "documents"), length=400)
+
+
 def op4_embedding_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return embedding_dedup.near_vectors(_table(spark, sf_dir, "embeddings"), threshold=0.93)
 
@@ -76,6 +80,6 @@ def op10_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_toxicity, op2_token_counts, op4_embedding_dedup, op5_jaccard_join, op6_sharding, op7_bpe_round_trip, op8_token_files, op9_language_id, op10_decontamination)}
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_toxicity, op2_token_counts, op3_suffix_dedup, op4_embedding_dedup, op5_jaccard_join, op6_sharding, op7_bpe_round_trip, op8_token_files, op9_language_id, op10_decontamination)}
 
 ORACLES: dict[str, str] = {"op4_embedding_dedup": embedding_dedup.ORACLE, "op5_jaccard_join": jaccard_join.ORACLE, "op10_decontamination": decontaminate.ORACLE}
