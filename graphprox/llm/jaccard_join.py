@@ -195,7 +195,7 @@ def near_texts(df: DataFrame, text: str = "text", doc_id: str = "doc_id", numera
     members = clusters.join(sizes, "component").join(classes.select("k1", "k2", "m", F.col("c").alias("node")), "node").select(F.col("node").alias("id"), "component", "n", "k1", "k2", "m")
     members, _ = saved(spark, members, "cluster-members")
     wanted = members.select("id", "k1", "k2", "component", "n", "m")
-    texts = df.select(F.col(doc_id).cast("bigint").alias("id"), F.col(text).alias("text")).join(wanted, "id")
+    texts = df.select(F.col(doc_id).cast("bigint").alias("id"), F.col(text).alias("text")).join(wanted.hint("merge"), "id")  # one plan at every size: a broadcast here would end as the corpus grows
 
     def sets(batches):
         roll = Rolling(31)
