@@ -234,7 +234,7 @@ def repeated_spans(df: DataFrame, length: int = LENGTH, text: str = "text", doc_
     whole = hits.where("c > 1").select("did", "tk", "n", _start().alias("s"), (_start() + _span() + length).alias("e"))
     ones = hits.where("d > 1").groupBy("ah", "sh", "d").agg(F.min(F.struct("did", "tk", "n", "pos")).alias("one")).select("ah", "sh", "d", "one.*")
     lists = ones.groupBy("did", "tk", "n").agg(F.collect_list(F.struct("ah", "sh", "d", "pos")).alias("wanted"))
-    asked = base.select("did", "tk", "text").join(lists, ["did", "tk"]).where(F.octet_length("text") == F.col("n"))
+    asked = base.select("did", "tk", "text").join(lists.hint("merge"), ["did", "tk"]).where(F.octet_length("text") == F.col("n"))
 
     def fetch(batches):
         for part, data, offs in blocks(batches, "text"):
@@ -291,7 +291,7 @@ def without_repeats(df: DataFrame, length: int = LENGTH, text: str = "text", doc
     """
     spans = repeated_spans(df, length, text, doc_id)
     base = keyed_texts(df.select(*{*keep, text, doc_id}), text, doc_id, *[F.col(c).alias(f"k{i}") for i, c in enumerate(keep)])
-    joined = base.join(spans, ["did", "tk"], "left").select(*[f"k{i}" for i in range(len(keep))], "text", F.when(F.octet_length("text") == F.col("n"), F.col("spans")).alias("spans"))
+    joined = base.join(spans.hint("merge"), ["did", "tk"], "left").select(*[f"k{i}" for i in range(len(keep))], "text", F.when(F.octet_length("text") == F.col("n"), F.col("spans")).alias("spans"))
     wide = len(keep)
     schema = T.StructType([*[T.StructField(c, df.schema[c].dataType) for c in keep], T.StructField("n_bytes", T.LongType()), T.StructField("n_removed", T.LongType()), T.StructField("n_spans", T.LongType()), T.StructField("kept_sha256", T.StringType()), *([T.StructField("kept_text", T.StringType())] if with_text else [])])
 
