@@ -107,6 +107,7 @@ def _expand(pair: Pair, sources: DataFrame, k: int, scorer: Scorer, flows, skip_
     scored, kth, visited = None, None, None
     skipped = spark.createDataFrame([], "qid bigint, skipped bigint")
     active = mine.select("qid")
+    ended = None  # queries that stopped although nodes were left, with the level and bound that stopped them
     while True:
         try:
             if depth:
@@ -130,7 +131,9 @@ def _expand(pair: Pair, sources: DataFrame, k: int, scorer: Scorer, flows, skip_
         else:
             kth = saved(spark, best(scored, k).groupBy("qid").agg(F.count("*").alias("n"), F.max("score").alias("s")).where(F.col("n") == k).select("qid", F.col("s").alias("kth")), "kth")
             going = mine.join(kth, "qid", "left").where(F.col("kth").isNull() | (bound <= F.col("kth")))
-        active = saved(spark, going.select("qid"), "active")
+        was, active = active, saved(spark, going.select("qid"), "active")
+        stopped = mine.join(was, "qid", "left_semi").join(active, "qid", "left_anti").select("qid", bound.alias("bound"))
+        ended = (stopped, level) if ended is None else (ended[0].unionByName(stopped), ended[1].unionByName(level))
         if active.isEmpty():
             break
     if scored is None:
@@ -140,6 +143,12 @@ def _expand(pair: Pair, sources: DataFrame, k: int, scorer: Scorer, flows, skip_
     order = Window.partitionBy("qid").orderBy("sp", "node")
     ranked = saved(spark, visited.withColumn("r", F.row_number().over(order)), "ranked")
     lines = ranked.join(F.broadcast(mine), "qid").select("qid", "r", scorer.of(F.col("sp"), F.lit(ceiling) - F.col("cap_s")).alias("bound"))
+    # the first node of the next level, where there is one, is pulled too: it triggers the stop
+    beyond = ended[1].join(ended[0], "qid").join(pair.g.arcs(), F.col("node") == F.col("src")).select("qid", F.col("dst").alias("node"), "bound").distinct()
+    known = ranked.select("qid", "node").unionByName(mine.select("qid", F.col("source").alias("node")))
+    beyond = beyond.join(caps.select("node"), "node", "left_semi").join(known, ["qid", "node"], "left_anti").select("qid", "bound").distinct()
+    last = ranked.groupBy("qid").agg((F.max("r") + 1).alias("r"))
+    lines = lines.unionByName(beyond.join(last, "qid").select("qid", "r", "bound"))
     seen = scored.join(ranked.select("qid", "node", "r"), ["qid", "node"]).select("qid", (F.col("r") + 1).alias("seen"), "score")
     counts = stop_ranks(seen, lines, k) if radius is None else ranked.groupBy("qid").agg(F.max("r").alias("accesses"))
     # the node that triggers the stop is pulled but not probed

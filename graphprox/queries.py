@@ -69,6 +69,16 @@ def add(name: str, f: Callable, sql: str | None = None) -> None:
         ORACLES[name] = sql
 
 
+#: The edges of the worked example, nodes 1 to 8, source 1, unit weights and capacities.
+EXAMPLE_G = [(1, 2), (1, 3), (1, 5), (2, 4), (3, 6), (5, 7), (4, 8)]
+EXAMPLE_H = [(1, 2), (1, 3), (1, 4), (1, 6), (1, 7), (2, 5), (3, 8), (4, 5), (4, 7), (6, 8)]
+
+
+def example8(spark: SparkSession) -> Pair:
+    g, h = (from_edges(spark.createDataFrame(e, "src bigint, dst bigint")).materialised() for e in (EXAMPLE_G, EXAMPLE_H))
+    return prepared(spark, "", "example8", lambda: Pair(g, h))
+
+
 # --- SQL pieces of the oracles -------------------------------------------------------------------------------------
 
 RETURNED = "r AS (SELECT DISTINCT l_orderkey AS o, l_partkey AS p FROM lineitem WHERE l_returnflag = 'R'), arcs AS (SELECT DISTINCT a.p AS u, b.p AS v FROM r a JOIN r b ON a.o = b.o AND a.p <> b.p)"
@@ -248,10 +258,11 @@ def flow_push_relabel_handoff15(spark, sf_dir):
     return flow.flow_pairs(g, n.select(F.col("node").alias("s")).join(n.select(F.col("node").alias("t")), F.col("s") < F.col("t")), engine="push_relabel")
 
 
-@query(f"WITH {HANDOFF15} SELECT s, t, mf FROM mf WHERE s = 0 AND t IN (1, 2)")
-def flow_superstep_handoff15(spark, sf_dir):
-    pairs = spark.createDataFrame([(0, 1), (0, 2)], "s bigint, t bigint")
-    return flow.flow_supersteps(graph_of(spark, sf_dir, "handoff15"), pairs)
+@query("SELECT s::BIGINT AS s, t::BIGINT AS t, mf::BIGINT AS mf FROM (VALUES (1, 4, 3), (1, 8, 2)) AS x(s, t, mf)")
+def flow_superstep_example(spark, sf_dir):
+    """Joins alone, on the ten edges of the worked example's flow graph."""
+    pairs = spark.createDataFrame([(1, 4), (1, 8)], "s bigint, t bigint")
+    return flow.flow_supersteps(example8(spark).h, pairs)
 
 
 @query(f"WITH {HANDOFF15} SELECT mf, count(*)::BIGINT AS pairs FROM mf WHERE s < t GROUP BY mf")
@@ -373,7 +384,7 @@ def _scored_query(name: str, scorer, sql_score: str, places: bool = False) -> No
     add(name, run, top_sql(scored_closed(score=sql_score), 10))
 
 
-_scored_query("topk_metric_sum", metric_sum(0.5, 0.5), "round(0.5 * sp + 0.5 * (c - mf), 6)", True)
+_scored_query("topk_metric_sum", metric_sum(0.5, 0.5), "round(0.5::DOUBLE * sp + 0.5::DOUBLE * (c - mf), 6)", True)
 _scored_query("topk_min", scorers.MIN, "least(sp, c - mf)")
 _scored_query("topk_max", scorers.MAX, "greatest(sp, c - mf)")
 _scored_query("topk_only_sp", scorers.ONLY_SP, "sp")
@@ -383,6 +394,13 @@ _scored_query("topk_lexicographic", scorers.lexicographic(1e6), "round(sp * 1000
 _scored_query("topk_expr", lambda spark: scorers.ExprScore(spark, "d1 * d1 + d2"), "round((sp * sp + (c - mf))::DOUBLE, 6)", True)
 
 
+@query("SELECT 0::BIGINT AS qid, rank::INTEGER AS rank, node::BIGINT AS node, sp::BIGINT AS sp, mf::BIGINT AS mf, score::BIGINT AS score FROM (VALUES (1, 2, 1, 2, 6), (2, 3, 1, 2, 6), (3, 5, 1, 2, 6)) AS t(rank, node, sp, mf, score)")
+def topk_example(spark, sf_dir):
+    """The worked example: three nodes of score 6 out of eight."""
+    s = spark.createDataFrame([(0, 1)], "qid bigint, source bigint")
+    return _typed(topk.expand_probe(example8(spark), s, 3).rows)
+
+
 # --- range, join, skyline ---------------------------------------------------------------------------------------------------
 
 @query(f"{scored_closed()} SELECT qid, node, sp, mf, score FROM scored WHERE score <= 2 * c - 12")
@@ -392,7 +410,7 @@ def within_radius(spark, sf_dir):
     return rows.withColumn("mf", F.col("mf").cast("bigint"))
 
 
-@query(f"{scored_closed(score='0.5 * sp + 0.5 * (c - mf)')} SELECT qid, node, sp, mf, round(score, 6) AS score FROM scored WHERE score <= 0.5 * (c - 9)")
+@query(f"{scored_closed(score='0.5::DOUBLE * sp + 0.5::DOUBLE * (c - mf)')} SELECT qid, node, sp, mf, round(score, 6) AS score FROM scored WHERE score <= 0.5 * (c - 9)")
 def within_metric_pivot(spark, sf_dir):
     pair, index, s = pair_of(spark, sf_dir, "co_return"), index_of(spark, sf_dir, "co_return"), sources_of(spark, sf_dir, "co_return")
     score = metric_sum(0.5, 0.5)
@@ -549,7 +567,7 @@ def landmark_bounds(spark, sf_dir):
 _CLOSED_WINDOWS = "(SELECT max(ts) - INTERVAL 1 HOUR FROM events)"
 
 
-@query(f"""WITH a AS (SELECT time_bucket(INTERVAL 1 DAY, ts) AS start, user_id, count(*) AS n FROM events GROUP BY ALL HAVING start + INTERVAL 1 DAY <= {_CLOSED_WINDOWS})
+@query(f"""WITH a AS (SELECT start, user_id, count(*) AS n FROM (SELECT date_trunc('day', ts) AS start, user_id FROM events) WHERE start + INTERVAL 1 DAY <= {_CLOSED_WINDOWS} GROUP BY start, user_id)
 SELECT strftime(x.start, '%Y-%m-%d %H:%M') AS start, x.user_id AS src, y.user_id AS dst, least(x.n, y.n)::BIGINT AS weight FROM a x JOIN a y ON x.start = y.start AND x.user_id < y.user_id AND y.user_id < 40""")
 def stream_tumbling_graph(spark, sf_dir):
     got = stream.run_to_end(stream.tumbling_activity(stream.event_stream(spark, sf_dir)), "tumbling")
@@ -585,8 +603,7 @@ def stream_topk_snapshot(spark, sf_dir):
         g = from_edges(counted, weight="n", cap="n").materialised()
         return topk.expand_probe(Pair(g, g), saved(spark, sample_sources(g.nodes(), SOURCES)), 5).rows
 
-    schema = spark.read.parquet(f"{sf_dir}/events.parquet").schema
-    return _typed(stream.on_each_snapshot(spark.readStream.schema(schema).parquet(f"{sf_dir}/events.parquet"), ask, "snapshots"))
+    return _typed(stream.on_each_snapshot(stream.raw_events(spark, sf_dir), ask, "snapshots"))
 
 
 @query(_BUILDER_SQL["near10s"].replace("1.0::DOUBLE AS weight, 1::BIGINT AS cap", "1::BIGINT AS one"))

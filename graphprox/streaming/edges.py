@@ -15,13 +15,20 @@ from ..session import scratch_dir, ship
 LATE = "1 hour"
 
 
-def event_stream(spark: SparkSession, sf_dir: str, late: str = LATE) -> DataFrame:
-    """The events as a stream with event time ``at``, the watermark set; a second copy of an event inside it goes."""
+def raw_events(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A file stream over ``events``, be it one file or a folder of files."""
     ship(spark)
     path = f"{sf_dir}/events.parquet"
     schema = spark.read.parquet(path).schema
-    rows = spark.readStream.schema(schema).parquet(path)
-    return rows.withColumn("at", F.col("ts").cast("timestamp")).withWatermark("at", late).dropDuplicatesWithinWatermark(["event_id"])
+    place = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    folder = place.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).getFileStatus(place).isDirectory()
+    reader = spark.readStream.schema(schema)
+    return reader.parquet(path) if folder else reader.option("pathGlobFilter", "events.parquet").parquet(sf_dir)
+
+
+def event_stream(spark: SparkSession, sf_dir: str, late: str = LATE) -> DataFrame:
+    """The events as a stream with event time ``at``, the watermark set; a second copy of an event inside it goes."""
+    return raw_events(spark, sf_dir).withColumn("at", F.col("ts").cast("timestamp")).withWatermark("at", late).dropDuplicatesWithinWatermark(["event_id"])
 
 
 def run_to_end(df: DataFrame, name: str, mode: str = "append") -> DataFrame:
@@ -55,10 +62,12 @@ def copresence(activity: DataFrame) -> DataFrame:
 
 def interval_edges(left: DataFrame, right: DataFrame, seconds: int = 10) -> DataFrame:
     """Stream-stream join: events of different users at most ``seconds`` apart, state bounded by the watermarks."""
-    a = left.select(F.col("user_id").alias("src"), F.col("at").alias("at1"))
-    b = right.select(F.col("user_id").alias("dst"), F.col("at").alias("at2"))
+    # the engine wants an equality: events meet in buckets of that width, one side in its own and both neighbours
+    bucket = F.floor(F.unix_seconds("at") / seconds)
+    a = left.select(F.col("user_id").alias("src"), F.col("at").alias("at1"), bucket.alias("k"))
+    b = right.select(F.col("user_id").alias("dst"), F.col("at").alias("at2"), F.explode(F.array(bucket - 1, bucket, bucket + 1)).alias("k"))
     near = F.expr(f"at2 >= at1 - interval {seconds} seconds and at2 <= at1 + interval {seconds} seconds")
-    return a.join(b, near & (F.col("src") < F.col("dst")))
+    return a.join(b.withColumnRenamed("k", "k2"), (F.col("k") == F.col("k2")) & near & (F.col("src") < F.col("dst")))
 
 
 def live_degrees(edges: DataFrame, idle_ms: int = 3_600_000) -> DataFrame:
