@@ -16,7 +16,7 @@ import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import SparkSession
 
-BLOCK_BYTES, BLOCK_ROWS = 2 << 20, 1 << 15
+BLOCK_BYTES, BLOCK_ROWS = 512 << 10, 1 << 15
 
 
 def ship(spark: SparkSession) -> None:
