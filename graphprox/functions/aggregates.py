@@ -7,6 +7,7 @@ import heapq
 import pandas as pd
 from pyspark.sql import Column, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 from pyspark.sql.functions import pandas_udf, udtf
 
 
@@ -15,14 +16,14 @@ def top_k_by(score: Column | str, node: Column | str, k: int) -> Column:
     return F.slice(F.sort_array(F.collect_list(F.struct(F.col(score).alias("score"), F.col(node).alias("node")))), 1, k)
 
 
-@pandas_udf("double")
+@pandas_udf(T.DoubleType())
 def kth_score(score: pd.Series, k: pd.Series) -> float:
     """Grouped aggregate: the k-th least score, null if there are fewer."""
     n = int(k.iloc[0])
     return float(heapq.nsmallest(n, score)[-1]) if len(score) >= n else None
 
 
-@udtf(returnType="qid bigint, rank int, node bigint, score double, accesses int")
+@udtf(returnType=T.StructType([T.StructField("qid", T.LongType()), T.StructField("rank", T.IntegerType()), T.StructField("node", T.LongType()), T.StructField("score", T.DoubleType()), T.StructField("accesses", T.IntegerType())]))
 class TopKInBall:
     """TABLE(rows of one query: qid, node, sp, mf, cap_s, ceiling, k): the expanding method with a real heap, one node at a time."""
 

@@ -195,8 +195,8 @@ def _two_lists(pair: Pair, index: MergeIndex, sources: DataFrame, scorer: Scorer
 
 
 def _cut(rows: DataFrame, counts: DataFrame, k: int) -> DataFrame:
-    """The k best of the rows seen by the stop."""
-    return best(rows.join(counts, "qid").where(F.col("seen") <= F.col("accesses")), k)
+    """The k best of the rows pulled by the stop; the one that triggers it cannot be among them."""
+    return best(rows.join(counts, "qid").where(F.col("rb") <= F.col("accesses")), k)
 
 
 def tree_scan(pair: Pair, index: MergeIndex, sources: DataFrame, k: int, scorer: Scorer = PRODUCT, sp_floor: str = "nearest_unseen") -> Answer:
