@@ -17,6 +17,12 @@ TOKENIZER = "byte_bpe_50k.json"
 PASSAGE_BYTES = 400
 
 
+def _carried(docs: DataFrame) -> tuple[DataFrame, list[str], str, str]:
+    """(documents with columns named by place, those names, that of the text, that of the id): no operator's names can clash with them."""
+    names = [f"c{i}" for i in range(len(docs.columns))]
+    return docs.toDF(*names), names, names[docs.columns.index("text")], names[docs.columns.index("doc_id")]
+
+
 def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents without a letter in them go; the others stay as they are, in whatever language.
 
@@ -24,29 +30,38 @@ def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """
     ship(spark)
     model = language_id.train(docs)
-    return language_id.predict(docs, model, keep=tuple(docs.columns)).where(F.col("lang_pred") != "und").select(*docs.columns)
+    rows, names, text, _ = _carried(docs)
+    # without any labelled document the model knows no language but still tells letters: their score is over 0
+    kept = language_id.predict(rows, model, text=text, keep=tuple(names)).where((F.col("lang_pred") != "und") | (F.col("score") > 0))
+    return kept.select(*names).toDF(*docs.columns)
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Of each group of documents linked by similarity 0.8 and more, that with the smallest id stays."""
     ship(spark)
-    gone = jaccard_join.near_texts(docs).where(F.col("doc_id") != F.col("component_id")).select("doc_id")
-    return docs.join(gone.hint("merge"), "doc_id", "left_anti").select(*docs.columns)
+    rows, names, text, doc_id = _carried(docs)
+    found = jaccard_join.near_texts(rows, text=text, doc_id=doc_id)
+    gone = found.where(F.col("doc_id") != F.col("component_id")).select(F.col("doc_id").alias(doc_id)).distinct()
+    return rows.join(gone.hint("merge"), doc_id, "left_anti").select(*names).toDF(*docs.columns)
 
 
 def repeated_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Passages of 400 bytes and more that stand in several places are cut out of all of them; every document stays, with the rest."""
     ship(spark)
-    cut = suffix_dedup.without_repeats(docs, PASSAGE_BYTES, keep=tuple(c for c in docs.columns if c != "text"), with_text=True)
-    text = F.when(F.col("n_bytes") > 0, F.col("kept_text")).otherwise(F.lit("")).alias("text")
-    chars = F.when(F.col("n_removed") > 0, F.length("kept_text")).otherwise(F.col("n_chars")).cast("bigint").alias("n_chars")
-    return cut.select(*[text if c == "text" else chars if c == "n_chars" else F.col(c) for c in docs.columns])
+    rows, names, text, doc_id = _carried(docs)
+    cut = suffix_dedup.without_repeats(rows, PASSAGE_BYTES, text=text, doc_id=doc_id, keep=tuple(names), with_text=True)
+    changed = {text: F.when(F.col("n_removed") > 0, F.col("kept_text")).otherwise(F.col(text))}
+    if "n_chars" in docs.columns:
+        chars = names[docs.columns.index("n_chars")]
+        changed[chars] = F.when(F.col("n_removed") > 0, F.length("kept_text")).otherwise(F.col(chars)).cast(docs.schema["n_chars"].dataType)
+    return cut.select(*[changed.get(c, F.col(c)).alias(c) for c in names]).toDF(*docs.columns)
 
 
 def benchmark_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that hold ten consecutive words of a benchmark item, or all of a shorter one, go."""
     ship(spark)
-    return decontaminate.decontaminated(docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
+    rows, names, text, _ = _carried(docs)
+    return decontaminate.decontaminated(rows, spark.read.parquet(f"{sf_dir}/benchmark.parquet"), text=text).toDF(*docs.columns)
 
 
 def token_ids(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -151,7 +151,7 @@ def predict(df: DataFrame, model: Model, text: str = "text", keep: tuple[str, ..
                 change = np.ones(len(label), bool)
                 change[1:] = (label[1:] != label[:-1]) | (row[1:] != row[:-1])
                 a = np.flatnonzero(change)
-                z = np.concatenate([a[1:], [len(label)]]) - 1
+                z = np.append(a[1:], len(label))[: len(a)] - 1
                 shift = offs[row[a]] + row[a] + 1
                 per = [[] for _ in range(len(offs) - 1)]
                 for r, x, y, k in zip(row[a].tolist(), (start[a] - shift).tolist(), (end[z] - shift).tolist(), label[a].tolist()):

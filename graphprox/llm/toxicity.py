@@ -23,6 +23,8 @@ TRAINING_ROWS = 1000
 TRAINING_CHARS = 12_000
 PREFIXES, SUFFIXES = (3, 4, 5, 6), (4,)
 ROUNDS = 25
+#: Likelihood-ratio statistic from which a feature counts as a cue.
+SURPRISE = 15.0
 
 
 def _features(roll: Rolling, flat: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
@@ -54,7 +56,9 @@ class Field:
         bad = np.bincount(seen[1][y[seen[0]]], minlength=len(keys))
         good = np.bincount(seen[1][~y[seen[0]]], minlength=len(keys))
         ratio = np.log((bad + 0.5) / (y.sum() + 1)) - np.log((good + 0.5) / ((~y).sum() + 1))
-        cue = (bad >= max(3, 0.004 * y.sum())) & (ratio >= 2.5)
+        share, both = y.mean(), np.maximum(bad + good, 1)
+        surprise = 2 * (bad * np.log(np.maximum(bad, 0.5) / (both * share)) + good * np.log(np.maximum(good, 0.5) / (both * (1 - share))))
+        cue = (ratio >= 2.5) & (surprise >= SURPRISE)  # often enough that chance among many features does not explain it
         label = cue[code].any(1) & y[row]
         use = cue.copy()
         use[np.unique(code[label])] = True
