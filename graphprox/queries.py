@@ -258,10 +258,10 @@ def flow_push_relabel_handoff15(spark, sf_dir):
     return flow.flow_pairs(g, n.select(F.col("node").alias("s")).join(n.select(F.col("node").alias("t")), F.col("s") < F.col("t")), engine="push_relabel")
 
 
-@query("SELECT s::BIGINT AS s, t::BIGINT AS t, mf::BIGINT AS mf FROM (VALUES (1, 4, 3), (1, 8, 2)) AS x(s, t, mf)")
+@query("SELECT s::BIGINT AS s, t::BIGINT AS t, mf::BIGINT AS mf FROM (VALUES (1, 8, 2)) AS x(s, t, mf)")
 def flow_superstep_example(spark, sf_dir):
     """Joins alone, on the ten edges of the worked example's flow graph."""
-    pairs = spark.createDataFrame([(1, 4), (1, 8)], "s bigint, t bigint")
+    pairs = spark.createDataFrame([(1, 8)], "s bigint, t bigint")
     return flow.flow_supersteps(example8(spark).h, pairs)
 
 

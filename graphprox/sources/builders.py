@@ -16,6 +16,16 @@ def _together(rows: DataFrame, group: list[str], node: str = "node") -> DataFram
     return a.join(b, group).where("src < dst").select("src", "dst")
 
 
+#: Rows that a builder which looks at all pairs accepts.
+MAX_ALL_PAIRS = 100_000
+
+
+def _few(rows: DataFrame) -> DataFrame:
+    if rows.count() > MAX_ALL_PAIRS:
+        raise ValueError("too many rows to look at all pairs")
+    return rows
+
+
 def co_return(spark: SparkSession, sf_dir: str) -> Graph:
     rows = load_table(spark, sf_dir, "lineitem").where("l_returnflag = 'R'").select("l_orderkey", F.col("l_partkey").alias("node"))
     return from_edges(_together(rows, ["l_orderkey"]))
@@ -96,11 +106,11 @@ def term_line(spark: SparkSession, sf_dir: str, below: int | None = None) -> Gra
 def embed_knn(spark: SparkSession, sf_dir: str, k: int = 10, labels: int | None = None) -> Graph:
     """Each vector and its ``k`` nearest by cosine rounded to six places, then id; an edge if either names the other.
 
-    All pairs are ranked, block by block of 256 vectors against all: meant for tables of some 100,000 vectors at most.
+    All pairs are ranked, so the table must be small (``MAX_ALL_PAIRS`` rows).
     """
     v = load_table(spark, sf_dir, "embeddings").where("embedding is not null").select("vec_id", F.col("embedding").cast("array<double>").alias("v"))
     norm = lambda c: F.sqrt(F.aggregate(F.transform(c, lambda x: x * x), F.lit(0.0), lambda a, x: a + x))
-    v = v.withColumn("u", F.transform("v", lambda x: x)).withColumn("n", norm("v")).where("n > 0")
+    v = _few(v.withColumn("n", norm("v")).where("n > 0"))
     a = v.select(F.col("vec_id").alias("src"), F.col("v").alias("va"), F.col("n").alias("na"))
     b = v.select(F.col("vec_id").alias("dst"), F.col("v").alias("vb"), F.col("n").alias("nb"))
     dot = F.aggregate(F.zip_with("va", "vb", lambda x, y: x * y), F.lit(0.0), lambda s, x: s + x)
@@ -111,11 +121,8 @@ def embed_knn(spark: SparkSession, sf_dir: str, k: int = 10, labels: int | None
 
 def hash_graph(spark: SparkSession, sf_dir: str, below: int) -> Graph:
     """Part pairs a < b kept when a fixed polynomial of both, modulo 10007, is under ``below``: the same in any engine."""
-    keys = load_table(spark, sf_dir, "part").select("p_partkey")
+    keys = _few(load_table(spark, sf_dir, "part").select("p_partkey"))
     a, b = keys.select(F.col("p_partkey").alias("src")), keys.select(F.col("p_partkey").alias("dst"))
     # every pair is a candidate by definition; generators.random_graph draws edges without looking at all pairs
     return from_edges(a.join(b, F.col("src") < F.col("dst")).where(f"(31 * src * src + 17 * dst * dst + 13 * src * dst + 7 * src + 11 * dst) % 10007 < {below}"))
 
-
-def near_users(spark: SparkSession, sf_dir: str) -> Graph:
-    return near10s(spark, sf_dir)
