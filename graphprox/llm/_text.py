@@ -6,52 +6,21 @@ text makes a block of its own; every other block stays under ``BLOCK_BYTES``.
 
 from __future__ import annotations
 
-import os
-import zipfile
+import uuid
 from collections.abc import Iterator
-from pathlib import Path
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import SparkSession
 
-BLOCK_BYTES, BLOCK_ROWS = 512 << 10, 1 << 15
-
-
-def ship(spark: SparkSession) -> None:
-    """Give the executors this package, once for each Spark application."""
-    sc = spark.sparkContext
-    if getattr(sc, "_graphprox_shipped", False):
-        return
-    root = Path(__file__).resolve().parents[1]
-    import tempfile
-
-    out = os.path.join(tempfile.mkdtemp(prefix="graphprox"), "graphprox_src.zip")
-    with zipfile.ZipFile(out, "w", zipfile.ZIP_DEFLATED) as z:
-        for p in sorted(root.rglob("*.py")):
-            z.write(p, str(p.relative_to(root.parent)))
-    sc.addPyFile(out)
-    sc._graphprox_shipped = True
+from ..session import scratch_dir, ship  # noqa: F401  the operators take them from here
 
-
-def scratch_dir(spark: SparkSession) -> str:
-    """The shared folder that the cluster names; a temporary one where none is set (tests on one machine)."""
-    sc = spark.sparkContext
-    set_dir = sc.getConf().get("spark.checkpoint.dir", None) or sc.getCheckpointDir()
-    if not set_dir:
-        import tempfile
-
-        set_dir = "file://" + tempfile.mkdtemp(prefix="graphprox-scratch")
-    if sc.getCheckpointDir() is None:
-        sc.setCheckpointDir(set_dir)
-    return set_dir
+BLOCK_BYTES, BLOCK_ROWS = 512 << 10, 1 << 15
 
 
 def saved(spark: SparkSession, df, name: str):
     """Write ``df`` as Parquet into the shared folder and read it back: lineage ends, and a lost executor loses nothing."""
-    import uuid
-
     path = f"{scratch_dir(spark)}/{name}-{uuid.uuid4().hex}"
     df.write.parquet(path)
     return spark.read.schema(df.schema).parquet(path), path
