@@ -214,10 +214,10 @@ def interval_flow(pos: str = "pos", anc: str = "anc"):
     return F.coalesce(F.array_max(F.transform(F.filter(F.col(anc), lambda a: (F.col(pos) >= a["lo"]) & (F.col(pos) <= a["hi"])), lambda a: a["flow"])), F.lit(0))
 
 
-def flow_by_interval(index: MergeIndex, sources: DataFrame, rows: DataFrame) -> DataFrame:
-    """``rows`` (qid, node, ...) with ``mf`` to the query's source; nodes outside the flow graph are left out."""
+def flow_by_interval(index: MergeIndex, sources: DataFrame, rows: DataFrame, how: str = "inner") -> DataFrame:
+    """``rows`` (qid, node, ...) with ``mf`` to the query's source; nodes outside the flow graph are left out, or have 0 with ``how="left"``."""
     anc = ancestors(index, sources)
-    return rows.join(index.leaf_order.select("node", "pos"), "node").join(F.broadcast(anc), "qid").withColumn("mf", interval_flow()).drop("anc", "pos")
+    return rows.join(index.leaf_order.select("node", "pos"), "node", how).join(F.broadcast(anc), "qid", how).withColumn("mf", interval_flow()).drop("anc", "pos")
 
 
 def flow_by_path(cut: CutTree, pairs: DataFrame) -> DataFrame:

@@ -282,6 +282,16 @@ def flow_supersteps(graph: Graph, pairs: DataFrame, max_rounds: int = 1000) -> D
     return total
 
 
+def sampled_flow_pairs(graph: Graph, pairs: DataFrame, share: float, seed: int = 1) -> DataFrame:
+    """(s, t, mf) from a hash sample of the edges, scaled up: an estimate, for comparison with the exact flow.
+
+    Each minimum cut of value c keeps about share * c edges, so the relative error falls as 1 / sqrt(share * c).
+    """
+    kept = graph.edges.where(F.pmod(F.xxhash64(F.lit(seed), "src", "dst"), F.lit(1_000_000)) < int(share * 1_000_000))
+    got = flow_pairs(Graph(saved(graph.spark, kept, "sample")), pairs)
+    return got.select("s", "t", (F.col("mf") / share).alias("mf"))
+
+
 def flow_matrix(graph: Graph, max_nodes: int = 2000) -> DataFrame:
     """All pairs s < t; refused above ``max_nodes``, since it takes the square of them."""
     nodes = graph.nodes()

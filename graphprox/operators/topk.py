@@ -22,11 +22,15 @@ from .flow import broadcast_net, flow_pairs
 
 @dataclass
 class Pair:
-    """The two graphs of a query: paths on ``g``, flows on ``h``. ``ceiling`` turns a flow into the distance ceiling - flow."""
+    """The two graphs of a query: paths on ``g``, flows on ``h``. ``ceiling`` turns a flow into the distance ceiling - flow.
+
+    ``missing``: nodes that ``h`` lacks are left out ("exclude") or have no flow to any other ("zero_flow").
+    """
 
     g: Graph
     h: Graph
     ceiling: int | None = None
+    missing: str = "exclude"
     _caps: DataFrame | None = field(default=None, repr=False)
 
     def caps(self) -> DataFrame:
@@ -34,6 +38,10 @@ class Pair:
             self._caps = saved(self.h.spark, self.h.degrees().select("node", "cap"), "caps")
         return self._caps
 
+    @property
+    def how(self) -> str:
+        return "left" if self.missing == "zero_flow" else "inner"
+
     def limit(self) -> int:
         """The given ceiling, or the node count, or with capacities one over the largest node capacity if that is more."""
         n, most = self.caps().agg(F.count("*"), F.max("cap")).first()
@@ -82,26 +90,33 @@ def stop_ranks(scored: DataFrame, bounds: DataFrame, k: int) -> DataFrame:
 def exhaustive(pair: Pair, sources: DataFrame, k: int, scorer: Scorer = PRODUCT, index: MergeIndex | None = None) -> Answer:
     """Every node that both graphs hold and the source reaches is scored."""
     sp = hop_distances(pair.g, sources).where("sp > 0")
-    flows = flow_by_interval(index, sources, sp) if index else _probe(pair, sources, sp)
+    flows = flow_by_interval(index, sources, sp, pair.how) if index else _probe(pair, sources, sp)
     scored = saved(pair.g.spark, with_score(flows, pair.limit(), scorer), "scored")
     return Answer(best(scored, k), scored, scored.groupBy("qid").agg(F.count("*").alias("sorted_accesses"), F.count("*").alias("flow_probes")))
 
 
 def _probe(pair: Pair, sources: DataFrame, rows: DataFrame, held=None) -> DataFrame:
     """Real flows; nodes that the flow graph lacks go."""
-    inside = rows.join(pair.caps().select("node"), "node", "left_semi").join(F.broadcast(sources), "qid")
-    inside = inside.join(pair.caps().select(F.col("node").alias("source")), "source", "left_semi")
+    inside = rows.join(F.broadcast(sources), "qid")
+    if pair.missing == "exclude":
+        inside = inside.join(pair.caps().select("node"), "node", "left_semi").join(pair.caps().select(F.col("node").alias("source")), "source", "left_semi")
     pairs = inside.select(F.least("source", "node").alias("s"), F.greatest("source", "node").alias("t"))
     flows = flow_pairs(pair.h, pairs, held=held)
     keyed = inside.withColumn("s", F.least("source", "node")).withColumn("t", F.greatest("source", "node"))
     return keyed.join(flows, ["s", "t"]).select("qid", "node", "sp", "mf")
 
 
-def _expand(pair: Pair, sources: DataFrame, k: int, scorer: Scorer, flows, skip_bound: bool, radius: float | None = None) -> Answer:
-    """The common loop of the expanding methods; ``flows`` gives mf for (qid, node, sp) rows of one level."""
+def _expand(pair: Pair, sources: DataFrame, k: int, scorer: Scorer, flows, skip_bound: bool, radius: float | None = None, most: DataFrame | None = None) -> Answer:
+    """The common loop of the expanding methods; ``flows`` gives mf for (qid, node, sp) rows of one level.
+
+    ``most`` (qid, cap_s): a bound on all flows of a query's source, instead of its capacity.
+    """
     spark, ceiling = pair.g.spark, pair.limit()
     caps = pair.caps()
-    mine = saved(spark, sources.join(caps, F.col("source") == F.col("node")).select("qid", "source", F.col("cap").alias("cap_s")), "queries")
+    mine = sources.join(caps, F.col("source") == F.col("node"), pair.how).select("qid", "source", F.coalesce("cap", F.lit(0)).alias("cap_s"))
+    if most is not None:
+        mine = mine.drop("cap_s").join(most, "qid")
+    mine = saved(spark, mine, "queries")
     run = levels(pair.g, mine.select("qid", "source"))
     depth, _ = next(run)
     scored, kth, visited = None, None, None
@@ -115,7 +130,7 @@ def _expand(pair: Pair, sources: DataFrame, k: int, scorer: Scorer, flows, skip_
             depth, level = next(run)
         except StopIteration:
             break
-        rows = level.select("qid", "node", F.lit(depth).cast("bigint").alias("sp")).join(caps, "node")
+        rows = level.select("qid", "node", F.lit(depth).cast("bigint").alias("sp")).join(caps, "node", pair.how).fillna(0, ["cap"])
         visited = rows.select("qid", "node", "sp") if visited is None else visited.unionByName(rows.select("qid", "node", "sp"))
         if skip_bound and kth is not None:
             floor = scorer.of(F.col("sp"), F.lit(ceiling) - F.least("cap", "cap_s"))
@@ -146,7 +161,9 @@ def _expand(pair: Pair, sources: DataFrame, k: int, scorer: Scorer, flows, skip_
     # the first node of the next level, where there is one, is pulled too: it triggers the stop
     beyond = ended[1].join(ended[0], "qid").join(pair.g.arcs(), F.col("node") == F.col("src")).select("qid", F.col("dst").alias("node"), "bound").distinct()
     known = ranked.select("qid", "node").unionByName(mine.select("qid", F.col("source").alias("node")))
-    beyond = beyond.join(caps.select("node"), "node", "left_semi").join(known, ["qid", "node"], "left_anti").select("qid", "bound").distinct()
+    if pair.missing == "exclude":
+        beyond = beyond.join(caps.select("node"), "node", "left_semi")
+    beyond = beyond.join(known, ["qid", "node"], "left_anti").select("qid", "bound").distinct()
     last = ranked.groupBy("qid").agg((F.max("r") + 1).alias("r"))
     lines = lines.unionByName(beyond.join(last, "qid").select("qid", "r", "bound"))
     seen = scored.join(ranked.select("qid", "node", "r"), ["qid", "node"]).select("qid", (F.col("r") + 1).alias("seen"), "score")
@@ -166,15 +183,21 @@ def expand_probe(pair: Pair, sources: DataFrame, k: int, scorer: Scorer = PRODUC
     return _expand(pair, sources, k, scorer, lambda rows: _probe(pair, sources, rows, held), skip_bound)
 
 
-def expand_lookup(pair: Pair, index: MergeIndex, sources: DataFrame, k: int, scorer: Scorer = PRODUCT) -> Answer:
-    """As :func:`expand_probe`, with flows read off the merge index: no Python on the way, no flow is computed."""
+def expand_lookup(pair: Pair, index: MergeIndex, sources: DataFrame, k: int, scorer: Scorer = PRODUCT, bound: str = "degree") -> Answer:
+    """As :func:`expand_probe`, with flows read off the merge index: no Python on the way, no flow is computed.
+
+    ``bound="tree"`` stops by the source's largest flow to any node, at most its capacity: the pulls can only become fewer.
+    """
     anc = saved(pair.g.spark, ancestors(index, sources), "ancestors")
     leaf = index.leaf_order.select("node", "pos")
 
     def flows(rows: DataFrame) -> DataFrame:
-        return rows.join(leaf, "node").join(F.broadcast(anc), "qid").withColumn("mf", interval_flow()).select("qid", "node", "sp", "mf")
+        return rows.join(leaf, "node", pair.how).join(F.broadcast(anc), "qid", pair.how).withColumn("mf", interval_flow()).select("qid", "node", "sp", "mf")
 
-    return _expand(pair, sources, k, scorer, flows, False)
+    most = None
+    if bound == "tree":
+        most = sources.select("qid").join(anc, "qid", "left").select("qid", F.coalesce(F.array_max(F.transform("anc", lambda a: a["flow"])), F.lit(0)).alias("cap_s"))
+    return _expand(pair, sources, k, scorer, flows, False, most=most)
 
 
 def within(pair: Pair, index: MergeIndex, sources: DataFrame, radius: float, scorer: Scorer = PRODUCT) -> DataFrame:
@@ -188,7 +211,7 @@ def within(pair: Pair, index: MergeIndex, sources: DataFrame, radius: float, sco
 def _two_lists(pair: Pair, index: MergeIndex, sources: DataFrame, scorer: Scorer) -> DataFrame:
     """Materialised paths with flows and both orders: ra by (sp, node), rb by (flow distance, node), over nodes reachable in g."""
     sp = hop_distances(pair.g, sources).where("sp > 0")
-    rows = with_score(flow_by_interval(index, sources, sp), pair.limit(), scorer).withColumn("fd", F.lit(pair.limit()) - F.col("mf"))
+    rows = with_score(flow_by_interval(index, sources, sp, pair.how), pair.limit(), scorer).withColumn("fd", F.lit(pair.limit()) - F.col("mf"))
     a = F.row_number().over(Window.partitionBy("qid").orderBy("sp", "node"))
     b = F.row_number().over(Window.partitionBy("qid").orderBy("fd", "node"))
     return saved(pair.g.spark, rows.withColumn("ra", a).withColumn("rb", b), "two-lists")

@@ -394,6 +394,17 @@ _scored_query("topk_lexicographic", scorers.lexicographic(1e6), "round(sp * 1000
 _scored_query("topk_expr", lambda spark: scorers.ExprScore(spark, "d1 * d1 + d2"), "round((sp * sp + (c - mf))::DOUBLE, 6)", True)
 
 
+add("topk_tree_bound", lambda s, d: _typed(run_topk(s, d, "expand_lookup", 10, bound="tree").rows), top_sql(scored_closed(), 10))
+
+
+@query("SELECT true AS fewer")
+def sorted_access_tree_bound(spark, sf_dir):
+    """The tree's bound never pulls more nodes than the degree's."""
+    a = run_topk(spark, sf_dir, "expand_lookup", 10).counters.select("qid", F.col("sorted_accesses").alias("a"))
+    b = run_topk(spark, sf_dir, "expand_lookup", 10, bound="tree").counters.select("qid", F.col("sorted_accesses").alias("b"))
+    return a.join(b, "qid").agg(F.min(F.col("b") <= F.col("a")).alias("fewer"))
+
+
 @query("SELECT 0::BIGINT AS qid, rank::INTEGER AS rank, node::BIGINT AS node, sp::BIGINT AS sp, mf::BIGINT AS mf, score::BIGINT AS score FROM (VALUES (1, 2, 1, 2, 6), (2, 3, 1, 2, 6), (3, 5, 1, 2, 6)) AS t(rank, node, sp, mf, score)")
 def topk_example(spark, sf_dir):
     """The worked example: three nodes of score 6 out of eight."""

@@ -192,3 +192,21 @@ def test_compare(spark):
     exact = spark.createDataFrame([(0, 1, 2.0), (0, 2, 4.0)], "qid bigint, node bigint, score double")
     assert tuple(metric.compare(exact.where("node = 1"), exact).first()) == (0, 0.5, 1.0)
     assert isinstance(pd.DataFrame(), pd.DataFrame)
+
+
+def test_missing_nodes_and_tree_bound(spark):
+    g, h = edges(spark, [(1, 2), (2, 3), (3, 4), (1, 9)]), edges(spark, [(1, 2), (2, 3), (1, 3), (3, 4)])
+    index = cut_tree.merge_index(cut_tree.build_cut_tree(h))
+    s = spark.createDataFrame([(0, 1)], "qid bigint, source bigint")
+    for missing, nodes in (("exclude", {2, 3, 4}), ("zero_flow", {2, 3, 4, 9})):
+        pair = Pair(g, h, missing=missing)
+        want = {(r.node, r.score) for r in topk.exhaustive(pair, s, 9).rows.collect()}
+        assert {n for n, _ in want} == nodes
+        for a in (topk.expand_lookup(pair, index, s, 9), topk.expand_lookup(pair, index, s, 9, bound="tree"), topk.expand_probe(pair, s, 9), topk.two_sided(pair, index, s, 9)):
+            assert {(r.node, r.score) for r in a.rows.collect()} == want
+
+
+def test_sampled_flows(spark):
+    g = edges(spark, list(combinations(range(40), 2)))
+    pairs = spark.createDataFrame([(0, 1), (5, 9)], "s bigint, t bigint")
+    assert all(25 < r.mf < 55 for r in flow.sampled_flow_pairs(g, pairs, 0.6).collect())
