@@ -269,7 +269,8 @@ def two_sided(pair: Pair, index: MergeIndex, sources: DataFrame, k: int, scorer:
 def threshold_merge(lists: dict[str, DataFrame], k: int, scorer: Scorer, random_access: bool = True) -> DataFrame:
     """(qid, rank, node, score) over any number of (qid, node, d) lists: the classical threshold stop on all of them in step.
 
-    A node must be in every list. Without random access a node counts once every list has shown it.
+    A node must be in every list. Without random access a node counts once every list has shown it, and one that is
+    hidden in a single list may be first in all others, so the stop waits for the least score of that kind.
     """
     names = list(lists)
     rows = None
@@ -286,7 +287,14 @@ def threshold_merge(lists: dict[str, DataFrame], k: int, scorer: Scorer, random_
     for i in range(len(names)):
         part = rows.select("qid", F.col(f"r{i}").alias("r"), F.col(f"v{i}").alias(f"w{i}"))
         lines = part if lines is None else lines.join(part, ["qid", "r"])
-    lines = lines.select("qid", "r", scorer.of(*[f"w{i}" for i in range(len(names))]).alias("bound"))
+    last = [f"w{i}" for i in range(len(names))]
+    if random_access or len(names) == 1:
+        bound = scorer.of(*last)
+    else:
+        for i in range(len(names)):
+            lines = lines.withColumn(f"f{i}", F.min(f"w{i}").over(Window.partitionBy("qid")))
+        bound = F.least(*[scorer.of(*[f"w{j}" if j == i else f"f{j}" for j in range(len(names))]) for i in range(len(names))])
+    lines = lines.select("qid", "r", bound.alias("bound"))
     counts = stop_ranks(rows, lines, k)
     kept = rows.join(counts, "qid").where("seen <= accesses")
     w = Window.partitionBy("qid").orderBy("score", "node")

@@ -210,3 +210,20 @@ def test_sampled_flows(spark):
     g = edges(spark, list(combinations(range(40), 2)))
     pairs = spark.createDataFrame([(0, 1), (5, 9)], "s bigint, t bigint")
     assert all(25 < r.mf < 55 for r in flow.sampled_flow_pairs(g, pairs, 0.6).collect())
+
+
+@pytest.mark.parametrize("random_access", [True, False])
+def test_threshold_merge_equals_brute_force(spark, random_access):
+    rng = random.Random(31)
+    scores = {"max": (scorers.MAX, max), "product": (scorers.PRODUCT, lambda a, b, c: a * b * c)}
+    for name, (scorer, plain) in scores.items():
+        # list c follows the others backwards: its best nodes stand last in a and b
+        rows = [(q, n, float(rng.randint(1, 6)), float(rng.randint(1, 6)), float(rng.randint(1, 6))) for q in range(6) for n in range(40)]
+        rows += [(q, n, 1.0, 1.0, 6.0) for q in range(6) for n in range(40, 50)]
+        got = {}
+        lists = {c: spark.createDataFrame([(r[0], r[1], r[2 + i]) for r in rows], "qid bigint, node bigint, d double") for i, c in enumerate("abc")}
+        for r in topk.threshold_merge(lists, 7, scorer, random_access=random_access).collect():
+            got.setdefault(r.qid, {})[r.rank] = (r.score, r.node)
+        for q in range(6):
+            want = sorted((plain(*r[2:]), r[1]) for r in rows if r[0] == q)[:7]
+            assert [got[q][i + 1] for i in range(7)] == want, (name, q)
