@@ -49,12 +49,18 @@ class Field:
         offs = np.concatenate([[0], np.cumsum([len(r) for r in raw])]).astype(np.int64)
         flat, start, end, first = lower_words(np.frombuffer(b"".join(raw), np.uint8), offs)
         row = np.repeat(np.arange(len(raw)), np.diff(first))
-        feature = _features(self.roll, flat, start, end)
-        keys, code = np.unique(feature.ravel(), return_inverse=True)
-        code = code.reshape(feature.shape)
-        seen = np.unique(np.stack([np.repeat(row, feature.shape[1]), code.ravel()]), axis=1)
-        bad = np.bincount(seen[1][y[seen[0]]], minlength=len(keys))
-        good = np.bincount(seen[1][~y[seen[0]]], minlength=len(keys))
+        # features belong to words: found once for each distinct word, then told to its places
+        _, at, word = np.unique(self.roll.span(self.roll.prefix(flat), start, end), return_index=True, return_inverse=True)
+        feature = _features(self.roll, flat, start[at], end[at])
+        keys, code_of = np.unique(feature.ravel(), return_inverse=True)
+        code_of = code_of.reshape(feature.shape).astype(np.int32)
+        seen_row, seen_word = np.divmod(np.unique(row * len(at) + word), max(len(at), 1))
+        held = np.unique((seen_row[:, None] * max(len(keys), 1) + code_of[seen_word]).ravel())  # each feature once a row
+        seen_row, seen = np.divmod(held, max(len(keys), 1))
+        bad = np.bincount(seen[y[seen_row]], minlength=len(keys))
+        good = np.bincount(seen[~y[seen_row]], minlength=len(keys))
+        del held, seen_row, seen_word, seen
+        code = code_of[word]
         ratio = np.log((bad + 0.5) / (y.sum() + 1)) - np.log((good + 0.5) / ((~y).sum() + 1))
         share, both = y.mean(), np.maximum(bad + good, 1)
         surprise = 2 * (bad * np.log(np.maximum(bad, 0.5) / (both * share)) + good * np.log(np.maximum(good, 0.5) / (both * (1 - share))))
@@ -64,7 +70,7 @@ class Field:
         use[np.unique(code[label])] = True
         use &= bad + good >= 3
         self.keys = keys[use]
-        slot = np.where(use, np.cumsum(use) - 1, -1)[code]
+        slot = np.where(use, np.cumsum(use) - 1, -1).astype(np.int32)[code]
         self.weight, self.bias = np.zeros(len(self.keys) + 1), -3.0
         self.transition = np.array([[0.97, 0.03], [0.7, 0.3]])
         self._fit(slot, label, first)
