@@ -362,8 +362,7 @@ x AS (SELECT qid, node, greatest(sp.sp, sp2.sp, sp3.sp) AS score FROM sp JOIN sp
 SELECT * FROM (SELECT qid, (row_number() OVER (PARTITION BY qid ORDER BY score, node))::INTEGER AS rank, node, score FROM x) WHERE rank <= 10""")
 def topk_three_graphs(spark, sf_dir):
     s = sources_of(spark, sf_dir, "co_return")
-    depth = {"co_return": None, "co_ship": None, "part_shelf": 20}
-    lists = {n: expand.hop_distances(graph_of(spark, sf_dir, n), s, x).where("sp > 0").withColumnRenamed("sp", "d") for n, x in depth.items()}
+    lists = {n: expand.hop_distances(graph_of(spark, sf_dir, n), s).where("sp > 0").withColumnRenamed("sp", "d") for n in ("co_return", "co_ship", "part_shelf")}
     return topk.threshold_merge(lists, 10, scorers.MAX, random_access=False)
 
 
@@ -458,7 +457,7 @@ SELECT * FROM x a WHERE NOT EXISTS (SELECT 1 FROM x b WHERE a.qid = b.qid AND b.
 def skyline_three_measures(spark, sf_dir):
     s = sources_of(spark, sf_dir, "co_return")
     rows = _sky(skyline.all_distances(pair_of(spark, sf_dir, "co_return"), index_of(spark, sf_dir, "co_return"), s))
-    shelf = expand.hop_distances(graph_of(spark, sf_dir, "part_shelf"), s, 10).withColumnRenamed("sp", "shelf")
+    shelf = expand.hop_distances(graph_of(spark, sf_dir, "part_shelf"), s).withColumnRenamed("sp", "shelf")
     return skyline.skyline_general(rows.join(shelf, ["qid", "node"]), ["sp", "fd", "shelf"])
 
 
