@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Iterator
+from itertools import count
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -45,20 +46,22 @@ def hop_distances(graph: Graph, sources: DataFrame, max_depth: int | None = None
     return out
 
 
-def weighted_distances(graph: Graph, sources: DataFrame, weight: str = "weight", delta: float | None = None, max_rounds: int = 10_000) -> DataFrame:
+def weighted_distances(graph: Graph, sources: DataFrame, weight: str = "weight", delta: float | None = None, max_rounds: int | None = None) -> DataFrame:
     """(qid, node, sp) by least path weight: a bucket of width ``delta`` (mean weight if not given) is relaxed until it is settled, then the next.
 
-    Integral weights stay integral.
+    Integral weights stay integral. Goes on until every node is settled; with ``max_rounds``, nodes open after so many rounds are an error.
     """
     spark = graph.spark
     kind = graph.edges.schema[weight].dataType.simpleString()
     arcs = saved(spark, graph.arcs().select("src", "dst", F.col(weight).alias("w")).repartition("src"), "arcs")
     delta = delta or float(arcs.agg(F.avg("w")).first()[0] or 1.0)
     dist = saved(spark, sources.select("qid", F.col("source").alias("node"), F.lit(0).cast(kind).alias("sp"), F.lit(True).alias("fresh")), "distances")
-    for _ in range(max_rounds):
+    for done in count():
         least = dist.where("fresh").agg(F.min("sp")).first()[0]
         if least is None:
             break
+        if max_rounds is not None and done >= max_rounds:
+            raise RuntimeError(f"distances are not settled after {max_rounds} rounds")
         bound = (int(least / delta) + 1) * delta
         now = dist.where(F.col("fresh") & (F.col("sp") < bound))
         step = now.join(arcs, F.col("node") == F.col("src")).select("qid", F.col("dst").alias("node"), (F.col("sp") + F.col("w")).cast(kind).alias("sp"), F.lit(True).alias("fresh"))

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from collections import deque
 from functools import lru_cache
+from itertools import count
 
 import numpy as np
 import pandas as pd
@@ -244,10 +245,11 @@ def flow_pairs(graph: Graph, pairs: DataFrame, engine: str = "auto", held=None)
     return pairs.select("s", "t").distinct().repartition(n).mapInPandas(run, "s bigint, t bigint, mf bigint")
 
 
-def flow_supersteps(graph: Graph, pairs: DataFrame, max_rounds: int = 1000) -> DataFrame:
+def flow_supersteps(graph: Graph, pairs: DataFrame, max_rounds: int | None = None) -> DataFrame:
     """Flows by joins alone: per pair a sparse table of used capacity; each round finds one shortest residual path a pair.
 
     Arcs stay where they are (join on src); what moves is the searches' frontiers. For graphs that fit no executor.
+    Goes on until no pair has a residual path; with ``max_rounds``, pairs that have one left after so many rounds are an error.
     """
     spark = graph.spark
     arcs = saved(spark, graph.arcs().select("src", "dst", "cap"))
@@ -255,7 +257,7 @@ def flow_supersteps(graph: Graph, pairs: DataFrame, max_rounds: int = 1000) -> D
     used = spark.createDataFrame([], "s bigint, t bigint, src bigint, dst bigint, f bigint")
     total = pairs.select("s", "t", F.lit(0).cast("bigint").alias("mf"))
     open_ = pairs
-    for _ in range(max_rounds):
+    for done in count():
         seen = frontier = saved(spark, open_.select("s", "t", F.col("s").alias("node"), F.lit(None).cast("bigint").alias("parent"), F.lit(0).alias("depth")))
         while not frontier.isEmpty():
             going = frontier.join(seen.where("node = t").select("s", "t"), ["s", "t"], "left_anti")
@@ -266,6 +268,8 @@ def flow_supersteps(graph: Graph, pairs: DataFrame, max_rounds: int = 1000) -> D
         at = saved(spark, seen.where("node = t").select("s", "t", "node", "parent"))
         if at.isEmpty():
             break
+        if max_rounds is not None and done >= max_rounds:
+            raise RuntimeError(f"pairs with a residual path are left after {max_rounds} rounds")
         path = None
         while not at.isEmpty():
             hop = at.where("parent is not null").select("s", "t", F.col("parent").alias("src"), F.col("node").alias("dst"))

@@ -1,12 +1,13 @@
 """Queries do the whole job: nothing is lost to a cap on depth, rounds, rows or ids."""
 
+import inspect
 from itertools import combinations
 
 import pytest
 
 from graphprox import graph as G
 from graphprox import queries
-from graphprox.operators import cut_tree, flow
+from graphprox.operators import cut_tree, expand, flow
 from graphprox.operators.topk import Pair
 
 
@@ -59,3 +60,16 @@ def test_three_graphs_rank_nodes_far_along_the_shelves(spark, fixed):
     fixed({"co_return": star, "co_ship": star, "part_shelf": ring(44)}, [0])
     got = [(r.rank, r.node, r.score) for r in queries.topk_three_graphs(spark, "").orderBy("rank").collect()]
     assert got == [(1, 20, 20), (2, 21, 21), (3, 23, 21), (4, 22, 22)]
+
+
+def test_no_partial_flow_or_distance_after_the_last_round(spark):
+    g = edges(spark, [(0, 1), (1, 3), (0, 2), (2, 3)])
+    pairs, source = spark.createDataFrame([(0, 3)], "s bigint, t bigint"), spark.createDataFrame([(0, 0)], "qid bigint, source bigint")
+    for f in (flow.flow_supersteps, expand.weighted_distances):
+        assert inspect.signature(f).parameters["max_rounds"].default is None
+    with pytest.raises(RuntimeError):
+        flow.flow_supersteps(g, pairs, max_rounds=1)
+    assert flow.flow_supersteps(g, pairs, max_rounds=2).first().mf == 2
+    with pytest.raises(RuntimeError):
+        expand.weighted_distances(g, source, max_rounds=1)
+    assert {r.node: r.sp for r in expand.weighted_distances(g, source).collect()} == {0: 0, 1: 1, 2: 1, 3: 2}
