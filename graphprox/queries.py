@@ -227,10 +227,17 @@ def _walk_sql(rounds: int) -> str:
 
 @query(f"WITH {HANDOFF15}, w AS (SELECT arcs.u, arcs.v, arcs.c / cap.cap AS w FROM arcs JOIN cap ON cap.node = arcs.u), {_sources_sql('cap')}, {_walk_sql(10)}")
 def restart_walk(spark, sf_dir):
-    rows = expand.restart_walk(graph_of(spark, sf_dir, "handoff15"), sources_of(spark, sf_dir, "handoff15"))
+    return _walk(spark, sf_dir, "handoff15")
+
+
+def _walk(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
+    rows = expand.restart_walk(graph_of(spark, sf_dir, name), sources_of(spark, sf_dir, name))
     return rows.select("qid", "node", F.round("p", 6).alias("p"))
 
 
+add("restart_walk_handoff", lambda s, d: _walk(s, d, "handoff"))
+
+
 @query(f"{scored_closed()} SELECT qid, node, sp, mf, score FROM scored WHERE node % 100 = 7")
 def pair_proximity(spark, sf_dir):
     pair, s = pair_of(spark, sf_dir, "co_return"), sources_of(spark, sf_dir, "co_return")
@@ -281,6 +288,18 @@ def flow_nca_handoff15(spark, sf_dir):
     return cut_tree.flow_by_nca(index_of(spark, sf_dir, "handoff15"), pairs)
 
 
+def _all_pairs(g: Graph) -> DataFrame:
+    n = g.nodes()
+    return n.select(F.col("node").alias("s")).join(n.select(F.col("node").alias("t")), F.col("s") < F.col("t"))
+
+
+# the same over all users: 2^14 cuts are too few for them, so there is no SQL
+add("flow_matrix_handoff", lambda s, d: flow.flow_pairs(graph_of(s, d, "handoff"), _all_pairs(graph_of(s, d, "handoff"))))
+add("flow_push_relabel_handoff", lambda s, d: flow.flow_pairs(graph_of(s, d, "handoff"), _all_pairs(graph_of(s, d, "handoff")), engine="push_relabel"))
+add("flow_nca_handoff", lambda s, d: cut_tree.flow_by_nca(index_of(s, d, "handoff"), _all_pairs(graph_of(s, d, "handoff"))))
+add("cut_tree_values_handoff", lambda s, d: cut_tree.flow_by_path(tree_of(s, d, "handoff"), _all_pairs(graph_of(s, d, "handoff"))).groupBy("mf").agg(F.count("*").alias("pairs")))
+
+
 @query(f"WITH {RETURNED}, {CLOSED}, {_sources_sql('deg')} SELECT src.qid, b.node, least(a.cd, b.cd)::BIGINT AS mf FROM src JOIN cd a ON a.node = src.s JOIN cd b ON b.node <> src.s")
 def flow_interval_co_return(spark, sf_dir):
     s = sources_of(spark, sf_dir, "co_return")
@@ -291,8 +310,8 @@ def flow_interval_co_return(spark, sf_dir):
 @query("SELECT 0::BIGINT AS over_bound")
 def flow_degree_bound(spark, sf_dir):
     """Pairs whose flow exceeds the lesser capacity of their ends: none."""
-    rows = QUERIES["flow_matrix_handoff15"](spark, sf_dir)
-    caps = graph_of(spark, sf_dir, "handoff15").degrees()
+    rows = QUERIES["flow_matrix_handoff"](spark, sf_dir)
+    caps = graph_of(spark, sf_dir, "handoff").degrees()
     a, b = caps.select(F.col("node").alias("s"), F.col("cap").alias("ca")), caps.select(F.col("node").alias("t"), F.col("cap").alias("cb"))
     return rows.join(a, "s").join(b, "t").where(F.col("mf") > F.least("ca", "cb")).agg(F.count("*").alias("over_bound"))
 
@@ -330,6 +349,7 @@ def _typed(rows: DataFrame) -> DataFrame:
 for _m in METHODS:
     add(f"topk_{_m}", lambda s, d, m=_m: _typed(run_topk(s, d, m, 10).rows), top_sql(scored_closed(), 10))
     add(f"topk_{_m}_handoff15", lambda s, d, m=_m: _typed(run_topk(s, d, m, 5, "handoff15").rows), top_sql(scored_cuts(), 5))
+    add(f"topk_{_m}_handoff", lambda s, d, m=_m: _typed(run_topk(s, d, m, 5, "handoff").rows))
     add(f"topk_{_m}_two_graphs", lambda s, d, m=_m: _typed(run_topk(s, d, m, 10, "co_ship", "co_return").rows), top_sql(scored_closed(arcs=f"{RETURNED}, {SHIPPED}", hop_arcs="arcs2"), 10))
 for _k in (1, 50, 100_000):
     add(f"topk_k{_k if _k < 1000 else '_all'}", lambda s, d, k=_k: _typed(run_topk(s, d, "expand_lookup", k).rows), top_sql(scored_closed(), _k))
@@ -368,7 +388,7 @@ def topk_three_graphs(spark, sf_dir):
 
 @query()
 def topk_walk_sp(spark, sf_dir):
-    g, s = graph_of(spark, sf_dir, "handoff15"), sources_of(spark, sf_dir, "handoff15")
+    g, s = graph_of(spark, sf_dir, "handoff"), sources_of(spark, sf_dir, "handoff")
     walk = expand.restart_walk(g, s).select("qid", "node", (1 - F.col("p")).alias("d"))
     paths = expand.hop_distances(g, s).where("sp > 0").select("qid", "node", F.col("sp").cast("double").alias("d"))
     return topk.threshold_merge({"walk": walk, "sp": paths}, 5, PRODUCT).withColumn("score", F.round("score", 6))
@@ -446,6 +466,7 @@ def _sky(rows: DataFrame) -> DataFrame:
 
 add("skyline_co_return", lambda s, d: _sky(skyline.skyline_scan(pair_of(s, d, "co_return"), index_of(s, d, "co_return"), sources_of(s, d, "co_return"))), f"{scored_closed()} {_SKY}")
 add("skyline_handoff15", lambda s, d: _sky(skyline.skyline_scan(pair_of(s, d, "handoff15"), index_of(s, d, "handoff15"), sources_of(s, d, "handoff15"))), f"{scored_cuts()} {_SKY}")
+add("skyline_handoff", lambda s, d: _sky(skyline.skyline_scan(pair_of(s, d, "handoff"), index_of(s, d, "handoff"), sources_of(s, d, "handoff"))))
 add("skyline_window", lambda s, d: _sky(skyline.skyline_window(skyline.all_distances(pair_of(s, d, "co_return"), index_of(s, d, "co_return"), sources_of(s, d, "co_return")))), f"{scored_closed()} {_SKY}")
 add("skyline_general", lambda s, d: _sky(skyline.skyline_general(_sky(skyline.all_distances(pair_of(s, d, "co_return"), index_of(s, d, "co_return"), sources_of(s, d, "co_return"))), ["sp", "fd"])), f"{scored_closed()} {_SKY}")
 
@@ -506,15 +527,15 @@ _NODES15 = "node < 15"
 
 @query("SELECT * FROM (VALUES ('positivity', 0::BIGINT), ('symmetry', 0::BIGINT), ('triangle', 0::BIGINT)) AS t(kind, n)")
 def metric_violations(spark, sf_dir):
-    pair = pair_of(spark, sf_dir, "handoff15")
-    d = metric.distance_table(pair, index_of(spark, sf_dir, "handoff15"), pair.caps().select("node"), metric_sum(0.5, 0.5))
+    pair = pair_of(spark, sf_dir, "handoff")
+    d = metric.distance_table(pair, index_of(spark, sf_dir, "handoff"), pair.caps().select("node"), metric_sum(0.5, 0.5))
     return metric.metric_violations(d)
 
 
 @query("SELECT * FROM (VALUES ('positivity', 0::BIGINT), ('symmetry', 0::BIGINT), ('ultrametric', 0::BIGINT)) AS t(kind, n)")
 def ultrametric_violations(spark, sf_dir):
-    pair = pair_of(spark, sf_dir, "handoff15")
-    d = metric.distance_table(pair, index_of(spark, sf_dir, "handoff15"), pair.caps().select("node"), PRODUCT)
+    pair = pair_of(spark, sf_dir, "handoff")
+    d = metric.distance_table(pair, index_of(spark, sf_dir, "handoff"), pair.caps().select("node"), PRODUCT)
     return metric.metric_violations(d, "fd", ultra=True)
 
 
@@ -606,16 +627,20 @@ def _minutes(rows: DataFrame, column: str) -> DataFrame:
 @query(top_sql(scored_cuts(), 5))
 def stream_topk_snapshot(spark, sf_dir):
     """The expanding method, without preparation, on the graph of each micro-batch."""
+    return _snapshots(spark, sf_dir, 15)
+
+
+def _snapshots(spark: SparkSession, sf_dir: str, users: int | None = None) -> DataFrame:
     def ask(batch: DataFrame, number: int) -> DataFrame:
-        rows = batch.where("user_id < 15").select("user_id", "ts", "event_id")
-        pairs = rows.withColumn("next", F.lead("user_id").over(Window.partitionBy(F.lit(0)).orderBy("ts", "event_id"))).where("next is not null and user_id <> next")  # fifteen users of one snapshot
-        counted = pairs.groupBy(F.least("user_id", "next").alias("src"), F.greatest("user_id", "next").alias("dst")).agg(F.count("*").alias("n"))
-        g = from_edges(counted, weight="n", cap="n").materialised()
+        g = builders.handoff_of(batch, users).materialised()
         return topk.expand_probe(Pair(g, g), saved(spark, sample_sources(g.nodes(), SOURCES)), 5).rows
 
     return _typed(stream.on_each_snapshot(stream.raw_events(spark, sf_dir), ask, "snapshots"))
 
 
+add("stream_topk_snapshot_handoff", _snapshots)
+
+
 @query(_BUILDER_SQL["near10s"].replace("1.0::DOUBLE AS weight, 1::BIGINT AS cap", "1::BIGINT AS one"))
 def stream_interval_join(spark, sf_dir):
     a, b = stream.event_stream(spark, sf_dir), stream.event_stream(spark, sf_dir)

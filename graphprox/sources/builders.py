@@ -42,7 +42,11 @@ def co_ship(spark: SparkSession, sf_dir: str) -> Graph:
 
 def handoff(spark: SparkSession, sf_dir: str, users: int | None = None) -> Graph:
     """Consecutive events of different users; the number of such pairs is both capacity and weight."""
-    events = load_table(spark, sf_dir, "events").select("user_id", "ts", "event_id")
+    return handoff_of(load_table(spark, sf_dir, "events"), users)
+
+
+def handoff_of(events: DataFrame, users: int | None = None) -> Graph:
+    events = events.select("user_id", "ts", "event_id")
     if users is not None:
         events = events.where(F.col("user_id") < users)
     # succession over all users: days are ordered apart, and the last event of each day is carried to the next one

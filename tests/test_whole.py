@@ -1,6 +1,9 @@
 """Queries do the whole job: nothing is lost to a cap on depth, rounds, rows or ids."""
 
+import datetime
 import inspect
+import random
+from collections import Counter
 from itertools import combinations
 
 import pytest
@@ -73,3 +76,23 @@ def test_no_partial_flow_or_distance_after_the_last_round(spark):
     with pytest.raises(RuntimeError):
         expand.weighted_distances(g, source, max_rounds=1)
     assert {r.node: r.sp for r in expand.weighted_distances(g, source).collect()} == {0: 0, 1: 1, 2: 1, 3: 2}
+
+
+def test_handoff_holds_every_user(spark, tmp_path):
+    """Six users, four of them past id 14, against all cuts of their hand-over graph."""
+    rng = random.Random(3)
+    users = [rng.choice((0, 3, 15, 16, 18, 20)) for _ in range(60)]
+    start = datetime.datetime(2024, 1, 1)
+    rows = [(i, u, start + datetime.timedelta(hours=i)) for i, u in enumerate(users)]
+    spark.createDataFrame(rows, "event_id bigint, user_id bigint, ts timestamp_ntz").write.parquet(f"{tmp_path}/events.parquet")
+    caps = Counter((min(p), max(p)) for p in zip(users, users[1:]) if p[0] != p[1])
+    names = sorted(set(users))
+    sides = [{n for i, n in enumerate(names) if k >> i & 1} for k in range(1 << len(names))]
+    want = {(s, t): min(sum(c for (a, b), c in caps.items() if (a in x) != (b in x)) for x in sides if s in x and t not in x) for s, t in combinations(names, 2)}
+    run = lambda name: queries.QUERIES[name](spark, str(tmp_path)).collect()
+    for name in ("flow_matrix_handoff", "flow_push_relabel_handoff", "flow_nca_handoff"):
+        assert {(r.s, r.t): r.mf for r in run(name)} == want, name
+    assert {r.mf: r.pairs for r in run("cut_tree_values_handoff")} == Counter(want.values())
+    assert {r.node for r in run("topk_walk_sp")} == {r.node for r in run("restart_walk_handoff")} == set(names)
+    best = {tuple(r) for r in run("topk_expand_probe_handoff")}
+    assert {r[2] for r in best} == set(names) and {tuple(r) for r in run("stream_topk_snapshot_handoff")} == best
