@@ -240,17 +240,31 @@ add("restart_walk_handoff", lambda s, d: _walk(s, d, "handoff"))
 
 @query(f"{scored_closed()} SELECT qid, node, sp, mf, score FROM scored WHERE node % 100 = 7")
 def pair_proximity(spark, sf_dir):
+    return _pair_proximity(spark, sf_dir, "node % 100 = 7")
+
+
+def _pair_proximity(spark: SparkSession, sf_dir: str, where: str = "true") -> DataFrame:
     pair, s = pair_of(spark, sf_dir, "co_return"), sources_of(spark, sf_dir, "co_return")
-    pairs = s.join(pair.caps().where("node % 100 = 7").select("node"), F.col("node") != F.col("source"))
+    pairs = s.join(pair.caps().where(where).select("node"), F.col("node") != F.col("source"))
     return topk.pair_proximity(pair, pairs)
 
 
+add("pair_proximity_all", _pair_proximity, f"{scored_closed()} SELECT qid, node, sp, mf, score FROM scored")
+
+
 # --- flows --------------------------------------------------------------------------------------------------------------
 
 @query(f"WITH {RETURNED}, {CLOSED}, {_sources_sql('deg')} SELECT src.s, b.node AS t, least(a.cd, b.cd)::BIGINT AS mf FROM src JOIN cd a ON a.node = src.s JOIN cd b ON b.node <> src.s AND b.node % 10 = 3")
 def flow_pairs_co_return(spark, sf_dir):
+    return _flow_pairs(spark, sf_dir, "node % 10 = 3")
+
+
+def _flow_pairs(spark: SparkSession, sf_dir: str, where: str = "true") -> DataFrame:
     g, s = graph_of(spark, sf_dir, "co_return"), sources_of(spark, sf_dir, "co_return")
-    return flow.flow_pairs(g, s.join(g.nodes().where("node % 10 = 3"), F.col("node") != F.col("source")).select(F.col("source").alias("s"), F.col("node").alias("t")))
+    return flow.flow_pairs(g, s.join(g.nodes().where(where), F.col("node") != F.col("source")).select(F.col("source").alias("s"), F.col("node").alias("t")))
+
+
+add("flow_pairs_co_return_all", _flow_pairs, f"WITH {RETURNED}, {CLOSED}, {_sources_sql('deg')} SELECT src.s, b.node AS t, least(a.cd, b.cd)::BIGINT AS mf FROM src JOIN cd a ON a.node = src.s JOIN cd b ON b.node <> src.s")
 
 
 @query(f"WITH {HANDOFF15} SELECT s, t, mf FROM mf WHERE s < t")
@@ -457,6 +471,14 @@ def proximity_join(spark, sf_dir):
     return metric.proximity_join(pair, index_of(spark, sf_dir, "co_return"), a, pair.caps().where("node % 10 = 1"), radius=2 * pair.limit() - 12)
 
 
+@query(f"{scored_closed()} SELECT s AS a, node AS b, score FROM scored JOIN src USING (qid) WHERE score <= 2 * c - 12".replace(_sources_sql("deg"), "src AS (SELECT node AS qid, node AS s FROM deg)"))
+def proximity_join_all(spark, sf_dir):
+    """Every node with every other."""
+    pair = pair_of(spark, sf_dir, "co_return")
+    nodes = pair.caps().select("node")
+    return metric.proximity_join(pair, index_of(spark, sf_dir, "co_return"), nodes, nodes, radius=2 * pair.limit() - 12)
+
+
 _SKY = "SELECT qid, node, sp, fd FROM scored a WHERE NOT EXISTS (SELECT 1 FROM scored b WHERE a.qid = b.qid AND b.sp <= a.sp AND b.fd <= a.fd AND (b.sp < a.sp OR b.fd < a.fd))"
 
 
@@ -601,8 +623,15 @@ _CLOSED_WINDOWS = "(SELECT max(ts) - INTERVAL 1 HOUR FROM events)"
 @query(f"""WITH a AS (SELECT start, user_id, count(*) AS n FROM (SELECT date_trunc('day', ts) AS start, user_id FROM events) WHERE start + INTERVAL 1 DAY <= {_CLOSED_WINDOWS} GROUP BY start, user_id)
 SELECT strftime(x.start, '%Y-%m-%d %H:%M') AS start, x.user_id AS src, y.user_id AS dst, least(x.n, y.n)::BIGINT AS weight FROM a x JOIN a y ON x.start = y.start AND x.user_id < y.user_id AND y.user_id < 40""")
 def stream_tumbling_graph(spark, sf_dir):
+    return _tumbling(spark, sf_dir).where("dst < 40")
+
+
+def _tumbling(spark: SparkSession, sf_dir: str) -> DataFrame:
     got = stream.run_to_end(stream.tumbling_activity(stream.event_stream(spark, sf_dir)), "tumbling")
-    return _minutes(stream.copresence(got).where("dst < 40"), "start")
+    return _minutes(stream.copresence(got), "start")
+
+
+add("stream_tumbling_graph_all", _tumbling, ORACLES["stream_tumbling_graph"].removesuffix(" AND y.user_id < 40"))
 
 
 @query(f"""WITH t AS (SELECT user_id, unnest([time_bucket(INTERVAL 6 HOUR, ts), time_bucket(INTERVAL 6 HOUR, ts) - INTERVAL 6 HOUR]) AS start, ts FROM events)

@@ -1,11 +1,14 @@
 """Queries do the whole job: nothing is lost to a cap on depth, rounds, rows or ids."""
 
 import datetime
+import glob
 import inspect
+import os
 import random
 from collections import Counter
 from itertools import combinations
 
+import duckdb
 import pytest
 
 from graphprox import graph as G
@@ -13,6 +16,8 @@ from graphprox import queries
 from graphprox.operators import cut_tree, expand, flow
 from graphprox.operators.topk import Pair
 
+SF = "/root/testdata/sf0.001"
+
 
 def edges(spark, rows, **kw):
     return G.from_edges(spark.createDataFrame(rows, "src bigint, dst bigint" if len(rows[0]) == 2 else "src bigint, dst bigint, cap bigint"), **kw).materialised()
@@ -96,3 +101,24 @@ def test_handoff_holds_every_user(spark, tmp_path):
     assert {r.node for r in run("topk_walk_sp")} == {r.node for r in run("restart_walk_handoff")} == set(names)
     best = {tuple(r) for r in run("topk_expand_probe_handoff")}
     assert {r[2] for r in best} == set(names) and {tuple(r) for r in run("stream_topk_snapshot_handoff")} == best
+
+
+WHOLE = ["pair_proximity_all", "flow_pairs_co_return_all", "proximity_join_all", "stream_tumbling_graph_all"]
+
+
+@pytest.fixture(scope="module")
+def duck():
+    c = duckdb.connect()
+    for p in glob.glob(f"{SF}/*.parquet"):
+        c.execute(f"create view {os.path.basename(p)[:-8]} as select * from '{p}'")
+    return c
+
+
+@pytest.mark.parametrize("name", WHOLE)
+def test_whole_query_equals_sql(spark, duck, name):
+    rows = [r.asDict() for r in queries.QUERIES[name](spark, SF).collect()]
+    cur = duck.execute(queries.ORACLES[name])
+    names = [d[0] for d in cur.description]
+    want = [dict(zip(names, r)) for r in cur.fetchall()]
+    key = lambda x: repr([x[c] for c in sorted(names)])
+    assert want and sorted(map(key, rows)) == sorted(map(key, want))
