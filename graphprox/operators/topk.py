@@ -61,9 +61,10 @@ class Answer:
     counters: DataFrame
 
 
-def best(scored: DataFrame, k: int) -> DataFrame:
+def best(scored: DataFrame, k: int | None) -> DataFrame:
+    """The ``k`` best rows of each query, all of them where ``k`` is None."""
     w = Window.partitionBy("qid").orderBy("score", "node")
-    ranked = scored.withColumn("rank", F.row_number().over(w)).where(F.col("rank") <= k)
+    ranked = scored.withColumn("rank", F.row_number().over(w)).where(F.lit(True) if k is None else F.col("rank") <= k)
     return ranked.select("qid", "rank", "node", "sp", "mf", "score")
 
 
@@ -71,7 +72,7 @@ def with_score(rows: DataFrame, ceiling: int, scorer: Scorer) -> DataFrame:
     return rows.withColumn("fd", F.lit(ceiling) - F.col("mf")).withColumn("score", scorer.of("sp", "fd")).select("qid", "node", "sp", "mf", "score")
 
 
-def stop_ranks(scored: DataFrame, bounds: DataFrame, k: int) -> DataFrame:
+def stop_ranks(scored: DataFrame, bounds: DataFrame, k: int | None) -> DataFrame:
     """(qid, accesses): the first rank r at which k rows seen by then score below bound r; the last rank if none.
 
     ``scored``: qid, seen (rank at which the row counts), score; ``bounds``: qid, r, bound, which never falls along r. A row
@@ -82,7 +83,7 @@ def stop_ranks(scored: DataFrame, bounds: DataFrame, k: int) -> DataFrame:
     # descending in value; at equal value rows come first, so that they see only larger bounds
     above = Window.partitionBy("qid").orderBy(F.desc("v"), "is_bound").rowsBetween(Window.unboundedPreceding, -1)
     met = rows.unionByName(lines).withColumn("first", F.min(F.when(F.col("is_bound") == 1, F.col("r"))).over(above)).where("is_bound = 0 and first is not null")
-    at = met.select("qid", F.greatest("r", "first").alias("e")).withColumn("n", F.row_number().over(Window.partitionBy("qid").orderBy("e"))).where(F.col("n") == k).select("qid", "e")
+    at = met.select("qid", F.greatest("r", "first").alias("e")).withColumn("n", F.row_number().over(Window.partitionBy("qid").orderBy("e"))).where(F.col("n") == F.lit(k)).select("qid", "e")
     last = bounds.groupBy("qid").agg(F.max("r").alias("last"))
     return last.join(at, "qid", "left").select("qid", F.least(F.coalesce("e", "last"), "last").alias("accesses"))
 
@@ -106,7 +107,7 @@ def _probe(pair: Pair, sources: DataFrame, rows: DataFrame, held=None) -> DataFr
     return keyed.join(flows, ["s", "t"]).select("qid", "node", "sp", "mf")
 
 
-def _expand(pair: Pair, sources: DataFrame, k: int, scorer: Scorer, flows, skip_bound: bool, radius: float | None = None, most: DataFrame | None = None) -> Answer:
+def _expand(pair: Pair, sources: DataFrame, k: int | None, scorer: Scorer, flows, skip_bound: bool, radius: float | None = None, most: DataFrame | None = None) -> Answer:
     """The common loop of the expanding methods; ``flows`` gives mf for (qid, node, sp) rows of one level.
 
     ``most`` (qid, cap_s): a bound on all flows of a query's source, instead of its capacity.
@@ -144,7 +145,7 @@ def _expand(pair: Pair, sources: DataFrame, k: int, scorer: Scorer, flows, skip_
         if radius is not None:
             going = mine.where(bound <= radius)
         else:
-            kth = saved(spark, best(scored, k).groupBy("qid").agg(F.count("*").alias("n"), F.max("score").alias("s")).where(F.col("n") == k).select("qid", F.col("s").alias("kth")), "kth")
+            kth = saved(spark, best(scored, k).groupBy("qid").agg(F.count("*").alias("n"), F.max("score").alias("s")).where(F.col("n") == F.lit(k)).select("qid", F.col("s").alias("kth")), "kth")
             going = mine.join(kth, "qid", "left").where(F.col("kth").isNull() | (bound <= F.col("kth")))
         was, active = active, saved(spark, going.select("qid"), "active")
         stopped = mine.join(was, "qid", "left_semi").join(active, "qid", "left_anti").select("qid", bound.alias("bound"))
@@ -183,7 +184,7 @@ def expand_probe(pair: Pair, sources: DataFrame, k: int, scorer: Scorer = PRODUC
     return _expand(pair, sources, k, scorer, lambda rows: _probe(pair, sources, rows, held), skip_bound)
 
 
-def expand_lookup(pair: Pair, index: MergeIndex, sources: DataFrame, k: int, scorer: Scorer = PRODUCT, bound: str = "degree") -> Answer:
+def expand_lookup(pair: Pair, index: MergeIndex, sources: DataFrame, k: int | None, scorer: Scorer = PRODUCT, bound: str = "degree") -> Answer:
     """As :func:`expand_probe`, with flows read off the merge index: no Python on the way, no flow is computed.
 
     ``bound="tree"`` stops by the source's largest flow to any node, at most its capacity: the pulls can only become fewer.

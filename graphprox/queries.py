@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -21,6 +22,8 @@ from .streaming import edges as stream
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
 SOURCES = 5
+#: Not empty while a query runs with every node whose id is divisible by 100 as a source.
+_hundredths: list[bool] = []
 _made: dict[tuple, object] = {}
 
 
@@ -50,9 +53,25 @@ def index_of(spark: SparkSession, sf_dir: str, name: str) -> cut_tree.MergeIndex
 
 
 def sources_of(spark: SparkSession, sf_dir: str, name: str, n: int = SOURCES) -> DataFrame:
+    if _hundredths:
+        nodes = graph_of(spark, sf_dir, name).nodes().where("node % 100 = 0")
+        return prepared(spark, sf_dir, f"sources {name} hundredths", lambda: saved(spark, nodes.select(F.col("node").alias("qid"), F.col("node").alias("source")), "sources"))
     return prepared(spark, sf_dir, f"sources {name} {n}", lambda: saved(spark, sample_sources(graph_of(spark, sf_dir, name).nodes(), n), "sources"))
 
 
+def by_hundredths(f: Callable) -> Callable:
+    """``f`` over every node whose id is divisible by 100, in place of its few sources."""
+
+    def run(spark, sf_dir):
+        _hundredths.append(True)
+        try:
+            return f(spark, sf_dir)
+        finally:
+            _hundredths.pop()
+
+    return run
+
+
 def query(sql: str | None = None):
     def register(f):
         QUERIES[f.__name__] = f
@@ -351,7 +370,7 @@ def _method(name: str) -> Callable:
 METHODS = ("exhaustive", "expand_probe", "expand_lookup", "tree_scan", "two_sided")
 
 
-def run_topk(spark, sf_dir, name: str, k: int, g: str = "co_return", h: str | None = None, n: int = SOURCES, scorer=PRODUCT, **options) -> topk.Answer:
+def run_topk(spark, sf_dir, name: str, k: int | None, g: str = "co_return", h: str | None = None, n: int = SOURCES, scorer=PRODUCT, **options) -> topk.Answer:
     index = index_of(spark, sf_dir, h or g) if name != "expand_probe" else None
     return _method(name)(pair_of(spark, sf_dir, g, h), index, sources_of(spark, sf_dir, g, n), k, scorer, **options)
 
@@ -365,8 +384,9 @@ for _m in METHODS:
     add(f"topk_{_m}_handoff15", lambda s, d, m=_m: _typed(run_topk(s, d, m, 5, "handoff15").rows), top_sql(scored_cuts(), 5))
     add(f"topk_{_m}_handoff", lambda s, d, m=_m: _typed(run_topk(s, d, m, 5, "handoff").rows))
     add(f"topk_{_m}_two_graphs", lambda s, d, m=_m: _typed(run_topk(s, d, m, 10, "co_ship", "co_return").rows), top_sql(scored_closed(arcs=f"{RETURNED}, {SHIPPED}", hop_arcs="arcs2"), 10))
-for _k in (1, 50, 100_000):
-    add(f"topk_k{_k if _k < 1000 else '_all'}", lambda s, d, k=_k: _typed(run_topk(s, d, "expand_lookup", k).rows), top_sql(scored_closed(), _k))
+for _k in (1, 50):
+    add(f"topk_k{_k}", lambda s, d, k=_k: _typed(run_topk(s, d, "expand_lookup", k).rows), top_sql(scored_closed(), _k))
+add("topk_k_all", lambda s, d: _typed(run_topk(s, d, "expand_lookup", None).rows), top_sql(scored_closed(), 100_000))
 add("topk_200_sources", lambda s, d: _typed(run_topk(s, d, "expand_lookup", 10, n=200).rows), top_sql(scored_closed(200), 10))
 add("topk_skip_bound", lambda s, d: _typed(run_topk(s, d, "expand_probe", 10, skip_bound=True).rows), top_sql(scored_closed(), 10))
 add("topk_tree_scan_nearest", lambda s, d: _typed(run_topk(s, d, "tree_scan", 10, sp_floor="nearest").rows), top_sql(scored_closed(), 10))
@@ -615,6 +635,16 @@ def landmark_bounds(spark, sf_dir):
     return both.where("sp < lower or sp > upper").agg(F.count("*").alias("outside"))
 
 
+# --- whole query sets -----------------------------------------------------------------------------------------------------
+
+_SOURCE_CTE = re.compile(r"src AS \(SELECT row_number\(\).*? FROM (\w+) ORDER BY \(node \* 7919\) % 10007, node LIMIT \d+\)")
+_SEARCHES = [n for n in QUERIES if n.startswith(("topk_", "within_", "skyline_")) and n not in ("topk_example", "topk_200_sources") and not n.endswith("_handoff15")]
+for _n in [*_SEARCHES, "hop_levels", "weighted_sp", "outlier_scores", "knn_classify"]:
+    # the SQL of three graphs stops at few shelves
+    _sql = None if _n in ("skyline_three_measures", "topk_three_graphs") else ORACLES.get(_n)
+    add(f"{_n}_hundredths", by_hundredths(QUERIES[_n]), _sql and _SOURCE_CTE.sub(r"src AS (SELECT node AS qid, node AS s FROM \1 WHERE node % 100 = 0)", _sql))
+
+
 # --- streams ----------------------------------------------------------------------------------------------------------------
 
 _CLOSED_WINDOWS = "(SELECT max(ts) - INTERVAL 1 HOUR FROM events)"

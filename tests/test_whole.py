@@ -103,7 +103,7 @@ def test_handoff_holds_every_user(spark, tmp_path):
     assert {r[2] for r in best} == set(names) and {tuple(r) for r in run("stream_topk_snapshot_handoff")} == best
 
 
-WHOLE = ["pair_proximity_all", "flow_pairs_co_return_all", "proximity_join_all", "stream_tumbling_graph_all"]
+WHOLE = ["pair_proximity_all", "flow_pairs_co_return_all", "proximity_join_all", "stream_tumbling_graph_all", "topk_k_all", "topk_expand_lookup_hundredths", "within_radius_hundredths", "weighted_sp_hundredths"]
 
 
 @pytest.fixture(scope="module")
@@ -122,3 +122,12 @@ def test_whole_query_equals_sql(spark, duck, name):
     want = [dict(zip(names, r)) for r in cur.fetchall()]
     key = lambda x: repr([x[c] for c in sorted(names)])
     assert want and sorted(map(key, rows)) == sorted(map(key, want))
+
+
+def test_all_means_all(spark, monkeypatch):
+    asked = []
+    monkeypatch.setattr(queries, "run_topk", lambda s, d, name, k, *a, **o: asked.append(k) or queries.topk.Answer(spark.range(1).selectExpr("id qid", "1 rank", "id node", "id sp", "id mf", "id score"), None, None))
+    queries.QUERIES["topk_k_all"](spark, SF)
+    assert asked == [None]
+    rows = spark.range(100_010).selectExpr("0L qid", "id node", "id sp", "id mf", "id score")
+    assert queries.topk.best(rows, None).count() == 100_010
