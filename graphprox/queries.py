@@ -171,6 +171,8 @@ _BUILDER_SQL = {
 }
 for _name, _sql in _BUILDER_SQL.items():
     add(f"graph_{_name}", lambda s, d, n=_name: graph_of(s, d, n).edges, _sql)
+# term_line keeps the terms of 5 to 60 English documents, as its SQL does; this one keeps all
+add("graph_term_sentence", lambda s, d: graph_of(s, d, "term_sentence").edges)
 
 
 @query(f"WITH {RETURNED}, {DEGREE} SELECT count(*)::BIGINT AS nodes, (sum(d) / 2)::BIGINT AS edges, min(d)::BIGINT AS min_degree, max(d)::BIGINT AS max_degree, round(avg(d), 6) AS avg_degree FROM deg")

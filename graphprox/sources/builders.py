@@ -5,7 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from ..graph import Graph, from_edges, numbered
+from ..graph import Graph, from_edges, largest_component, numbered
+from ..session import saved
 from .tables import load_table
 
 
@@ -107,6 +108,23 @@ def term_line(spark: SparkSession, sf_dir: str, below: int | None = None) -> Gra
     return from_edges(_together(rows.join(ids.withColumnRenamed("key", "term"), "term").select("line", "node"), ["line"]))
 
 
+def term_sentence(spark: SparkSession, sf_dir: str) -> Graph:
+    """All terms (runs of letters, of any script and length) of documents in any language that share a sentence; the largest component.
+
+    A sentence is the sorted list of its terms, and equal lists stand once; pairs come from the list itself, so a term in
+    many sentences meets no other row by its key.
+    """
+    text = load_table(spark, sf_dir, "documents").where("text is not null").select(F.lower("text").alias("text"))
+    lines = text.select(F.explode(F.split("text", r"[\n.!?\u3002\uff01\uff1f\u061f\u0964]")).alias("line"))
+    lists = lines.select(F.array_sort(F.array_distinct(F.regexp_extract_all("line", F.lit(r"[\p{L}\p{M}]+"), 0))).alias("terms")).where("size(terms) > 1").distinct()
+    firsts = lists.select(F.posexplode("terms").alias("n", "a"), "terms")
+    pairs = firsts.select("a", F.explode(F.expr("slice(terms, n + 2, size(terms))")).alias("b")).distinct()
+    pairs = saved(spark, pairs, "term-pairs")
+    ids = numbered(pairs.select(F.explode(F.array("a", "b")).alias("key")))
+    ends = pairs.join(ids.withColumnsRenamed({"key": "a", "node": "src"}), "a").join(ids.withColumnsRenamed({"key": "b", "node": "dst"}), "b")
+    return largest_component(from_edges(ends))
+
+
 def embed_knn(spark: SparkSession, sf_dir: str, k: int = 10, labels: int | None = None) -> Graph:
     """Each vector and its ``k`` nearest by cosine rounded to six places, then id; an edge if either names the other.
 

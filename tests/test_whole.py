@@ -131,3 +131,14 @@ def test_all_means_all(spark, monkeypatch):
     assert asked == [None]
     rows = spark.range(100_010).selectExpr("0L qid", "id node", "id sp", "id mf", "id score")
     assert queries.topk.best(rows, None).count() == 100_010
+
+
+def test_term_sentence_keeps_frequent_rare_and_foreign_terms(spark, tmp_path):
+    """A term of 70 documents, one of a single document, another language; a part that hangs apart goes."""
+    texts = [("the word%s" % "".join(chr(97 + int(c)) for c in str(i)), "en") for i in range(70)] + [("the Straße i", "de"), ("apart alone", "en"), (None, "en")]
+    rows = [(i, t, x) for i, (t, x) in enumerate(texts)]
+    spark.createDataFrame(rows, "doc_id bigint, text string, lang string").write.parquet(f"{tmp_path}/documents.parquet")
+    lists = [sorted(set(t.lower().split())) for t, _ in texts if t and "apart" not in t]
+    names = sorted({w for t, _ in texts if t for w in t.lower().split()})
+    want = {(names.index(a), names.index(b)) for x in lists for a, b in combinations(x, 2)}
+    assert {(r.src, r.dst) for r in queries.QUERIES["graph_term_sentence"](spark, str(tmp_path)).collect()} == want
