@@ -1,4 +1,4 @@
-"""Arrow text columns as flat byte arrays, cut into blocks of bounded size, and rolling hashes on them.
+"""Arrow text columns as flat byte arrays, cut into blocks of bounded size; hashes and exact comparison of strings in them.
 
 Null texts count as empty everywhere. A block holds at least one row, so one very long
 text makes a block of its own; every other block stays under ``BLOCK_BYTES``.
@@ -6,6 +6,7 @@ text makes a block of its own; every other block stays under ``BLOCK_BYTES``.
 
 from __future__ import annotations
 
+import hashlib
 import uuid
 from collections.abc import Iterator
 
@@ -33,6 +34,23 @@ def drop_path(spark: SparkSession, path: str) -> None:
     p.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(p, True)
 
 
+class Scratch:
+    """Tables of one run that nothing reads once its result is written: :meth:`clear` deletes them."""
+
+    def __init__(self, spark: SparkSession):
+        self.spark, self.paths = spark, []
+
+    def saved(self, df, name: str):
+        got, path = saved(self.spark, df, name)
+        self.paths.append(path)
+        return got
+
+    def clear(self) -> None:
+        for path in self.paths:
+            drop_path(self.spark, path)
+        self.paths = []
+
+
 def flat_bytes(arr: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     """(bytes, row offsets) of a string or binary array."""
     if isinstance(arr, pa.ChunkedArray):
@@ -74,7 +92,11 @@ def mix(x: np.ndarray) -> np.ndarray:
 
 
 class Rolling:
-    """Polynomial hashes modulo 2**64 of any substring, from prefix sums; a random table stands for the byte values."""
+    """Polynomial hashes modulo 2**64 of any substring, from prefix sums; a random table stands for the byte values.
+
+    Equal bytes have equal hashes; unequal ones may meet (Thue-Morse strings do, whatever the base), so they choose
+    where to look and never say that two strings are the same.
+    """
 
     def __init__(self, seed: int):
         rng = np.random.default_rng(seed)
@@ -103,6 +125,77 @@ class Rolling:
         return mix((prefix[end] - prefix[start]) * self.inv[start] + (end - start).astype(np.uint64))
 
 
+_MASKS = np.array([(1 << 8 * k) - 1 for k in range(9)], np.uint64)
+#: Strings longer than this are hashed and compared one by one.
+LONG_STRING = 64
+
+
+def lanes(data: np.ndarray) -> np.ndarray:
+    """The eight bytes that begin at each offset, as one word each; zeros follow the last byte."""
+    padded = np.concatenate([data, np.zeros(8, np.uint8)])
+    return np.ndarray((len(data) + 1,), np.uint64, padded.data, strides=(1,))
+
+
+def _lane(words: np.ndarray, at: np.ndarray, left: np.ndarray) -> np.ndarray:
+    return words[at] & _MASKS[np.minimum(left, 8)]
+
+
+def string_keys(data: np.ndarray, start: np.ndarray, end: np.ndarray, words: np.ndarray | None = None) -> np.ndarray:
+    """64-bit keys of data[start:end]. Strings of one length up to eight bytes never share a key; longer ones are chained through :func:`mix`."""
+    words = lanes(data) if words is None else words
+    size = end - start
+    key = mix(_lane(words, start, size))
+    more, at = np.flatnonzero(size > 8), 8
+    far = more[size[more] > LONG_STRING]
+    more = more[size[more] <= LONG_STRING]
+    while len(more):
+        key[more] = mix(key[more] + np.uint64(0x9FB21C651E98DF25) + _lane(words, start[more] + at, size[more] - at))
+        at += 8
+        more = more[size[more] > at]
+    for i in far.tolist():
+        key[i] = int.from_bytes(hashlib.blake2b(data[start[i] : end[i]], digest_size=8).digest(), "little")
+    return key
+
+
+def same_strings(a: np.ndarray, a_start: np.ndarray, b: np.ndarray, b_start: np.ndarray, size: np.ndarray, a_words: np.ndarray | None = None, b_words: np.ndarray | None = None) -> np.ndarray:
+    """Whether a[a_start:a_start + size] and b[b_start:b_start + size] are the same bytes, one by one."""
+    a_words, b_words = lanes(a) if a_words is None else a_words, lanes(b) if b_words is None else b_words
+    same = np.ones(len(size), bool)
+    todo, at = np.flatnonzero(size <= LONG_STRING), 0
+    todo = todo[size[todo] > 0]
+    while len(todo):
+        left = size[todo] - at
+        ok = _lane(a_words, a_start[todo] + at, left) == _lane(b_words, b_start[todo] + at, left)
+        same[todo[~ok]] = False
+        at += 8
+        todo = todo[ok & (left > 8)]
+    for i in np.flatnonzero(size > LONG_STRING).tolist():
+        same[i] = a[a_start[i] : a_start[i] + size[i]].tobytes() == b[b_start[i] : b_start[i] + size[i]].tobytes()
+    return same
+
+
+def distinct_strings(data: np.ndarray, start: np.ndarray, end: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(a place of each distinct string, the number of each place's string): by keys, then compared byte by byte."""
+    words = lanes(data)
+    key, size = string_keys(data, start, end, words), end - start
+    _, where, number = np.unique(key, return_index=True, return_inverse=True)
+    of = where[number]
+    other = size[of] != size
+    check = np.flatnonzero((size > 8) & ~other & (of != np.arange(len(of))))
+    other[check] = ~same_strings(data, start[check], data, start[of[check]], size[check], words, words)
+    if other.any():  # two strings with one key
+        found: dict[bytes, int] = {}
+        extra = []
+        for i in np.flatnonzero(other).tolist():
+            s = data[start[i] : end[i]].tobytes()
+            if s not in found:
+                found[s] = len(where) + len(extra)
+                extra.append(i)
+            number[i] = found[s]
+        where = np.concatenate([where, extra])
+    return where, number
+
+
 #: Bytes of words: digits, letters and everything above ASCII; A-Z become a-z.
 _LOWER = np.arange(256, dtype=np.uint8)
 _LOWER[65:91] += 32

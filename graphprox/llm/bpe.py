@@ -7,7 +7,7 @@ vocabulary token that ends at a prefix's end fits that rule, so the last tokens
 prefixes chain back to the exact encoding. For an unbounded piece the machine emits a
 token as soon as every chain that a later symbol could still extend runs through it; a
 token is at most ``lookahead + 1`` bytes long, hence only the last ``lookahead`` prefixes
-can be extended. Short pieces that were seen before come from a bounded cache.
+can be extended. Pieces that were seen before come from a bounded cache, which compares whole pieces.
 
 Null texts encode as empty; a special token's string inside a text becomes that token,
 as the tokenizers library does by default.
@@ -29,13 +29,13 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from ._text import Rolling, blocks
+from ._text import blocks, distinct_strings
 
 #: Unicode White_Space code points.
 WHITE_SPACE = [*range(9, 14), 32, 0x85, 0xA0, 0x1680, *range(0x2000, 0x200B), 0x2028, 0x2029, 0x202F, 0x205F, 0x3000]
 OTHER, LETTER, NUMBER, SPACE = 0, 1, 2, 3
 SHORT_PIECE = 48
-CACHE_PIECES = 500_000
+CACHE_PIECES = 400_000
 MEMO_PREFIXES = 120_000
 
 
@@ -241,20 +241,22 @@ class StreamEncoder:
 
 
 class Encoder:
-    """Encodes blocks of texts; keeps a bounded cache of pieces by 64-bit hash and length."""
+    """Encodes blocks of texts; keeps the tokens of a bounded number of pieces, found by their bytes."""
 
     def __init__(self, path: str, library: bool = False):
-        """library: new pieces go to the tiktoken library (same vocabulary, same ids) and not through the recurrence."""
-        self.m, self.roll, self.outside = Merges(path), Rolling(7), None
+        """library: new pieces go to the tokenizers library and not through the recurrence."""
+        self.m, self.outside = Merges(path), None
         if library:
-            import tiktoken
+            from tokenizers import Tokenizer
 
-            self.outside = tiktoken.Encoding("own", pat_str=r"\S+|\s+", mergeable_ranks=self.m.ids, special_tokens={})._core_bpe.encode_single_piece
+            self.outside = Tokenizer.from_file(path)
+            self.outside.no_truncation()
+            self.outside.no_padding()
         self.memo: dict[bytes, tuple[int, ...]] = {}
         self._reset()
 
     def _reset(self) -> None:
-        self.keys = np.zeros(0, np.uint64)
+        self.number: dict[bytes, int] = {}
         self.at = np.zeros(0, np.int64)
         self.len = np.zeros(0, np.int32)
         self.flat = np.zeros(0, np.int32)
@@ -287,41 +289,57 @@ class Encoder:
         """Tokens of one piece."""
         if p in self.m.special:
             return [self.m.special[p]]
-        if self.outside:
-            return self.outside(p)
         if len(p) > SHORT_PIECE:
             s = StreamEncoder(self.m)
             return s.feed(p) + s.finish()
         return self.prefix_tokens(p)
 
-    def _learn(self, keys: np.ndarray, raw: bytes, start: list[int], end: list[int]) -> None:
-        found = [self.piece(raw[s:e]) for s, e in zip(start, end)]
+    def _by_library(self, pieces: list[bytes]) -> list[list[int]]:
+        found: list[list[int]] = [[self.m.special[p]] if p in self.m.special else [] for p in pieces]
+        plain = [i for i, p in enumerate(pieces) if p not in self.m.special]
+        got = self.outside.encode([pieces[i].decode() for i in plain], is_pretokenized=True, add_special_tokens=False)
+        for token, word in zip(got.ids, got.word_ids):
+            found[plain[word]].append(token)
+        return found
+
+    def prefix_counts(self, p: bytes) -> list[int]:
+        """Tokens of each prefix of a piece, the empty one first: the recurrence with the chain's length in place of the chain."""
+        if len(p) <= SHORT_PIECE:
+            return [0, *(len(self.prefix_tokens(p[:n])) for n in range(1, len(p) + 1))]
+        s, counts = StreamEncoder(self.m), [0]
+        s.raw = bytearray(p)
+        for n in range(1, len(p) + 1):
+            s.last.append(s._last(n))
+            counts.append(counts[n - len(self.m.bytes_of[s.last[n]])] + 1)
+        return counts
+
+    def _learn(self, pieces: list[bytes]) -> np.ndarray:
+        """Numbers of pieces that are not known yet."""
+        found = self._by_library(pieces) if self.outside else [self.piece(p) for p in pieces]
         lens = np.fromiter(map(len, found), np.int32, len(found))
         flat = np.fromiter((t for x in found for t in x), np.int32, int(lens.sum()))
         at = len(self.flat) + np.concatenate([[0], np.cumsum(lens[:-1], dtype=np.int64)])
-        self.flat = np.concatenate([self.flat, flat])
-        place = np.searchsorted(self.keys, keys)  # both are sorted
-        self.keys, self.at, self.len = np.insert(self.keys, place, keys), np.insert(self.at, place, at), np.insert(self.len, place, lens)
+        first = len(self.at)
+        self.flat, self.at, self.len = np.concatenate([self.flat, flat]), np.concatenate([self.at, at]), np.concatenate([self.len, lens])
+        self.number.update(zip(pieces, range(first, first + len(pieces))))
+        return np.arange(first, first + len(pieces))
 
     def pieces(self, data: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """For every piece of a block: its row, and its slot in the cache (all pieces are in the cache on return)."""
-        begin, special = piece_starts(data, offs, self.m.pattern)
+        """For every piece of a block: where it begins, its row, and its number (all pieces are known on return)."""
+        begin, _ = piece_starts(data, offs, self.m.pattern)
         if not len(begin):
             return begin, begin, begin
         end = np.concatenate([begin[1:], [len(data)]])
-        hashes = self.roll.span(self.roll.prefix(data), begin, end)
-        hashes[special] ^= np.uint64(0x5BD1E995)  # a special token is not the same bytes as ordinary text
-        distinct, where, inverse = np.unique(hashes, return_index=True, return_inverse=True)
-        if len(self.keys) > CACHE_PIECES:
+        where, kind = distinct_strings(data, begin, end)
+        if len(self.number) > CACHE_PIECES:
             self._reset()
-        slot = np.searchsorted(self.keys, distinct)
-        known = slot < len(self.keys)
-        known[known] = self.keys[slot[known]] == distinct[known]
-        if not known.all():
-            new = where[~known]
-            self._learn(distinct[~known], data.tobytes(), begin[new].tolist(), end[new].tolist())
-            slot = np.searchsorted(self.keys, distinct)
-        return begin, np.searchsorted(offs, begin, "right") - 1, slot[inverse]
+        raw, known = data.tobytes(), self.number.get
+        listed = [raw[s:e] for s, e in zip(begin[where].tolist(), end[where].tolist())]
+        number = np.fromiter((known(p, -1) for p in listed), np.int64, len(listed))
+        new = np.flatnonzero(number < 0)
+        if len(new):
+            number[new] = self._learn([listed[i] for i in new.tolist()])
+        return begin, np.searchsorted(offs, begin, "right") - 1, number[kind]
 
     def counts(self, data: np.ndarray, offs: np.ndarray) -> np.ndarray:
         """Tokens of each row."""
