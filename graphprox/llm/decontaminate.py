@@ -16,7 +16,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from ._text import Rolling, blocks, lower_words
+from ._text import blocks, distinct_strings, lower_words, same_strings, string_keys
 
 WINDOW = 10
 #: Benchmark text that one search holds; larger benchmarks are searched in several blocks of items.
@@ -27,13 +27,18 @@ class Windows:
     """Every distinct window of a block of benchmark items, as sortable keys, with the items that hold it."""
 
     def __init__(self, ids: list[str | None], texts: list[str | None], size: int = WINDOW):
-        self.size, self.roll = size, Rolling(11)
+        self.size = size
         raw = [(t or "").encode() for t in texts]
         offs = np.concatenate([[0], np.cumsum([len(r) for r in raw])]).astype(np.int64)
         flat, start, end, first = lower_words(np.frombuffer(b"".join(raw), np.uint8), offs)
-        hashes = self.roll.span(self.roll.prefix(flat), start, end)
-        self.vocabulary, word = np.unique(hashes, return_inverse=True)
-        word = word + 1
+        where, word = distinct_strings(flat, start, end)
+        # words of the benchmark in the order of their keys; ``known`` tells those apart that share one
+        keys = string_keys(flat, start[where], end[where])
+        order = np.argsort(keys, kind="stable")
+        self.vocabulary, self.flat, self.start, self.length = keys[order], flat, start[where][order], (end - start)[where][order]
+        word = np.argsort(order, kind="stable")[word] + 1
+        raw = flat.tobytes()
+        self.known = {raw[a : a + n]: i + 1 for i, (a, n) in enumerate(zip(self.start.tolist(), self.length.tolist()))}
         holders: dict[tuple[int, bytes], set] = {}
         for k, item in enumerate(ids):
             a, b = int(first[k]), int(first[k + 1])
@@ -53,15 +58,26 @@ class Windows:
         """Three digits from 1 to 255 for each word number, so that keys hold no zero byte and sort by number."""
         return np.stack([word // (255 * 255) % 255 + 1, word // 255 % 255 + 1, word % 255 + 1], axis=1).astype(np.uint8)
 
+    def numbers(self, flat: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
+        """The benchmark's number of each word, 0 for foreign ones: found by key, then compared byte by byte."""
+        keys = string_keys(flat, start, end)
+        at = np.minimum(np.searchsorted(self.vocabulary, keys), len(self.vocabulary) - 1)
+        met = np.flatnonzero(self.vocabulary[at] == keys)
+        size = (end - start)[met]
+        same = (self.length[at[met]] == size) & same_strings(flat, start[met], self.flat, self.start[at[met]], size)
+        word = np.zeros(len(start), np.int64)
+        word[met[same]] = at[met[same]] + 1
+        for i in met[~same].tolist():
+            word[i] = self.known.get(flat[start[i] : end[i]].tobytes(), 0)
+        return word
+
     def search(self, data: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, list[tuple[int, int, int, list[str]]]]:
         """(words of each row, occurrences (row, first word in the row, length, items))."""
         flat, start, end, first = lower_words(data, offs)
         n_words = np.diff(first)
         if not self.by_length or not len(start):
             return n_words, []
-        hashes = self.roll.span(self.roll.prefix(flat), start, end)
-        at = np.minimum(np.searchsorted(self.vocabulary, hashes), len(self.vocabulary) - 1)
-        word = np.where(self.vocabulary[at] == hashes, at + 1, 0)
+        word = self.numbers(flat, start, end)
         # words that follow without a foreign word or a row's end
         stop = word == 0
         stops = np.unique(np.concatenate([np.flatnonzero(stop), first]))
