@@ -17,7 +17,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from ._components import components, release
-from ._text import Rolling, blocks, drop_path, lower_words, mix, saved
+from ._text import blocks, drop_path, lower_words, mix, saved, string_keys
 from .embedding_dedup import _Forest, groups_of
 
 WORDS = 5
@@ -36,13 +36,13 @@ _MUL = (_rng.integers(1 << 30, 1 << 31, COORDINATES, dtype=np.uint32) << np.uint
 _ADD = _rng.integers(0, 1 << 31, COORDINATES, dtype=np.uint32)
 
 
-def shingle_sets(data: np.ndarray, offs: np.ndarray, roll: Rolling) -> tuple[np.ndarray, np.ndarray]:
+def shingle_sets(data: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """(sorted distinct 48-bit shingle hashes of each row, row offsets into them). A text of one to four words is one shingle."""
     flat, start, end, first = lower_words(data, offs)
     rows = len(offs) - 1
     if not len(start):
         return np.zeros(0, np.uint64), np.zeros(rows + 1, np.int64)
-    words = roll.span(roll.prefix(flat), start, end)
+    words = string_keys(flat, start, end)
     count = np.diff(first)
     n = np.where(count >= WORDS, count - WORDS + 1, np.minimum(count, 1))
     row = np.repeat(np.arange(rows), n)
@@ -83,9 +83,8 @@ def _profiles(df: DataFrame, text: str, doc_id: str) -> DataFrame:
     schema = T.StructType([T.StructField("id", T.LongType()), T.StructField("k1", T.LongType()), T.StructField("k2", T.LongType()), T.StructField("n", T.IntegerType()), T.StructField("roots", T.ArrayType(T.LongType())), T.StructField("sketch", T.BinaryType())])
 
     def run(batches):
-        roll = Rolling(31)
         for part, data, offs in blocks(batches):
-            values, at = shingle_sets(data, offs, roll)
+            values, at = shingle_sets(data, offs)
             some = np.diff(at) > 0
             k1, k2 = _set_keys(values, at)
             h = _sketch(values, at)
@@ -198,9 +197,8 @@ def near_texts(df: DataFrame, text: str = "text", doc_id: str = "doc_id", numera
     texts = df.select(F.col(doc_id).cast("bigint").alias("id"), F.col(text).alias("text")).join(wanted.hint("merge"), "id")  # one plan at every size: a broadcast here would end as the corpus grows
 
     def sets(batches):
-        roll = Rolling(31)
         for part, data, offs in blocks(batches):
-            values, at = shingle_sets(data, offs, roll)
+            values, at = shingle_sets(data, offs)
             k1, k2 = _set_keys(values, at)
             some = np.flatnonzero(np.diff(at) > 0)
             same = (part.column(2).to_numpy()[some] == k1) & (part.column(3).to_numpy()[some] == k2)
