@@ -9,6 +9,8 @@ training texts, turns a text's marginals into its score.
 
 from __future__ import annotations
 
+import pickle
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -16,23 +18,23 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from ._chains import marginals
-from ._text import Rolling, blocks, lower_words
+from ._text import blocks, distinct_strings, lanes, lower_words, string_keys
 
-#: Labelled rows for training, for each label; longer texts are not used for training.
+#: Labelled rows for training, for each label, and the bytes of their texts in all.
 TRAINING_ROWS = 1000
-TRAINING_CHARS = 12_000
+TRAINING_BYTES = 12 << 20
 PREFIXES, SUFFIXES = (3, 4, 5, 6), (4,)
 ROUNDS = 25
 #: Likelihood-ratio statistic from which a feature counts as a cue.
 SURPRISE = 15.0
 
 
-def _features(roll: Rolling, flat: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
-    """Feature hashes of each word, one column a kind; a prefix as long as the word is a feature of its own."""
-    sums = roll.prefix(flat)
-    cols = [roll.span(sums, start, end)]
-    cols += [roll.span(sums, start, np.minimum(start + k, end)) ^ np.uint64(k * 0x1F123BB5) for k in PREFIXES]
-    cols += [roll.span(sums, np.maximum(end - k, start), end) ^ np.uint64(k * 0x2545F491) for k in SUFFIXES]
+def _features(flat: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
+    """Feature keys of each word, one column a kind; a prefix as long as the word is a feature of its own."""
+    words = lanes(flat)
+    cols = [string_keys(flat, start, end, words)]
+    cols += [string_keys(flat, start, np.minimum(start + k, end), words) ^ np.uint64(k * 0x1F123BB5) for k in PREFIXES]
+    cols += [string_keys(flat, np.maximum(end - k, start), end, words) ^ np.uint64(k * 0x2545F491) for k in SUFFIXES]
     return np.stack(cols, axis=1)
 
 
@@ -40,7 +42,7 @@ class Field:
     """The fitted model. Without training texts of both labels it scores every text as the training texts' common label."""
 
     def __init__(self, texts: list[str | None], toxic: list[int], prior: float):
-        self.roll, self.constant = Rolling(23), None
+        self.constant = None
         y = np.array(toxic, bool)
         if not len(y) or y.all() or not y.any():
             self.constant = float(len(y) > 0 and y.all())
@@ -50,8 +52,8 @@ class Field:
         flat, start, end, first = lower_words(np.frombuffer(b"".join(raw), np.uint8), offs)
         row = np.repeat(np.arange(len(raw)), np.diff(first))
         # features belong to words: found once for each distinct word, then told to its places
-        _, at, word = np.unique(self.roll.span(self.roll.prefix(flat), start, end), return_index=True, return_inverse=True)
-        feature = _features(self.roll, flat, start[at], end[at])
+        at, word = distinct_strings(flat, start, end)
+        feature = _features(flat, start[at], end[at])
         keys, code_of = np.unique(feature.ravel(), return_inverse=True)
         code_of = code_of.reshape(feature.shape).astype(np.int32)
         seen_row, seen_word = np.divmod(np.unique(row * len(at) + word), max(len(at), 1))
@@ -138,7 +140,7 @@ class Field:
         if self.constant is not None:
             return np.full(len(offs) - 1, self.constant), start, end, row, np.full(len(start), self.constant)
         if len(self.keys) and len(start):
-            feature = _features(self.roll, flat, start, end)
+            feature = _features(flat, start, end)
             slot = np.minimum(np.searchsorted(self.keys, feature), len(self.keys) - 1)
             slot = np.where(self.keys[slot] == feature, slot, -1)
         else:
@@ -148,18 +150,33 @@ class Field:
         return 1 / (1 + np.exp(-np.clip(x @ self.line, -30, 30))), start, end, row, p
 
 
-def train(df: DataFrame, labels: DataFrame, text: str = "text", doc_id: str = "doc_id", toxic: str = "toxic", rows: int = TRAINING_ROWS) -> Field:
-    """Fit on a hash sample of about ``rows`` labelled rows of each label, or all where there are fewer."""
-    known = labels.where(F.col(toxic).isNotNull() & F.col(doc_id).isNotNull()).select(F.col(doc_id).alias("_id"), F.col(toxic).cast("int").alias("_y"))
+def train(df: DataFrame, labels: DataFrame, text: str = "text", doc_id: str = "doc_id", toxic: str = "toxic", rows: int = TRAINING_ROWS, most_bytes: int = TRAINING_BYTES) -> Field:
+    """Fit on ``rows`` labelled rows of each label, those with the smallest hashes of their ids, or all where there are fewer.
+
+    Whole texts are used, in the order of the hashes; of each label a text that would exceed half of ``most_bytes`` is passed over.
+    One task fits the model. Rows without an id or a label are left out; repeated rows count once.
+    """
+    known = labels.where(F.col(toxic).isNotNull() & F.col(doc_id).isNotNull()).select(F.col(doc_id).alias("_id"), (F.col(toxic).cast("int") == 1).alias("_y"))
     sizes = {r[0]: r[1] for r in known.groupBy("_y").count().collect()}
     total = sum(sizes.values())
-    share = F.lit(0)
-    for y, n in sizes.items():
-        share = F.when(F.col("_y") == y, F.lit(min(1_000_000, rows * 1_000_000 // n))).otherwise(share)
-    chosen = known.where(F.pmod(F.xxhash64(F.lit(5), "_id"), F.lit(1_000_000)) < share).limit(4 * rows)
-    sample = df.select(F.col(doc_id).alias("_id"), F.col(text).alias("_text")).where(F.length("_text") <= TRAINING_CHARS).join(F.broadcast(chosen), "_id")
-    got = sorted({(r["_text"], r["_y"]) for r in sample.select("_text", "_y").collect()})
-    return Field([t for t, _ in got], [int(y == 1) for _, y in got], sizes.get(1, 0) / total if total else 0.0)
+    prior = sizes.get(True, 0) / total if total else 0.0
+    near = [known.where(F.col("_y") == y).select("_id", "_y", F.xxhash64(F.lit(5), "_id").alias("_h")).distinct().orderBy("_h", "_id").limit(rows) for y in (False, True)]
+    chosen = near[0].unionByName(near[1])  # at most twice ``rows``
+    sample = df.select(F.col(doc_id).alias("_id"), F.col(text).alias("_text")).join(F.broadcast(chosen), "_id").select("_h", "_y", "_text").repartition(1)
+
+    def fit(batches):
+        got = sorted({(h, t or "", y) for b in batches for h, y, t in zip(*(c.to_pylist() for c in b.columns))})
+        left, texts, toxic_ = {y: most_bytes // 2 for y in (False, True)}, [], []
+        for _, t, y in got:
+            size = len(t.encode())
+            if size <= left[y]:
+                left[y] -= size
+                texts.append(t)
+                toxic_.append(int(y))
+        yield pa.RecordBatch.from_arrays([pa.array([pickle.dumps(Field(texts, toxic_, prior))], pa.binary())], names=["model"])
+
+    fitted = sample.mapInArrow(fit, "model binary").collect()
+    return pickle.loads(fitted[0][0]) if fitted else Field([], [], prior)
 
 
 def score(df: DataFrame, model: Field, text: str = "text", keep: tuple[str, ...] = ("doc_id",), spans: bool = False, cut: float = 0.5) -> DataFrame:
