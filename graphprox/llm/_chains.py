@@ -10,6 +10,8 @@ from __future__ import annotations
 import numpy as np
 
 SEGMENT = 384
+#: With more labels than this, chains are not cut: a segment's tables take the square of the labels.
+MANY_LABELS = 16
 
 
 class Layout:
@@ -37,6 +39,8 @@ class Layout:
 def viterbi(scores: np.ndarray, first: np.ndarray, penalty: float) -> np.ndarray:
     """Best label of each position when each change of label costs ``penalty``; ties stay with the label before, then the lower number."""
     n, k = scores.shape
+    if k > MANY_LABELS:
+        return _viterbi_uncut(scores, first, penalty)
     lay = Layout(first)
     s = len(lay.row)
     best = np.where(np.eye(k, dtype=bool), 0.0, -1e30)[None].repeat(s, 0)
@@ -72,6 +76,30 @@ def viterbi(scores: np.ndarray, first: np.ndarray, penalty: float) -> np.ndarray
     return label
 
 
+def _viterbi_uncut(scores: np.ndarray, first: np.ndarray, penalty: float) -> np.ndarray:
+    """:func:`viterbi` over whole chains, all at the same step: one number for each position and label."""
+    n, k = scores.shape
+    kind = np.uint16 if k <= 1 << 16 else np.uint32
+    lay = Layout(first, max(1, int(np.diff(first).max(initial=0))))
+    best = np.zeros((len(lay.row), k))
+    back, own = np.empty((n, k), kind), np.arange(k, dtype=kind)
+    for t in range(lay.steps):
+        a = lay.active[t]
+        at = lay.start[:a] + t
+        top = best[:a].argmax(1)
+        switch = best[np.arange(a), top][:, None] - penalty
+        take = switch > best[:a]
+        back[at] = np.where(take, top[:, None].astype(kind), own)
+        best[:a] = np.where(take, switch, best[:a]) + scores[at]
+    label, now = np.zeros(n, kind), best.argmax(1)
+    for t in range(lay.steps - 1, -1, -1):
+        a = lay.active[t]
+        at = lay.start[:a] + t
+        label[at] = now[:a]
+        now[:a] = back[at, now[:a]]
+    return label
+
+
 def marginals(potential: np.ndarray, transition: np.ndarray, first: np.ndarray, pairs: bool = False):
     """Forward-backward: label probabilities of each position, and with ``pairs`` the expected label changes.
 
