@@ -7,10 +7,10 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .session import saved
+from .session import Scratch, release, saved
 
-#: A node with more arcs than this has its joins salted by :meth:`Graph.salted_arcs`.
-HUB_DEGREE = 100_000
+#: A node with more edges than this, and than a thousandth of all, is a hub in the rounds of :func:`star_components`.
+HUB_EDGES = 1000
 
 
 @dataclass
@@ -31,11 +31,6 @@ class Graph:
         back = self.edges.select(F.col("dst").alias("src"), F.col("src").alias("dst"), "weight", "cap")
         return self.edges.unionByName(back)
 
-    def salted_arcs(self, salts: int = 16) -> DataFrame:
-        """Arcs with a salt column spreading each hub's arcs; join on (src, salt) after exploding the other side over 0 .. salts - 1."""
-        hubs = self.degrees().where(F.col("degree") > HUB_DEGREE).select(F.col("node").alias("src"), F.lit(salts).alias("salts"))
-        return self.arcs().join(hubs, "src", "left").withColumn("salt", F.pmod(F.xxhash64("dst"), F.coalesce("salts", F.lit(1))).cast("int")).drop("salts")
-
     def nodes(self) -> DataFrame:
         return self.edges.select(F.explode(F.array("src", "dst")).alias("node")).distinct()
 
@@ -90,29 +85,59 @@ def degree_histogram(graph: Graph) -> DataFrame:
     return graph.degrees().groupBy("degree").agg(F.count("*").alias("nodes"))
 
 
-def connected_components(graph: Graph) -> DataFrame:
-    """node, component (its smallest node): alternating stars, each round written to the shared folder."""
-    spark = graph.spark
-    now = saved(spark, graph.edges.select(F.greatest("src", "dst").alias("a"), F.least("src", "dst").alias("b")).distinct())
+def _star(scratch: Scratch, edges: DataFrame, large: bool, hub: int | None) -> DataFrame:
+    """One round over edges (a, b), a > b: every neighbour (``large``: every larger one) of a node is linked to its least neighbour."""
+    both = edges.select(F.col("a").alias("u"), F.col("b").alias("v"))
+    if large:
+        both = both.unionByName(edges.select(F.col("b").alias("u"), F.col("a").alias("v")))
+    least = both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m"), F.count("*").alias("n"))
+    if hub is None:
+        linked = both.join(least.select("u", "m"), "u")
+    else:
+        least = scratch.saved(least, "least")
+        hubs = scratch.small(least.where(F.col("n") > hub).select("u", "m"), "hubs")  # at most 2 * edges / hub rows
+        linked = both.join(hubs, "u").unionByName(both.join(hubs.select("u"), "u", "left_anti").join(least.where(F.col("n") <= hub).select("u", "m"), "u"))
+    if large:
+        got = linked.where("v > u").select(F.col("v").alias("a"), F.col("m").alias("b"))
+    else:
+        got = linked.select(F.col("v").alias("a"), F.col("m").alias("b")).unionByName(least.select(F.col("u").alias("a"), F.col("m").alias("b")))
+    return got.where("a <> b").distinct()
+
+
+def star_components(spark: SparkSession, edges: DataFrame) -> DataFrame:
+    """(node, component), the smallest node reachable, of every node with an edge (a, b): alternating stars.
+
+    Every round is two aggregations and two joins on the edges that are left; rounds grow with the logarithm of the
+    longest chain, and each round's edges are a table in the shared folder. Nodes with many edges are few by arithmetic: at most two
+    thousand have over a thousandth of all edges each. Their rows meet the one row of their node by broadcast and stay in the tasks where they are.
+    """
+    held = Scratch(spark)
+    now = held.saved(edges.where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(), "edges")
     before = None
     while True:
         mark = tuple(now.agg(F.count("*"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first())
         if mark == before:
             break
-        before = mark
-        for large in (True, False):
-            both = now.select(F.col("a").alias("u"), F.col("b").alias("v"))
-            if large:
-                both = both.unionByName(now.select(F.col("b").alias("u"), F.col("a").alias("v")))
-            least = both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m"))
-            linked = both.join(least, "u")
-            if large:
-                now = linked.where("v > u").select(F.col("v").alias("a"), F.col("m").alias("b"))
-            else:
-                now = linked.select(F.col("v").alias("a"), F.col("m").alias("b")).unionByName(least.select(F.col("u").alias("a"), F.col("m").alias("b")))
-            now = now.where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
-        now = saved(spark, now)
-    return now.select(F.col("a").alias("node"), F.col("b").alias("component")).unionByName(now.select(F.col("b").alias("node"), F.col("b").alias("component")).distinct())
+        before, was, held = mark, held, Scratch(spark)
+        hub = max(HUB_EDGES, mark[0] // 1000) if 2 * mark[0] > HUB_EDGES else None  # with fewer edges there is no hub
+        between = Scratch(spark)
+        first = _star(between, now, True, hub)
+        if hub is not None:
+            first = between.saved(first, "edges")
+        now = held.saved(_star(between, first, False, hub), "edges")
+        between.clear()
+        was.clear()
+        if hub is not None:
+            release(spark)
+    out = now.select(F.col("a").alias("node"), F.col("b").alias("component")).unionByName(now.select(F.col("b").alias("node"), F.col("b").alias("component")).distinct())
+    out = saved(spark, out, "components")
+    held.clear()
+    return out
+
+
+def connected_components(graph: Graph) -> DataFrame:
+    """node, component (its smallest node)."""
+    return star_components(graph.spark, graph.edges.select(F.col("src").alias("a"), F.col("dst").alias("b")))
 
 
 def largest_component(graph: Graph) -> Graph:
