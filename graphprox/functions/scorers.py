@@ -39,7 +39,8 @@ def _bind(template: str, row: Column, m: int) -> Column:
     if kind == "only":
         return d[int(values[0])]
     if kind == "lex":
-        return d[0] * F.lit(values[0]) + d[1]
+        too_large = F.raise_error(F.lit(f"a second distance reaches {values[0]}")).cast("double")
+        return F.when(d[1] >= values[0], too_large).otherwise(d[0] * F.lit(values[0]) + d[1])
     raise ValueError(f"no such score: {template}")
 
 
@@ -69,7 +70,7 @@ def power_product(a: float, b: float) -> Scorer:
 
 
 def lexicographic(second_below: float) -> Scorer:
-    """First the first distance, then the second, which must stay under ``second_below``."""
+    """First the first distance, then the second, which must stay under ``second_below``: a larger one is an error."""
     return Scorer(f"lex:{second_below}", "lexicographic")
 
 

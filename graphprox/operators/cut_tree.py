@@ -14,8 +14,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..graph import Graph, connected_components, peel_leaves
-from ..session import saved
-from .flow import broadcast_net, net_of
+from ..session import Scratch, saved
+from .flow import MAX_BROADCAST_EDGES, broadcast_net, flow_supersteps, net_of
+from .relational import stab_join
 
 #: Nodes whose parents the driver may hold while it builds a tree.
 MAX_DRIVER_NODES = 10_000_000
@@ -35,6 +36,13 @@ class MergeIndex:
 
     merge_nodes: DataFrame
     leaf_order: DataFrame
+    _size: int | None = None
+
+    def size(self) -> int:
+        """Positions in the index."""
+        if self._size is None:
+            self._size = self.leaf_order.count()
+        return self._size
 
 
 def _solve_batch(spark, held, jobs: list[tuple[int, int]], side: bool) -> dict[int, tuple[int, list[int]]]:
@@ -61,9 +69,9 @@ def build_cut_tree(graph: Graph, batch: int = 256, star: bool = True, peel: bool
     node with a smaller flow moves it. With ``peel`` nodes of one edge hang on it. Disconnected graphs give a forest.
     """
     spark = graph.spark
-    component = saved(spark, connected_components(graph), "components")
-    if component.count() > MAX_DRIVER_NODES:
-        raise ValueError("too many nodes for a tree built from the driver")
+    component = connected_components(graph)
+    if component.count() > MAX_DRIVER_NODES or graph.edges.count() > MAX_BROADCAST_EDGES:
+        raise ValueError(f"a tree is built from the driver for at most {MAX_DRIVER_NODES} nodes and {MAX_BROADCAST_EDGES} edges; star_tree has no such bounds, expand_probe needs no tree")
     core, peeled = peel_leaves(graph) if peel else (graph, None)
     comp = dict(component.select("node", "component").toPandas().itertuples(index=False))
     rows: list[tuple[int, int | None, int]] = []
@@ -126,6 +134,23 @@ def build_cut_tree(graph: Graph, batch: int = 256, star: bool = True, peel: bool
     return CutTree(saved(spark, spark.createDataFrame(records, schema), "cut-tree"), counts)
 
 
+def star_tree(graph: Graph) -> tuple[CutTree, DataFrame]:
+    """(tree, nodes that break it): for a graph of any size, the star around each component's hub, by supersteps of joins.
+
+    A node whose flow to the hub is its whole capacity hangs on the hub, whatever the others do. If all are such, the star is the
+    tree; if some are not, they are returned with their flows, and the star gives upper bounds for their pairs.
+    """
+    spark = graph.spark
+    hubs = graph.degrees().join(connected_components(graph), "node")
+    first = hubs.groupBy("component").agg(F.max_by("node", F.struct("cap", -F.col("node"))).alias("hub"))
+    rest = saved(spark, hubs.join(first, "component"), "star-nodes")
+    flows = flow_supersteps(graph, rest.where("node <> hub").select(F.col("node").alias("s"), F.col("hub").alias("t")))
+    tree = rest.join(flows.select(F.col("s").alias("node"), "mf"), "node", "left").select("node", F.when(F.col("node") != F.col("hub"), F.col("hub")).alias("parent"), F.coalesce("mf", F.lit(0)).alias("flow"), "component", "cap")
+    tree = saved(spark, tree, "star-tree")
+    odd = tree.where("parent is not null and flow < cap").select("node", "cap", F.col("flow").alias("mf"))
+    return CutTree(tree.drop("cap"), {"regular": tree.where("parent is not null and flow = cap").count()}), odd
+
+
 def star_certificate(graph: Graph) -> DataFrame:
     """(node, cap, mf, regular): each node's flow to the hub, and whether it is the node's whole capacity."""
     spark = graph.spark
@@ -159,7 +184,6 @@ def merge_component(tree: pd.DataFrame) -> tuple[list[tuple], list[tuple]]:
     (whole,) = top.values()
     stack = [(whole, None, 0)]
     pos = 0
-    pending: list[list] = []
     while stack:
         item, parent, depth = stack.pop()
         if item == "close":
@@ -175,7 +199,6 @@ def merge_component(tree: pd.DataFrame) -> tuple[list[tuple], list[tuple]]:
         for c in sorted(children, key=lambda c: c[1], reverse=True):
             stack.append((c, count, depth + 1))
         count += 1
-    del pending
     return [tuple(m) for m in merges], leaves
 
 
@@ -204,9 +227,10 @@ def merge_index(cut: CutTree) -> MergeIndex:
 
 
 def ancestors(index: MergeIndex, sources: DataFrame) -> DataFrame:
-    """(qid, anc): each source's merge nodes as an array of (flow, lo, hi); sources are a batch of queries, so their side is broadcast."""
+    """(qid, anc): each source's merge nodes as an array of (flow, lo, hi), by an equi-join of positions and intervals."""
     spots = sources.join(index.leaf_order.select(F.col("node").alias("source"), "pos"), "source")
-    return index.merge_nodes.join(F.broadcast(spots), F.col("pos").between(F.col("lo"), F.col("hi"))).groupBy("qid").agg(F.collect_list(F.struct("flow", "lo", "hi")).alias("anc"))
+    hit = stab_join(spots.select("qid", "pos"), "pos", index.merge_nodes.select("flow", "lo", "hi"), "lo", "hi", index.size())
+    return hit.groupBy("qid").agg(F.collect_list(F.struct("flow", "lo", "hi")).alias("anc"))
 
 
 def interval_flow(pos: str = "pos", anc: str = "anc"):
@@ -216,8 +240,8 @@ def interval_flow(pos: str = "pos", anc: str = "anc"):
 
 def flow_by_interval(index: MergeIndex, sources: DataFrame, rows: DataFrame, how: str = "inner") -> DataFrame:
     """``rows`` (qid, node, ...) with ``mf`` to the query's source; nodes outside the flow graph are left out, or have 0 with ``how="left"``."""
-    anc = ancestors(index, sources)
-    return rows.join(index.leaf_order.select("node", "pos"), "node", how).join(F.broadcast(anc), "qid", how).withColumn("mf", interval_flow()).drop("anc", "pos")
+    anc = Scratch(rows.sparkSession).small(ancestors(index, sources), "ancestors")
+    return rows.join(index.leaf_order.select("node", "pos"), "node", how).join(anc, "qid", how).withColumn("mf", interval_flow()).drop("anc", "pos")
 
 
 def flow_by_path(cut: CutTree, pairs: DataFrame) -> DataFrame:
@@ -251,15 +275,11 @@ def flow_by_path(cut: CutTree, pairs: DataFrame) -> DataFrame:
 
 
 def flow_by_nca(index: MergeIndex, pairs: DataFrame) -> DataFrame:
-    """(s, t, mf) by the nearest common ancestor in the merge tree, as the largest flow among intervals that hold both leaves.
-
-    For pairs with many different sources: the intervals are joined, not broadcast per source.
-    """
+    """(s, t, mf) by the nearest common ancestor in the merge tree: the ancestors of each different s, tested with the position of t."""
     leaf = index.leaf_order
-    p = pairs.select("s", "t").join(leaf.select(F.col("node").alias("s"), F.col("pos").alias("ps")), "s").join(leaf.select(F.col("node").alias("t"), F.col("pos").alias("pt")), "t")
-    least, most = F.least("ps", "pt"), F.greatest("ps", "pt")
-    hit = p.join(index.merge_nodes, (F.col("lo") <= least) & (F.col("hi") >= most), "left")
-    return hit.groupBy("s", "t").agg(F.coalesce(F.max("flow"), F.lit(0)).alias("mf")).withColumn("mf", F.when(F.col("s") == F.col("t"), F.lit(0)).otherwise(F.col("mf")))
+    anc = ancestors(index, pairs.select(F.col("s").alias("qid"), F.col("s").alias("source")).distinct()).select(F.col("qid").alias("s"), "anc")
+    p = pairs.select("s", "t").join(leaf.select(F.col("node").alias("s")), "s").join(leaf.select(F.col("node").alias("t"), "pos"), "t")
+    return p.join(anc, "s", "left").select("s", "t", F.when(F.col("s") == F.col("t"), F.lit(0)).otherwise(interval_flow()).cast("bigint").alias("mf"))
 
 
 def heap_order(tree: list[tuple[int, int | None, int]], source: int) -> list[tuple[int, int]]:
@@ -289,8 +309,7 @@ def communities(index: MergeIndex, min_flow: int) -> DataFrame:
     """(node, community): classes of nodes with pairwise flows of at least ``min_flow``; a class is named by its smallest node."""
     tops = index.merge_nodes.alias("m").join(index.merge_nodes.select(F.col("mnode").alias("up"), F.col("flow").alias("up_flow")).alias("u"), F.col("m.parent") == F.col("u.up"), "left")
     tops = tops.where((F.col("m.flow") >= min_flow) & (F.col("up_flow").isNull() | (F.col("up_flow") < min_flow))).select("m.mnode", "m.lo", "m.hi")
-    inside = index.leaf_order.select("node", "pos").join(tops, F.col("pos").between(F.col("lo"), F.col("hi")), "left")
-    from pyspark.sql import Window
-
-    group = F.coalesce(F.col("lo"), F.col("pos"))
-    return inside.select("node", F.min("node").over(Window.partitionBy(group)).alias("community"))
+    inside = stab_join(index.leaf_order.select("node", "pos"), "pos", tops, "lo", "hi", index.size()).select("node", "mnode")
+    named = inside.groupBy("mnode").agg(F.min("node").alias("community"))
+    alone = index.leaf_order.select("node").join(inside.select("node"), "node", "left_anti")
+    return inside.join(named, "mnode").select("node", "community").unionByName(alone.select("node", F.col("node").alias("community")))

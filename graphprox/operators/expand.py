@@ -2,92 +2,157 @@
 
 from __future__ import annotations
 
-from collections.abc import Iterator
-from itertools import count
-
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..graph import Graph
-from ..session import saved
+from ..session import Scratch, saved
 
 
-def levels(graph: Graph, sources: DataFrame) -> Iterator[tuple[int, DataFrame]]:
-    """(depth, new nodes (qid, node)) level by level for a batch of sources, the source itself at 0.
+class Expansion:
+    """Nodes around a batch of sources, nearest first and batch by batch; the sources themselves are not among them.
 
-    ``send`` a data frame of qids to go on with those only. One join, one aggregate and one anti-join a level; each level is a
-    table in the shared folder.
+    Without ``weight`` a batch is a level of hops, with it a bucket of path weights of width ``delta`` (the mean weight if not
+    given), settled before it is returned. Arcs are bucketed by their start, so a step exchanges the frontier alone; each batch is a table in the shared folder.
     """
-    spark = graph.spark
-    arcs = saved(spark, graph.arcs().select("src", "dst").repartition("src"), "arcs")
-    frontier = saved(spark, sources.select("qid", F.col("source").alias("node")), "level")
-    seen, depth = frontier, 0
-    while True:
-        active = yield depth, frontier
+
+    def __init__(self, graph: Graph, sources: DataFrame, weight: str | None = None, delta: float | None = None):
+        self.graph, self.weight, self.scratch = graph, weight, Scratch(graph.spark)
+        self.bound: float = 0
+        start = sources.select("qid", F.col("source").alias("node"))
+        if weight is None:
+            self.arcs = self.scratch.bucketed(graph.arcs().select("src", "dst"), "src", "arcs")
+            self.kind = "bigint"
+            self.before, self.frontier = None, self.scratch.saved(start, "level")
+        else:
+            self.kind = graph.edges.schema[weight].dataType.simpleString()
+            self.arcs = self.scratch.bucketed(graph.arcs().select("src", "dst", F.col(weight).alias("w")), "src", "arcs")
+            self.delta = delta or float(self.arcs.agg(F.avg("w")).first()[0] or 1.0)
+            self.dist = self.scratch.saved(start.select("qid", "node", F.lit(0).cast(self.kind).alias("sp"), F.lit(True).alias("fresh")), "distances")
+            self.rounds = 0
+
+    def step(self, active: DataFrame | None = None, max_rounds: int | None = None) -> DataFrame | None:
+        """The next batch (qid, node, sp), of the queries in ``active`` alone if given, or None where nothing is left."""
+        return self._level(active) if self.weight is None else self._bucket(active, max_rounds)
+
+    def _level(self, active: DataFrame | None) -> DataFrame | None:
+        front = self.frontier if active is None else self.frontier.join(active.select("qid"), "qid", "left_semi")
+        found = front.join(self.arcs, F.col("node") == F.col("src")).select("qid", F.col("dst").alias("node")).distinct()
+        # an undirected graph's next level touches this one and the one before, no other
+        known = self.frontier if self.before is None else self.frontier.unionByName(self.before)
+        level = self.scratch.saved(found.join(known, ["qid", "node"], "left_anti"), "level")
+        if level.isEmpty():
+            return None
+        self.before = known if self.graph.directed else self.frontier
+        self.frontier = level
+        self.bound += 1
+        return level.select("qid", "node", F.lit(self.bound).cast("bigint").alias("sp"))
+
+    def _bucket(self, active: DataFrame | None, max_rounds: int | None) -> DataFrame | None:
         if active is not None:
-            yield depth, frontier  # the value of send()
-            frontier = frontier.join(F.broadcast(active), "qid", "left_semi")  # at most one row a query
-        step = frontier.join(arcs, F.col("node") == F.col("src")).select("qid", F.col("dst").alias("node")).distinct()
-        frontier = saved(spark, step.join(seen, ["qid", "node"], "left_anti"), "level")
-        if frontier.isEmpty():
-            return
-        seen = seen.unionByName(frontier)
-        depth += 1
+            self.dist = self.dist.join(active.select("qid"), "qid", "left_semi")
+        low, high = self.bound, None
+        while True:
+            least = self.dist.where("fresh").agg(F.min("sp")).first()[0]
+            if high is None:
+                if least is None:
+                    return None
+                high = (int(least / self.delta) + 1) * self.delta
+            if least is None or least >= high:
+                rows = self.scratch.saved(self.dist.where((F.col("sp") >= low) & (F.col("sp") < high) & (F.col("sp") > 0)).select("qid", "node", "sp"), "bucket")
+                self.bound = high if least is None else least
+                if not rows.isEmpty():
+                    return rows
+                if least is None:
+                    return None
+                low, high = self.bound, (int(least / self.delta) + 1) * self.delta
+                continue
+            if max_rounds is not None and self.rounds >= max_rounds:
+                raise RuntimeError(f"distances are not settled after {max_rounds} rounds")
+            self.rounds += 1
+            now = self.dist.where(F.col("fresh") & (F.col("sp") < high))
+            found = now.join(self.arcs, F.col("node") == F.col("src")).select("qid", F.col("dst").alias("node"), (F.col("sp") + F.col("w")).cast(self.kind).alias("sp"), F.lit(True).alias("fresh"))
+            kept = self.dist.withColumn("fresh", F.col("fresh") & (F.col("sp") >= high))
+            # of equal distances the settled one wins, so a node is relaxed again only if it came nearer
+            both = kept.unionByName(found).groupBy("qid", "node").agg(F.min(F.struct("sp", "fresh")).alias("x"))
+            self.dist = self.scratch.saved(both.select("qid", "node", "x.sp", "x.fresh"), "distances")
+
+    def least_left(self) -> float:
+        """The least distance that a node not yet returned can have."""
+        return self.bound + 1 if self.weight is None else self.bound
+
+    def beyond(self, front: DataFrame, seen: DataFrame) -> DataFrame:
+        """(qid, node): neighbours of ``front`` that are not in ``seen``."""
+        near = front.join(self.arcs, F.col("node") == F.col("src")).select("qid", F.col("dst").alias("node")).distinct()
+        return near.join(seen, ["qid", "node"], "left_anti")
+
+    def close(self) -> None:
+        """Delete the tables of the arcs and of all batches."""
+        self.scratch.clear()
+
+
+def distances(graph: Graph, sources: DataFrame, weight: str | None = None, delta: float | None = None, most: float | None = None, max_rounds: int | None = None) -> DataFrame:
+    """(qid, node, sp) of every node reachable, the source at 0; with ``most`` of those no farther than that.
+
+    Goes on until every node is settled; with ``max_rounds``, nodes open after so many rounds of relaxation are an error.
+    """
+    run = Expansion(graph, sources, weight, delta)
+    out = sources.select("qid", F.col("source").alias("node"), F.lit(0).cast(run.kind).alias("sp"))
+    while most is None or run.least_left() <= most:
+        rows = run.step(max_rounds=max_rounds)
+        if rows is None:
+            break
+        out = out.unionByName(rows)
+    if most is not None:
+        out = out.where(F.col("sp") <= most)
+    out = saved(graph.spark, out, "distances")
+    run.close()
+    return out
 
 
 def hop_distances(graph: Graph, sources: DataFrame, max_depth: int | None = None) -> DataFrame:
-    """(qid, node, sp) of every node reachable, the source at 0."""
-    out = None
-    for depth, level in levels(graph, sources):
-        if max_depth is not None and depth > max_depth:
-            break
-        rows = level.select("qid", "node", F.lit(depth).cast("bigint").alias("sp"))
-        out = rows if out is None else out.unionByName(rows)
-    return out
+    """(qid, node, sp) by the fewest edges."""
+    return distances(graph, sources, most=max_depth)
 
 
 def weighted_distances(graph: Graph, sources: DataFrame, weight: str = "weight", delta: float | None = None, max_rounds: int | None = None) -> DataFrame:
-    """(qid, node, sp) by least path weight: a bucket of width ``delta`` (mean weight if not given) is relaxed until it is settled, then the next.
-
-    Integral weights stay integral. Goes on until every node is settled; with ``max_rounds``, nodes open after so many rounds are an error.
-    """
-    spark = graph.spark
-    kind = graph.edges.schema[weight].dataType.simpleString()
-    arcs = saved(spark, graph.arcs().select("src", "dst", F.col(weight).alias("w")).repartition("src"), "arcs")
-    delta = delta or float(arcs.agg(F.avg("w")).first()[0] or 1.0)
-    dist = saved(spark, sources.select("qid", F.col("source").alias("node"), F.lit(0).cast(kind).alias("sp"), F.lit(True).alias("fresh")), "distances")
-    for done in count():
-        least = dist.where("fresh").agg(F.min("sp")).first()[0]
-        if least is None:
+    """(qid, node, sp) by the least path weight. Integral weights stay integral."""
+    return distances(graph, sources, weight, delta, max_rounds=max_rounds)
+
+
+def one_to_one(graph: Graph, pairs: DataFrame, weight: str | None = None) -> DataFrame:
+    """(s, t, sp) of given pairs, each by an expansion of its own that ends once its target is settled; unreachable pairs are left out."""
+    wanted = saved(graph.spark, pairs.select("s", "t").distinct().select(F.xxhash64("s", "t").alias("qid"), "s", "t"), "pairs")
+    run = Expansion(graph, wanted.select("qid", F.col("s").alias("source")), weight)
+    out, active = wanted.where("s = t").select("s", "t", F.lit(0).cast(run.kind).alias("sp")), wanted.where("s <> t")
+    while not active.isEmpty():
+        rows = run.step(active)
+        if rows is None:
             break
-        if max_rounds is not None and done >= max_rounds:
-            raise RuntimeError(f"distances are not settled after {max_rounds} rounds")
-        bound = (int(least / delta) + 1) * delta
-        now = dist.where(F.col("fresh") & (F.col("sp") < bound))
-        step = now.join(arcs, F.col("node") == F.col("src")).select("qid", F.col("dst").alias("node"), (F.col("sp") + F.col("w")).cast(kind).alias("sp"), F.lit(True).alias("fresh"))
-        kept = dist.withColumn("fresh", F.col("fresh") & (F.col("sp") >= bound))
-        # of equal distances the settled one wins, so a node is relaxed again only if it came nearer
-        both = kept.unionByName(step).groupBy("qid", "node").agg(F.min(F.struct("sp", "fresh")).alias("x"))
-        dist = saved(spark, both.select("qid", "node", "x.sp", "x.fresh"), "distances")
-    return dist.select("qid", "node", "sp")
+        met = saved(graph.spark, active.join(rows.withColumnRenamed("node", "t"), ["qid", "t"]).select("qid", "s", "t", "sp"), "met")
+        out = out.unionByName(met.select("s", "t", "sp"))
+        active = saved(graph.spark, active.join(met.select("qid"), "qid", "left_anti"), "open")
+    run.close()
+    return out
 
 
 def restart_walk(graph: Graph, sources: DataFrame, restart: float = 0.15, iters: int = 10, tol: float = 0.0) -> DataFrame:
     """(qid, node, p) of a random walk that goes back to the source with probability ``restart``; arcs weigh ``cap``."""
-    spark = graph.spark
+    spark, scratch = graph.spark, Scratch(graph.spark)
     total = graph.degrees().select(F.col("node").alias("src"), F.col("cap").alias("total"))
-    arcs = saved(spark, graph.arcs().join(total, "src").select("src", "dst", (F.col("cap") / F.col("total")).alias("w")), "arcs")
-    start = saved(spark, sources.select("qid", F.col("source").alias("node"), F.lit(1.0).alias("p")), "walk")
+    arcs = scratch.bucketed(graph.arcs().join(total, "src").select("src", "dst", (F.col("cap") / F.col("total")).alias("w")), "src", "arcs")
+    start = scratch.saved(sources.select("qid", F.col("source").alias("node"), F.lit(1.0).alias("p")), "walk")
     now = start
     for _ in range(iters):
         moved = now.join(arcs, F.col("node") == F.col("src")).select("qid", F.col("dst").alias("node"), (F.col("p") * F.col("w") * (1 - restart)).alias("p"))
-        nxt = saved(spark, moved.unionByName(start.withColumn("p", F.lit(restart))).groupBy("qid", "node").agg(F.sum("p").alias("p")), "walk")
+        was, now = now, scratch.saved(moved.unionByName(start.withColumn("p", F.lit(restart))).groupBy("qid", "node").agg(F.sum("p").alias("p")), "walk")
         if tol:
-            change = nxt.join(now.withColumnRenamed("p", "q"), ["qid", "node"], "full").agg(F.max(F.abs(F.coalesce("p", F.lit(0.0)) - F.coalesce("q", F.lit(0.0))))).first()[0]
+            change = now.join(was.withColumnRenamed("p", "q"), ["qid", "node"], "full").agg(F.max(F.abs(F.coalesce("p", F.lit(0.0)) - F.coalesce("q", F.lit(0.0))))).first()[0]
             if change < tol:
-                return nxt
-        now = nxt
-    return now
+                break
+    out = saved(spark, now, "walk")
+    scratch.clear()
+    return out
 
 
 def landmark_bounds(graph: Graph, sources: DataFrame, landmarks: int = 8) -> DataFrame:
@@ -95,7 +160,7 @@ def landmark_bounds(graph: Graph, sources: DataFrame, landmarks: int = 8) -> Dat
     from ..graph import sample_sources
 
     marks = sample_sources(graph.nodes(), landmarks)
-    d = saved(graph.spark, hop_distances(graph, marks).select(F.col("qid").alias("mark"), "node", "sp"), "landmarks")
+    d = hop_distances(graph, marks).select(F.col("qid").alias("mark"), "node", "sp")
     mine = d.join(sources, F.col("node") == F.col("source")).select("qid", "mark", F.col("sp").alias("ds"))
-    both = d.join(F.broadcast(mine), "mark")
+    both = d.join(mine, "mark")
     return both.groupBy("qid", "node").agg(F.max(F.abs(F.col("sp") - F.col("ds"))).alias("lower"), F.min(F.col("sp") + F.col("ds")).alias("upper"))

@@ -4,15 +4,14 @@ from __future__ import annotations
 
 from collections import deque
 from functools import lru_cache
-from itertools import count
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..graph import Graph
-from ..session import saved, ship
+from ..session import Scratch, saved, ship
 
 #: Edges of a graph that may be broadcast whole (about 24 bytes each, and ten times that in a Python worker).
 MAX_BROADCAST_EDGES = 5_000_000
@@ -219,6 +218,11 @@ def broadcast_net(graph: Graph):
     return spark.sparkContext.broadcast((got["src"].to_numpy(), got["dst"].to_numpy(), got["cap"].to_numpy()))
 
 
+def holder(graph: Graph):
+    """:func:`broadcast_net`, or None for a graph with too many edges, whose flows then come from supersteps."""
+    return broadcast_net(graph) if graph.edges.count() <= MAX_BROADCAST_EDGES else None
+
+
 def net_of(held) -> FlowNet:
     """The broadcast graph as a FlowNet, built once in each worker."""
     if held.value[0].ctypes.data not in _nets:
@@ -230,10 +234,10 @@ def net_of(held) -> FlowNet:
 def flow_pairs(graph: Graph, pairs: DataFrame, engine: str = "auto", held=None) -> DataFrame:
     """``pairs`` (s, t) with ``mf``; 0 where a node is not in the graph or s = t. Engines: augment, push_relabel, superstep, auto."""
     spark = graph.spark
-    if engine == "superstep" or (engine == "auto" and held is None and graph.edges.count() > MAX_BROADCAST_EDGES):
-        return flow_supersteps(graph, pairs)
+    held = held or (None if engine == "superstep" else holder(graph))
+    if held is None:
+        return _with_zeros(pairs, flow_supersteps(graph, pairs))
     kind = "push" if engine == "push_relabel" else "augment"
-    held = held or broadcast_net(graph)
 
     def run(batches):
         net = net_of(held)
@@ -245,44 +249,66 @@ def flow_pairs(graph: Graph, pairs: DataFrame, engine: str = "auto", held=None)
     return pairs.select("s", "t").distinct().repartition(n).mapInPandas(run, "s bigint, t bigint, mf bigint")
 
 
+def _with_zeros(pairs: DataFrame, flows: DataFrame) -> DataFrame:
+    return pairs.select("s", "t").distinct().join(flows, ["s", "t"], "left").select("s", "t", F.coalesce("mf", F.lit(0)).cast("bigint").alias("mf"))
+
+
 def flow_supersteps(graph: Graph, pairs: DataFrame, max_rounds: int | None = None) -> DataFrame:
-    """Flows by joins alone: per pair a sparse table of used capacity; each round finds one shortest residual path a pair.
+    """(s, t, mf) by joins alone, for graphs that fit no executor and for all pairs at once.
 
-    Arcs stay where they are (join on src); what moves is the searches' frontiers. For graphs that fit no executor.
-    Goes on until no pair has a residual path; with ``max_rounds``, pairs that have one left after so many rounds are an error.
+    Every source's arcs are filled at the start. A round searches the residual graph backwards from the targets, level by level,
+    and then moves all excess towards them, from the farthest level to the next one, each node filling its arcs in order. Excess that
+    no longer reaches its target stays where it is; the flow is what has arrived once nothing else can move. Rounds are few,
+    since each moves flow on all shortest residual paths; with ``max_rounds``, pairs still open after so many are an error. The
+    arcs are bucketed by node; what moves is the searches' frontiers and the excess.
     """
-    spark = graph.spark
-    arcs = saved(spark, graph.arcs().select("src", "dst", "cap"))
-    pairs = saved(spark, pairs.select("s", "t").where("s <> t").distinct())
-    used = spark.createDataFrame([], "s bigint, t bigint, src bigint, dst bigint, f bigint")
-    total = pairs.select("s", "t", F.lit(0).cast("bigint").alias("mf"))
-    open_ = pairs
-    for done in count():
-        seen = frontier = saved(spark, open_.select("s", "t", F.col("s").alias("node"), F.lit(None).cast("bigint").alias("parent"), F.lit(0).alias("depth")))
-        while not frontier.isEmpty():
-            going = frontier.join(seen.where("node = t").select("s", "t"), ["s", "t"], "left_anti")
-            step = going.select("s", "t", F.col("node").alias("src"), "depth").join(arcs, "src").join(used, ["s", "t", "src", "dst"], "left")
-            step = step.where("cap - coalesce(f, 0) > 0").groupBy("s", "t", F.col("dst").alias("node")).agg(F.min("src").alias("parent"), (F.min("depth") + 1).alias("depth"))
-            frontier = saved(spark, step.join(seen, ["s", "t", "node"], "left_anti").select("s", "t", "node", "parent", "depth"))
-            seen = seen.unionByName(frontier)
-        at = saved(spark, seen.where("node = t").select("s", "t", "node", "parent"))
-        if at.isEmpty():
+    spark, scratch = graph.spark, Scratch(graph.spark)
+    arcs = scratch.bucketed(graph.arcs().select("src", "dst", "cap"), "src", "arcs")
+    pairs = scratch.saved(pairs.select("s", "t").where("s <> t").distinct(), "pairs")
+    keys = ["s", "t", "src", "dst"]
+    first = pairs.join(arcs, F.col("s") == F.col("src")).select("s", "t", "src", "dst", F.col("cap").alias("f"))
+    mirrored = lambda df: df.unionByName(df.select("s", "t", F.col("dst").alias("src"), F.col("src").alias("dst"), (-F.col("f")).alias("f")))
+    used = scratch.saved(mirrored(first), "used")
+    excess = scratch.saved(used.where("f > 0").select("s", "t", F.col("dst").alias("node"), F.col("f").alias("e")), "excess")
+    done = 0
+    while True:
+        # only pairs whose excess stands elsewhere than at the target
+        open_ = scratch.saved(excess.where("node <> t and node <> s").select("s", "t").distinct(), "open")
+        level = scratch.saved(open_.select("s", "t", F.col("t").alias("node"), F.lit(0).alias("d")), "level")
+        heights, reached = [level], level
+        while not level.isEmpty():
+            # an arc back from the frontier is a residual arc into it; a pair's search ends at its source
+            back = level.join(arcs, F.col("node") == F.col("src")).select("s", "t", F.col("dst").alias("src"), F.col("src").alias("dst"), "cap", "d")
+            free = back.join(used, keys, "left").where("src <> s and cap - coalesce(f, 0) > 0").select("s", "t", F.col("src").alias("node"), (F.col("d") + 1).alias("d")).distinct()
+            level = scratch.saved(free.join(reached.select("s", "t", "node"), ["s", "t", "node"], "left_anti"), "level")
+            heights.append(level)
+            reached = reached.unionByName(level)
+        waiting = scratch.saved(excess.where("node <> t").join(reached, ["s", "t", "node"]).select("s", "t", "node", "e", "d"), "waiting")
+        if waiting.isEmpty():
             break
         if max_rounds is not None and done >= max_rounds:
             raise RuntimeError(f"pairs with a residual path are left after {max_rounds} rounds")
-        path = None
-        while not at.isEmpty():
-            hop = at.where("parent is not null").select("s", "t", F.col("parent").alias("src"), F.col("node").alias("dst"))
-            path = hop if path is None else path.unionByName(hop)
-            at = saved(spark, seen.join(hop.select("s", "t", F.col("src").alias("node")), ["s", "t", "node"]).select("s", "t", "node", "parent"))
-        path = saved(spark, path)
-        room = path.join(arcs, ["src", "dst"]).join(used, ["s", "t", "src", "dst"], "left").groupBy("s", "t").agg(F.min(F.col("cap") - F.coalesce("f", F.lit(0))).alias("d"))
-        room = saved(spark, room)
-        push = path.join(room, ["s", "t"])
-        push = push.select("s", "t", "src", "dst", F.col("d").alias("f")).unionByName(push.select("s", "t", F.col("dst").alias("src"), F.col("src").alias("dst"), (-F.col("d")).alias("f")))
-        used = saved(spark, used.unionByName(push).groupBy("s", "t", "src", "dst").agg(F.sum("f").alias("f")))
-        total = saved(spark, total.unionByName(room.select("s", "t", F.col("d").alias("mf"))).groupBy("s", "t").agg(F.sum("mf").alias("mf")))
-        open_ = room.select("s", "t")
+        done += 1
+        moved, arrived = None, None
+        for depth in range(waiting.agg(F.max("d")).first()[0], 0, -1):
+            here = waiting.where(F.col("d") == depth).select("s", "t", "node", "e")
+            if arrived is not None:
+                here = here.unionByName(arrived).groupBy("s", "t", "node").agg(F.sum("e").alias("e"))
+            lower = heights[depth - 1].select("s", "t", F.col("node").alias("dst"))
+            out = here.join(arcs, F.col("node") == F.col("src")).select("s", "t", "src", "dst", "cap", "e").join(lower, ["s", "t", "dst"])
+            out = out.join(used, keys, "left").withColumn("free", F.col("cap") - F.coalesce("f", F.lit(0))).where("free > 0")
+            before = Window.partitionBy("s", "t", "src").orderBy("dst").rowsBetween(Window.unboundedPreceding, -1)
+            push = F.least("free", F.col("e") - F.coalesce(F.sum("free").over(before), F.lit(0)))
+            pushed = scratch.saved(out.withColumn("p", push).where("p > 0").select(*keys, F.col("p").alias("f")), "pushed")
+            moved = pushed if moved is None else moved.unionByName(pushed)
+            arrived = scratch.saved(pushed.groupBy("s", "t", F.col("dst").alias("node")).agg(F.sum("f").alias("e")), "arrived")
+        both = mirrored(moved)
+        used = scratch.saved(used.unionByName(both).groupBy(*keys).agg(F.sum("f").alias("f")), "used")
+        change = moved.select("s", "t", F.col("dst").alias("node"), F.col("f").alias("e")).unionByName(moved.select("s", "t", F.col("src").alias("node"), (-F.col("f")).alias("e")))
+        excess = scratch.saved(excess.unionByName(change).groupBy("s", "t", "node").agg(F.sum("e").alias("e")).where("e > 0"), "excess")
+    arrived = excess.where("node = t").select("s", "t", F.col("e").alias("mf"))
+    total = saved(spark, pairs.join(arrived, ["s", "t"], "left").select("s", "t", F.coalesce("mf", F.lit(0)).cast("bigint").alias("mf")), "flows")
+    scratch.clear()
     return total
 
 

@@ -21,6 +21,24 @@ def range_join(left: DataFrame, right: DataFrame, at: str, low: str, high: str,
     return a.join(b, "_b").where(F.col(at).between(F.col(low), F.col(high))).drop("_b")
 
 
+def stab_join(points: DataFrame, at: str, intervals: DataFrame, low: str, high: str, size: int) -> DataFrame:
+    """Rows of ``points`` with each of the ``intervals`` [low, high] that holds ``at``; both lie in 0 .. size - 1.
+
+    An interval is cut into dyadic blocks, at most two a level, and a point lies in one block of each level: an equi-join whose
+    matches are the answer, however long the intervals are. Meant for few points and many intervals.
+    """
+    top = max(1, int(size).bit_length())
+    levels = F.sequence(F.lit(0), F.lit(top))
+    block = lambda level, index: F.struct(level.alias("_level"), index.cast("bigint").alias("_index"))
+    a = points.withColumn("_block", F.explode(F.transform(levels, lambda k: block(k, F.call_function("shiftright", F.col(at).cast("bigint"), k)))))
+    up = lambda k: F.call_function("shiftright", F.col(low).cast("bigint") + F.call_function("shiftleft", F.lit(1).cast("bigint"), k) - 1, k)
+    down = lambda k: F.call_function("shiftright", F.col(high).cast("bigint") + 1, k)
+    ends = F.transform(levels, lambda k: F.filter(F.array(F.when((up(k) < down(k)) & (up(k) % 2 == 1), block(k, up(k))), F.when((up(k) < down(k)) & (down(k) % 2 == 1), block(k, down(k) - 1))), lambda x: x.isNotNull()))
+    b = intervals.withColumn("_block", F.explode(F.flatten(ends)))
+    split = lambda df: df.select("*", "_block._level", "_block._index").drop("_block")
+    return split(a).join(split(b), ["_level", "_index"]).drop("_level", "_index")
+
+
 def as_of(left: DataFrame, right: DataFrame, by: str, at: str, value: str) -> DataFrame:
     """``left`` with the last ``value`` of ``right`` at or before ``at``, inside ``by``: one sort, no join."""
     a = left.select(*left.columns, F.lit(1).alias("_side"), F.lit(None).cast(right.schema[value].dataType).alias("_v"))

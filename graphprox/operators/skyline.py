@@ -2,49 +2,46 @@
 
 from __future__ import annotations
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..session import saved, ship
+from ..session import Scratch, saved, ship
 from .cut_tree import MergeIndex, ancestors, interval_flow
-from .expand import hop_distances, levels
 from .topk import Pair
 
 
 def skyline_scan(pair: Pair, index: MergeIndex, sources: DataFrame, limit: int | None = None) -> DataFrame:
-    """(qid, node, sp, fd) in two distances: level by level, the least flow distance of a level stays if it is below all before.
+    """(qid, node, sp, fd) in two distances: batch by batch of the expansion, a flow distance stays if it is below all of nearer nodes.
 
     A query ends once its best flow distance is the least that its source's capacity allows.
     """
-    spark, ceiling = pair.g.spark, pair.limit()
-    mine = saved(spark, sources.join(pair.caps(), F.col("source") == F.col("node")).select("qid", "source", (F.lit(ceiling) - F.col("cap")).alias("least")), "queries")
-    anc = saved(spark, ancestors(index, mine.select("qid", "source")), "ancestors")
+    spark, ceiling, scratch = pair.g.spark, pair.limit(), Scratch(pair.g.spark)
+    mine = scratch.small(sources.join(pair.caps(), F.col("source") == F.col("node")).select("qid", "source", (F.lit(ceiling) - F.col("cap")).alias("least")), "queries")
+    anc = scratch.small(ancestors(index, mine.select("qid", "source")), "ancestors")
     leaf = index.leaf_order.select("node", "pos")
-    run = levels(pair.g, mine.select("qid", "source"))
-    depth, _ = next(run)
+    run = pair.expansion(mine.select("qid", "source"))
     out, so_far, active = None, None, mine.select("qid")
     while True:
-        try:
-            if depth:
-                run.send(active)
-            depth, level = next(run)
-        except StopIteration:
+        batch = run.step(active)
+        if batch is None:
             break
-        rows = level.join(leaf, "node").join(F.broadcast(anc), "qid").select("qid", "node", F.lit(depth).cast("bigint").alias("sp"), (F.lit(ceiling) - interval_flow()).alias("fd"))
-        rows = saved(spark, rows, "level")
-        low = rows.groupBy("qid").agg(F.min("fd").alias("fd"))
+        rows = batch.join(leaf, "node").join(anc, "qid").select("qid", "node", "sp", (F.lit(ceiling) - interval_flow()).alias("fd"))
+        won = skyline_window(scratch.saved(rows, "batch"))
         if so_far is not None:
-            low = low.join(so_far.withColumnRenamed("fd", "was"), "qid", "left").where("was is null or fd < was").select("qid", "fd")
-        low = saved(spark, low, "low")
-        won = rows.join(F.broadcast(low), ["qid", "fd"]).select("qid", "node", "sp", "fd")
+            won = won.join(so_far, "qid", "left").where("was is null or fd < was").select("qid", "node", "sp", "fd")
+        won = saved(spark, won, "skyline")
         out = won if out is None else out.unionByName(won)
-        so_far = saved(spark, (low if so_far is None else so_far.unionByName(low)).groupBy("qid").agg(F.min("fd").alias("fd")), "best")
-        active = saved(spark, mine.join(so_far, "qid", "left").where("fd is null or fd > least").select("qid"), "active")
+        low = won.groupBy("qid").agg(F.min("fd").alias("was"))
+        so_far = scratch.small((low if so_far is None else so_far.unionByName(low)).groupBy("qid").agg(F.min("was").alias("was")), "best")
+        active = scratch.small(mine.join(active, "qid", "left_semi").join(so_far, "qid", "left").where("was is null or was > least").select("qid"), "active")
         if active.isEmpty():
             break
     if out is None:
-        out = spark.createDataFrame([], "qid bigint, node bigint, sp bigint, fd bigint")
+        out = spark.createDataFrame([], f"qid bigint, node bigint, sp {run.kind}, fd bigint")
+    run.close()
+    scratch.clear()
     if limit is not None:
         out = out.withColumn("r", F.row_number().over(Window.partitionBy("qid").orderBy("sp", "node"))).where(F.col("r") <= limit).drop("r")
     return out
@@ -58,18 +55,32 @@ def skyline_window(rows: DataFrame) -> DataFrame:
     return rows.join(keep, ["qid", "sp", "fd"]).select("qid", "node", "sp", "fd")
 
 
-def _front(pdf: pd.DataFrame, dims: list[str]) -> pd.DataFrame:
-    pdf = pdf.iloc[pdf[dims].sum(axis=1).argsort(kind="stable")]
-    kept: list[int] = []
-    values = pdf[dims].to_numpy()
-    for i, v in enumerate(values):
-        if not any((values[j] <= v).all() and (values[j] < v).any() for j in kept):
-            kept.append(i)
-    return pdf.iloc[kept]
+def _front(pdf: pd.DataFrame, dims: list[str], block: int = 256) -> pd.DataFrame:
+    """Rows that no other row beats. By rising sum of the distances a row can only be beaten by an earlier one, so blocks meet the front so far."""
+    values = pdf[dims].to_numpy(dtype=float)
+    order = values.sum(axis=1).argsort(kind="stable")
+    front, kept = np.zeros((0, len(dims))), []
+    for at in range(0, len(order), block):
+        mine = order[at : at + block]
+        for against in (front, None):
+            v = values[mine]
+            f = v if against is None else against
+            beaten = np.zeros(len(mine), bool)
+            for k in range(0, len(f), 4096):
+                part = f[None, k : k + 4096]
+                beaten |= ((part <= v[:, None]).all(2) & (part < v[:, None]).any(2)).any(1)
+            mine = mine[~beaten]
+        front = np.concatenate([front, values[mine]])
+        kept.append(mine)
+    return pdf.iloc[np.concatenate(kept)] if kept else pdf
+
+
+#: Parts in which the fronts of one query are compared, round by round.
+FRONT_PARTS = (64, 8, 1)
 
 
 def skyline_general(rows: DataFrame, dims: list[str]) -> DataFrame:
-    """Any number of distances: partitions keep their own fronts, then one pass a query over what is left."""
+    """Any number of distances: tasks keep the fronts of their rows, which then meet in fewer and fewer parts a query."""
     ship(rows.sparkSession)
 
     def local(batches):
@@ -77,7 +88,9 @@ def skyline_general(rows: DataFrame, dims: list[str]) -> DataFrame:
             yield pd.concat([_front(g, dims) for _, g in p.groupby("qid")]) if len(p) else p
 
     kept = rows.mapInPandas(local, rows.schema)
-    return kept.groupBy("qid").applyInPandas(lambda p: _front(p, dims), rows.schema)
+    for parts in FRONT_PARTS:
+        kept = kept.groupBy("qid", F.pmod(F.xxhash64(*dims), F.lit(parts))).applyInPandas(lambda p: _front(p, dims), rows.schema)
+    return kept
 
 
 def skyline_pairwise(rows: DataFrame, dims: list[str]) -> DataFrame:
@@ -106,5 +119,5 @@ def all_distances(pair: Pair, index: MergeIndex, sources: DataFrame) -> DataFram
     """(qid, node, sp, fd) of every node reachable."""
     from .cut_tree import flow_by_interval
 
-    rows = flow_by_interval(index, sources, hop_distances(pair.g, sources).where("sp > 0"))
+    rows = flow_by_interval(index, sources, pair.paths(sources))
     return rows.select("qid", "node", "sp", (F.lit(pair.limit()) - F.col("mf")).alias("fd"))

@@ -43,7 +43,7 @@ def plan(spec: ProximitySpec) -> str:
     if method == "auto":
         return "expand_lookup" if spec.index else "expand_probe"
     if method in ("tree_scan", "two_sided") and spec.sources.count() * spec.pair.caps().count() > MAX_MATERIALISED_ROWS:
-        return "expand_lookup"
+        raise ValueError(f"{method} would materialise more than {MAX_MATERIALISED_ROWS} paths; expand_lookup or auto does not")
     return method
 
 

@@ -32,6 +32,14 @@ def co_return(spark: SparkSession, sf_dir: str) -> Graph:
     return from_edges(_together(rows, ["l_orderkey"]))
 
 
+def co_return_sized(spark: SparkSession, sf_dir: str) -> Graph:
+    """Parts returned together; a path is longer by one and the difference of sizes for each edge."""
+    edges = co_return(spark, sf_dir).edges.drop("weight")
+    size = load_table(spark, sf_dir, "part").select("p_partkey", "p_size")
+    ends = edges.join(size.toDF("src", "a"), "src").join(size.toDF("dst", "b"), "dst")
+    return Graph(ends.select("src", "dst", (F.abs(F.col("a") - F.col("b")) + 1).cast("double").alias("weight"), "cap"))
+
+
 def co_basket(spark: SparkSession, sf_dir: str) -> Graph:
     return from_edges(_together(load_table(spark, sf_dir, "lineitem").select("l_orderkey", F.col("l_partkey").alias("node")), ["l_orderkey"]))
 
@@ -41,15 +49,13 @@ def co_ship(spark: SparkSession, sf_dir: str) -> Graph:
     return from_edges(_together(rows, ["l_suppkey", "day"]))
 
 
-def handoff(spark: SparkSession, sf_dir: str, users: int | None = None) -> Graph:
+def handoff(spark: SparkSession, sf_dir: str) -> Graph:
     """Consecutive events of different users; the number of such pairs is both capacity and weight."""
-    return handoff_of(load_table(spark, sf_dir, "events"), users)
+    return handoff_of(load_table(spark, sf_dir, "events"))
 
 
-def handoff_of(events: DataFrame, users: int | None = None) -> Graph:
+def handoff_of(events: DataFrame) -> Graph:
     events = events.select("user_id", "ts", "event_id")
-    if users is not None:
-        events = events.where(F.col("user_id") < users)
     # succession over all users: days are ordered apart, and the last event of each day is carried to the next one
     day = events.withColumn("day", F.to_date("ts"))
     inside = day.withColumn("next", F.lead("user_id").over(Window.partitionBy("day").orderBy("ts", "event_id")))
@@ -91,30 +97,13 @@ def page_link(spark: SparkSession, sf_dir: str) -> Graph:
     return from_edges(ends)
 
 
-def term_lines(spark: SparkSession, sf_dir: str, least: int = 5, most: int = 60, below: int | None = None) -> DataFrame:
-    """(line, term) of English documents, for terms in ``least`` to ``most`` documents."""
-    docs = load_table(spark, sf_dir, "documents").where("lang = 'en'")
-    if below is not None:
-        docs = docs.where(F.col("doc_id") < below)
-    lines = docs.select("doc_id", F.posexplode(F.split(F.lower("text"), r"[\n.]")).alias("n", "line"))
-    terms = lines.select("doc_id", "n", F.explode(F.array_distinct(F.regexp_extract_all("line", F.lit("[a-z]{3,}"), 0))).alias("term"))
-    known = terms.groupBy("term").agg(F.count_distinct("doc_id").alias("df")).where(f"df between {least} and {most}")
-    return terms.join(known.select("term"), "term").select(F.concat_ws(":", "doc_id", "n").alias("line"), "term")
-
-
-def term_line(spark: SparkSession, sf_dir: str, below: int | None = None) -> Graph:
-    rows = term_lines(spark, sf_dir, below=below)
-    ids = numbered(rows.select(F.col("term").alias("key")))
-    return from_edges(_together(rows.join(ids.withColumnRenamed("key", "term"), "term").select("line", "node"), ["line"]))
-
-
-def term_sentence(spark: SparkSession, sf_dir: str) -> Graph:
-    """All terms (runs of letters, of any script and length) of documents in any language that share a sentence; the largest component.
+def term_sentence(spark: SparkSession, sf_dir: str, table: str = "documents") -> Graph:
+    """All terms (runs of letters, of any script and length) of texts in any language that share a sentence; the largest component.
 
     A sentence is the sorted list of its terms, and equal lists stand once; pairs come from the list itself, so a term in
     many sentences meets no other row by its key.
     """
-    text = load_table(spark, sf_dir, "documents").where("text is not null").select(F.lower("text").alias("text"))
+    text = load_table(spark, sf_dir, table).where("text is not null").select(F.lower("text").alias("text"))
     lines = text.select(F.explode(F.split("text", r"[\n.!?\u3002\uff01\uff1f\u061f\u0964]")).alias("line"))
     lists = lines.select(F.array_sort(F.array_distinct(F.regexp_extract_all("line", F.lit(r"[\p{L}\p{M}]+"), 0))).alias("terms")).where("size(terms) > 1").distinct()
     firsts = lists.select(F.posexplode("terms").alias("n", "a"), "terms")

@@ -35,10 +35,5 @@ def save_graph(graph: Graph, table: str, buckets: int = 64) -> None:
     graph.arcs().write.mode("overwrite").bucketBy(buckets, "src").sortBy("src").saveAsTable(table)
 
 
-def save_index(leaf_order: DataFrame, path: str) -> None:
-    """Leaf positions in ranges of ``pos``, so that an interval reads few row groups."""
-    leaf_order.repartitionByRange("pos").sortWithinPartitions("pos").write.mode("overwrite").parquet(path)
-
-
 def export(df: DataFrame, path: str, format: str = "csv", mode: str = "append") -> None:
     df.write.mode(mode).option("header", True).format(format).save(path)

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import time
 import uuid
 from collections.abc import Callable, Iterator
 
@@ -31,6 +32,28 @@ def event_stream(spark: SparkSession, sf_dir: str, late: str = LATE) -> DataFram
     return raw_events(spark, sf_dir).withColumn("at", F.col("ts").cast("timestamp")).withWatermark("at", late).dropDuplicatesWithinWatermark(["event_id"])
 
 
+def in_slices(spark: SparkSession, sf_dir: str, slice_of) -> DataFrame:
+    """The events as a stream that brings one slice a micro-batch, in the order of the column ``slice_of``."""
+    events = spark.read.parquet(f"{sf_dir}/events.parquet").withColumn("_slice", slice_of)
+    schema = events.drop("_slice").schema
+    base = f"{scratch_dir(spark)}/slices-{uuid.uuid4().hex}"
+    for (number,) in sorted(events.select("_slice").distinct().collect()):
+        # one file a slice, the earlier the older: a file stream takes them by age
+        events.where(events["_slice"] == number).drop("_slice").coalesce(1).write.mode("append").parquet(base)
+        time.sleep(0.02)
+    return spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).parquet(base)
+
+
+def late_rows(df: DataFrame, name: str) -> int:
+    """Run a stream to its end and sum the rows that its stateful operators left out as late."""
+    base = f"{scratch_dir(df.sparkSession)}/{name}-{uuid.uuid4().hex}"
+    query = df.writeStream.format("noop").option("checkpointLocation", f"{base}/state").trigger(availableNow=True).start()
+    query.awaitTermination()
+    if query.exception():
+        raise query.exception()
+    return sum(int(op["numRowsDroppedByWatermark"]) for p in query.recentProgress for op in p["stateOperators"])
+
+
 def run_to_end(df: DataFrame, name: str, mode: str = "append") -> DataFrame:
     """All input that is there now, through a Parquet sink in the shared folder."""
     spark = df.sparkSession
@@ -86,22 +109,17 @@ def live_degrees(edges: DataFrame, idle_ms: int = 3_600_000) -> DataFrame:
     return ends.groupBy("node").applyInPandasWithState(update, "node bigint, degree bigint", "n bigint", "update", GroupStateTimeout.ProcessingTimeTimeout)
 
 
-def on_each_snapshot(events: DataFrame, query: Callable[[DataFrame, int], DataFrame], name: str) -> DataFrame:
+def on_each_snapshot(events: DataFrame, query: Callable[[DataFrame, int], DataFrame], name: str, mode: str = "append") -> DataFrame:
     """Run ``query`` on each micro-batch and gather what it returns."""
     spark = events.sparkSession
     base = f"{scratch_dir(spark)}/{name}-{uuid.uuid4().hex}"
-    schema: list = []
 
     def step(batch: DataFrame, number: int) -> None:
-        out = query(batch, number)
-        schema[:] = [out.schema]
-        out.write.mode("overwrite").parquet(f"{base}/out/batch={number}")
+        query(batch, number).write.mode("overwrite").parquet(f"{base}/out/batch={number}")
 
-    run = events.writeStream.foreachBatch(step).option("checkpointLocation", f"{base}/state").trigger(availableNow=True).start()
+    run = events.writeStream.outputMode(mode).foreachBatch(step).option("checkpointLocation", f"{base}/state").trigger(availableNow=True).start()
     run.awaitTermination()
+    if run.exception():
+        raise run.exception()
     return spark.read.parquet(f"{base}/out")
 
-
-def stale_bounds(mf, added, removed):
-    """(lower, upper) columns for a flow after capacities of ``added`` came and ``removed`` went somewhere."""
-    return F.greatest(mf - removed, F.lit(0)), mf + added
