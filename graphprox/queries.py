@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import re
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -11,8 +10,8 @@ from pyspark.sql import functions as F
 from . import graph as G
 from .functions import aggregates, scorers
 from .functions.scorers import PRODUCT, metric_sum
-from .graph import Graph, from_edges, sample_sources
-from .operators import cut_tree, expand, flow, metric, relational, skyline, topk
+from .graph import Graph, from_edges
+from .operators import cut_tree, expand, flow, measures, metric, relational, skyline, topk
 from .operators.topk import Pair
 from .session import saved
 from .sources import builders, generators
@@ -21,9 +20,6 @@ from .streaming import edges as stream
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
-SOURCES = 5
-#: Not empty while a query runs with every node whose id is divisible by 100 as a source.
-_hundredths: list[bool] = []
 _made: dict[tuple, object] = {}
 
 
@@ -35,13 +31,22 @@ def prepared(spark: SparkSession, sf_dir: str, name: str, make: Callable):
     return _made[key]
 
 
+#: Graphs that are no builder of their own name.
+_OTHER_GRAPHS: dict[str, Callable[[SparkSession, str], Graph]] = {
+    "hash": lambda spark, d: builders.hash_graph(spark, d, 100),
+    "benchmark_terms": lambda spark, d: builders.term_sentence(spark, d, "benchmark"),
+    "random": lambda spark, d: generators.random_graph(spark, 1000, 6000),
+    "power_law": lambda spark, d: generators.power_law_graph(spark, 1000, 5000),
+}
+
+
 def graph_of(spark: SparkSession, sf_dir: str, name: str) -> Graph:
-    make = {"handoff15": lambda: builders.handoff(spark, sf_dir, 15), "hash": lambda: builders.hash_graph(spark, sf_dir, 100)}.get(name) or (lambda: getattr(builders, name)(spark, sf_dir))
-    return prepared(spark, sf_dir, name, lambda: make().materialised())
+    make = _OTHER_GRAPHS.get(name) or getattr(builders, name)
+    return prepared(spark, sf_dir, name, lambda: make(spark, sf_dir).materialised())
 
 
-def pair_of(spark: SparkSession, sf_dir: str, g: str, h: str | None = None) -> Pair:
-    return prepared(spark, sf_dir, f"pair {g} {h or g}", lambda: Pair(graph_of(spark, sf_dir, g), graph_of(spark, sf_dir, h or g)))
+def pair_of(spark: SparkSession, sf_dir: str, g: str, h: str | None = None, weight: str | None = None) -> Pair:
+    return prepared(spark, sf_dir, f"pair {g} {h or g} {weight}", lambda: Pair(graph_of(spark, sf_dir, g), graph_of(spark, sf_dir, h or g), weight=weight))
 
 
 def tree_of(spark: SparkSession, sf_dir: str, name: str) -> cut_tree.CutTree:
@@ -52,24 +57,10 @@ def index_of(spark: SparkSession, sf_dir: str, name: str) -> cut_tree.MergeIndex
     return prepared(spark, sf_dir, f"index {name}", lambda: cut_tree.merge_index(tree_of(spark, sf_dir, name)))
 
 
-def sources_of(spark: SparkSession, sf_dir: str, name: str, n: int = SOURCES) -> DataFrame:
-    if _hundredths:
-        nodes = graph_of(spark, sf_dir, name).nodes().where("node % 100 = 0")
-        return prepared(spark, sf_dir, f"sources {name} hundredths", lambda: saved(spark, nodes.select(F.col("node").alias("qid"), F.col("node").alias("source")), "sources"))
-    return prepared(spark, sf_dir, f"sources {name} {n}", lambda: saved(spark, sample_sources(graph_of(spark, sf_dir, name).nodes(), n), "sources"))
-
-
-def by_hundredths(f: Callable) -> Callable:
-    """``f`` over every node whose id is divisible by 100, in place of its few sources."""
-
-    def run(spark, sf_dir):
-        _hundredths.append(True)
-        try:
-            return f(spark, sf_dir)
-        finally:
-            _hundredths.pop()
-
-    return run
+def sources_of(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
+    """The queries of every search: all nodes whose id is divisible by 100, each under its own id."""
+    nodes = graph_of(spark, sf_dir, name).nodes().where("node % 100 = 0")
+    return prepared(spark, sf_dir, f"sources {name}", lambda: saved(spark, nodes.select(F.col("node").alias("qid"), F.col("node").alias("source")), "sources"))
 
 
 def query(sql: str | None = None):
@@ -107,36 +98,37 @@ DEGREE = "deg AS (SELECT u AS node, count(*) AS d FROM arcs GROUP BY u)"
 CLOSED = f"{DEGREE}, cd AS (SELECT deg.node, any_value(deg.d) AS d, any_value(deg.d) - count(w.node) AS cd FROM deg LEFT JOIN arcs ON arcs.u = deg.node LEFT JOIN deg w ON w.node = arcs.v AND w.d = 1 GROUP BY deg.node)"
 
 
-def _sources_sql(nodes: str, n: int = SOURCES) -> str:
-    return f"src AS (SELECT row_number() OVER (ORDER BY (node * 7919) % 10007, node) - 1 AS qid, node AS s FROM {nodes} ORDER BY (node * 7919) % 10007, node LIMIT {n})"
+def _sources_sql(nodes: str) -> str:
+    return f"src AS (SELECT node AS qid, node AS s FROM {nodes} WHERE node % 100 = 0)"
+
+
+def _hops_sql(arcs: str = "arcs", hop: str = "hop", sp: str = "sp") -> str:
+    """Hops from all of ``src``, to the end: a node enters once, at its least depth."""
+    step = f"SELECT h.qid, a.v, min(h.d) + 1 FROM {hop} h JOIN {arcs} a ON h.node = a.u WHERE NOT EXISTS (SELECT 1 FROM recurring.{hop} r WHERE r.qid = h.qid AND r.node = a.v) GROUP BY h.qid, a.v"
+    return f"{hop}(qid, node, d) USING KEY (qid, node) AS (SELECT qid, s, 0 FROM src UNION {step}), {sp} AS (SELECT qid, node, d::BIGINT AS sp FROM {hop})"
 
 
-def _hops_sql(arcs: str = "arcs", depth: int = 12) -> str:
-    return f"hop(qid, node, d) AS (SELECT qid, s, 0 FROM src UNION SELECT hop.qid, a.v, hop.d + 1 FROM hop JOIN {arcs} a ON hop.node = a.u WHERE hop.d < {depth}), sp AS (SELECT qid, node, min(d)::BIGINT AS sp FROM hop GROUP BY ALL)"
+def _paths_sql(arcs: str) -> str:
+    """Least path weights from all of ``src`` over (u, v, w): a node enters again whenever it came nearer."""
+    step = f"SELECT h.qid, a.v, min(h.d + a.w) FROM hop h JOIN {arcs} a ON h.node = a.u LEFT JOIN recurring.hop r ON r.qid = h.qid AND r.node = a.v WHERE r.d IS NULL OR h.d + a.w < r.d GROUP BY h.qid, a.v"
+    return f"hop(qid, node, d) USING KEY (qid, node) AS (SELECT qid, s, 0::BIGINT FROM src UNION {step}), sp AS (SELECT qid, node, d::BIGINT AS sp FROM hop)"
 
 
-def scored_closed(n: int = SOURCES, score: str = "sp.sp * (n.c - mf)", arcs: str = RETURNED, hop_arcs: str = "arcs") -> str:
+def scored_closed(score: str = "sp.sp * (n.c - mf)", arcs: str = RETURNED, hop_arcs: str = "arcs", paths: str | None = None) -> str:
     """scored(qid, node, sp, mf, fd, cap_s, score) on the co-return graph, paths on ``hop_arcs``."""
     hub = "deg2 AS (SELECT u AS node, count(*) AS d FROM arcs2 GROUP BY u), " if hop_arcs == "arcs2" else ""
-    return f"""WITH RECURSIVE {arcs}, {CLOSED}, {hub}n AS (SELECT count(*) AS c FROM deg), {_sources_sql('deg2' if hub else 'deg', n)}, {_hops_sql(hop_arcs)},
+    return f"""WITH RECURSIVE {arcs}, {CLOSED}, {hub}n AS (SELECT count(*) AS c FROM deg), {_sources_sql('deg2' if hub else 'deg')}, {paths or _hops_sql(hop_arcs)},
     base AS (SELECT sp.qid, sp.node, sp.sp, least(a.cd, b.cd)::BIGINT AS mf, n.c::BIGINT AS c, a.d AS cap_s FROM sp JOIN src USING (qid) JOIN cd a ON a.node = src.s JOIN cd b ON b.node = sp.node, n WHERE sp.sp > 0),
     scored AS (SELECT qid, node, sp, mf, (c - mf)::BIGINT AS fd, c, cap_s, {score.replace('sp.sp', 'sp').replace('n.c', 'c')} AS score FROM base)"""
 
 
-#: Minimum cuts of the hand-over graph of users 0 to 14, by all two-sided splits of them.
-HANDOFF15 = """ev AS (SELECT user_id AS u, lead(user_id) OVER (ORDER BY ts, event_id) AS v FROM events WHERE user_id < 15),
-e15 AS (SELECT least(u, v) AS a, greatest(u, v) AS b, count(*) AS c FROM ev WHERE v IS NOT NULL AND u <> v GROUP BY ALL),
-arcs AS (SELECT a AS u, b AS v, c FROM e15 UNION ALL SELECT b, a, c FROM e15),
-cap AS (SELECT u AS node, sum(c)::BIGINT AS cap FROM arcs GROUP BY u),
-masks AS (SELECT range * 2 AS m FROM range(0, 16384)),
-cuts AS (SELECT m, sum(CASE WHEN ((m >> a) & 1) <> ((m >> b) & 1) THEN c ELSE 0 END)::BIGINT AS w FROM masks, e15 GROUP BY m),
-mf AS (SELECT x.node AS s, y.node AS t, min(w)::BIGINT AS mf FROM cuts, cap x, cap y WHERE x.node <> y.node AND ((m >> x.node) & 1) <> ((m >> y.node) & 1) GROUP BY ALL)"""
+#: Parts returned together, farther apart the more their sizes differ.
+SIZED = "sized AS (SELECT u, v, 1 + abs(x.p_size - y.p_size) AS w FROM arcs JOIN part x ON x.p_partkey = u JOIN part y ON y.p_partkey = v)"
 
 
-def scored_cuts(score: str = "sp * (c - mf)") -> str:
-    return f"""WITH RECURSIVE {HANDOFF15}, n AS (SELECT greatest(count(*), 1 + max(cap))::BIGINT AS c FROM cap), {_sources_sql('cap')}, {_hops_sql()},
-    base AS (SELECT sp.qid, sp.node, sp.sp, mf.mf, n.c FROM sp JOIN src USING (qid) JOIN mf ON mf.s = src.s AND mf.t = sp.node, n WHERE sp.sp > 0),
-    scored AS (SELECT qid, node, sp, mf, (c - mf)::BIGINT AS fd, c, {score} AS score FROM base)"""
+def scored_sized(score: str = "sp.sp * (n.c - mf)") -> str:
+    """The same with path weights."""
+    return scored_closed(score, arcs=f"{RETURNED}, {SIZED}", paths=_paths_sql("sized"))
 
 
 def top_sql(base: str, k: int, where: str = "") -> str:
@@ -152,18 +144,11 @@ _BUILDER_SQL = {
     "co_ship": f"WITH {SHIPPED} {_EDGES} arcs2 WHERE u < v",
     "co_basket": f"WITH r AS (SELECT DISTINCT l_orderkey AS o, l_partkey AS p FROM lineitem) {_EDGES} (SELECT DISTINCT a.p AS u, b.p AS v FROM r a JOIN r b ON a.o = b.o AND a.p < b.p)",
     "handoff": _HANDOFF.format(w=""),
-    "handoff15": _HANDOFF.format(w="WHERE user_id < 15"),
     "near10s": f"WITH t AS (SELECT user_id AS id, epoch_us(ts) AS t, epoch_us(ts) // 10000000 AS k FROM events) {_EDGES} (SELECT DISTINCT a.id AS u, b.id AS v FROM t a JOIN t b ON b.k BETWEEN a.k - 1 AND a.k + 1 AND a.id < b.id AND abs(a.t - b.t) <= 10000000)",
     "part_shelf": f"WITH l AS (SELECT p_partkey AS a, lead(p_partkey) OVER (PARTITION BY p_type ORDER BY p_retailprice, p_partkey) AS b FROM part UNION ALL SELECT p_partkey, lead(p_partkey) OVER (PARTITION BY p_brand ORDER BY p_retailprice, p_partkey) FROM part) {_EDGES} (SELECT DISTINCT least(a, b) AS u, greatest(a, b) AS v FROM l WHERE b IS NOT NULL)",
     "page_link": """WITH k AS (SELECT 'page:' || page_id AS a, 'to:' || unnest(regexp_extract_all(html, 'href="([^"]*)"', 1)) AS b FROM pages UNION SELECT 'page:' || page_id, 'host:' || regexp_extract(url, '^[a-z]+://([^/]+)', 1) FROM pages),
     ids AS (SELECT key, row_number() OVER (ORDER BY key) - 1 AS node FROM (SELECT a AS key FROM k UNION SELECT b FROM k)) """
     + _EDGES + " (SELECT DISTINCT least(x.node, y.node) AS u, greatest(x.node, y.node) AS v FROM k JOIN ids x ON k.a = x.key JOIN ids y ON k.b = y.key WHERE x.node <> y.node)",
-    "term_line": """WITH l AS (SELECT doc_id, unnest(range(0, len(p))) AS n, unnest(p) AS line FROM (SELECT doc_id, regexp_split_to_array(lower(text), '[\\n.]') AS p FROM documents WHERE lang = 'en')),
-    t AS (SELECT DISTINCT doc_id, n, unnest(regexp_extract_all(line, '[a-z]{3,}')) AS term FROM l),
-    k AS (SELECT term FROM t GROUP BY term HAVING count(DISTINCT doc_id) BETWEEN 5 AND 60),
-    ids AS (SELECT term, row_number() OVER (ORDER BY term) - 1 AS node FROM k),
-    x AS (SELECT doc_id, n, node FROM t JOIN ids USING (term)) """
-    + _EDGES + " (SELECT DISTINCT a.node AS u, b.node AS v FROM x a JOIN x b ON a.doc_id = b.doc_id AND a.n = b.n AND a.node < b.node)",
     "embed_knn": f"""WITH e AS (SELECT vec_id, embedding::DOUBLE[] AS v FROM embeddings WHERE embedding IS NOT NULL),
     c AS (SELECT a.vec_id AS s, b.vec_id AS d, row_number() OVER (PARTITION BY a.vec_id ORDER BY round(list_cosine_similarity(a.v, b.v), 6) DESC, b.vec_id) AS r FROM e a JOIN e b ON a.vec_id <> b.vec_id)
     {_EDGES} (SELECT DISTINCT least(s, d) AS u, greatest(s, d) AS v FROM c WHERE r <= 10)""",
@@ -171,8 +156,10 @@ _BUILDER_SQL = {
 }
 for _name, _sql in _BUILDER_SQL.items():
     add(f"graph_{_name}", lambda s, d, n=_name: graph_of(s, d, n).edges, _sql)
-# term_line keeps the terms of 5 to 60 English documents, as its SQL does; this one keeps all
+# all terms of all sentences, the largest component; a fixture holds it against brute force
 add("graph_term_sentence", lambda s, d: graph_of(s, d, "term_sentence").edges)
+add("graph_benchmark_terms", lambda s, d: graph_of(s, d, "benchmark_terms").edges)
+add("graph_co_return_sized", lambda s, d: graph_of(s, d, "co_return_sized").edges, f"WITH {RETURNED}, {SIZED} SELECT u AS src, v AS dst, w::DOUBLE AS weight, 1::BIGINT AS cap FROM sized WHERE u < v")
 
 
 @query(f"WITH {RETURNED}, {DEGREE} SELECT count(*)::BIGINT AS nodes, (sum(d) / 2)::BIGINT AS edges, min(d)::BIGINT AS min_degree, max(d)::BIGINT AS max_degree, round(avg(d), 6) AS avg_degree FROM deg")
@@ -226,13 +213,7 @@ def hop_levels(spark, sf_dir):
     return expand.hop_distances(graph_of(spark, sf_dir, "co_return"), sources_of(spark, sf_dir, "co_return"))
 
 
-def _relax_sql(rounds: int = 14) -> str:
-    steps = ["d0 AS (SELECT qid, s AS node, 0::BIGINT AS sp FROM src)"]
-    steps += [f"d{i} AS MATERIALIZED (SELECT qid, node, min(sp) AS sp FROM (SELECT * FROM d{i - 1} UNION ALL SELECT qid, w.v, sp + w.w FROM d{i - 1} JOIN w ON w.u = node) GROUP BY ALL)" for i in range(1, rounds + 1)]
-    return ", ".join(steps) + f" SELECT qid, node, sp FROM d{rounds}"
-
-
-@query(f"WITH e AS ({_HANDOFF.format(w='')}), w AS (SELECT src AS u, dst AS v, 1000000 // cap AS w FROM e UNION ALL SELECT dst, src, 1000000 // cap FROM e), nodes AS (SELECT DISTINCT u AS node FROM w), {_sources_sql('nodes')}, {_relax_sql()}")
+@query(f"WITH RECURSIVE e AS ({_HANDOFF.format(w='')}), w AS (SELECT src AS u, dst AS v, 1000000 // cap AS w FROM e UNION ALL SELECT dst, src, 1000000 // cap FROM e), nodes AS (SELECT DISTINCT u AS node FROM w), {_sources_sql('nodes')}, {_paths_sql('w')} SELECT qid, node, sp FROM sp")
 def weighted_sp(spark, sf_dir):
     """Path weights 1 / count, as whole millionths."""
     g = graph_of(spark, sf_dir, "handoff")
@@ -240,99 +221,74 @@ def weighted_sp(spark, sf_dir):
     return expand.weighted_distances(scaled, sources_of(spark, sf_dir, "handoff"))
 
 
+@query(f"WITH RECURSIVE {RETURNED}, {DEGREE}, {_sources_sql('deg')}, {_hops_sql()} SELECT src.s, sp.node AS t, sp.sp FROM sp JOIN src USING (qid) JOIN src t ON t.s = sp.node")
+def one_to_one_paths(spark, sf_dir):
+    """Paths between the query nodes by an expansion for each pair, as the scan of the tree would need without a one-to-all table."""
+    s = sources_of(spark, sf_dir, "co_return")
+    pairs = s.select(F.col("source").alias("s")).join(s.select(F.col("source").alias("t")), F.lit(True))
+    return expand.one_to_one(graph_of(spark, sf_dir, "co_return"), pairs)
+
+
 def _walk_sql(rounds: int) -> str:
     steps = ["p0 AS (SELECT qid, s AS node, 1.0::DOUBLE AS p FROM src)"]
     steps += [f"p{i} AS MATERIALIZED (SELECT qid, node, sum(p) AS p FROM (SELECT qid, w.v AS node, p * w.w * 0.85 AS p FROM p{i - 1} JOIN w ON w.u = node UNION ALL SELECT qid, s, 0.15 FROM src) GROUP BY ALL)" for i in range(1, rounds + 1)]
     return ", ".join(steps) + f" SELECT qid, node, round(p, 6) AS p FROM p{rounds}"
 
 
-@query(f"WITH {HANDOFF15}, w AS (SELECT arcs.u, arcs.v, arcs.c / cap.cap AS w FROM arcs JOIN cap ON cap.node = arcs.u), {_sources_sql('cap')}, {_walk_sql(10)}")
+@query(f"WITH e AS ({_HANDOFF.format(w='')}), arcs AS (SELECT src AS u, dst AS v, cap AS c FROM e UNION ALL SELECT dst, src, cap FROM e), cap AS (SELECT u AS node, sum(c)::BIGINT AS cap FROM arcs GROUP BY u), w AS (SELECT arcs.u, arcs.v, arcs.c / cap.cap AS w FROM arcs JOIN cap ON cap.node = arcs.u), {_sources_sql('cap')}, {_walk_sql(10)}")
 def restart_walk(spark, sf_dir):
-    return _walk(spark, sf_dir, "handoff15")
-
-
-def _walk(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
-    rows = expand.restart_walk(graph_of(spark, sf_dir, name), sources_of(spark, sf_dir, name))
+    rows = expand.restart_walk(graph_of(spark, sf_dir, "handoff"), sources_of(spark, sf_dir, "handoff"))
     return rows.select("qid", "node", F.round("p", 6).alias("p"))
 
 
-add("restart_walk_handoff", lambda s, d: _walk(s, d, "handoff"))
-
-
-@query(f"{scored_closed()} SELECT qid, node, sp, mf, score FROM scored WHERE node % 100 = 7")
+@query(f"{scored_closed()} SELECT qid, node, sp, mf, score FROM scored")
 def pair_proximity(spark, sf_dir):
-    return _pair_proximity(spark, sf_dir, "node % 100 = 7")
-
-
-def _pair_proximity(spark: SparkSession, sf_dir: str, where: str = "true") -> DataFrame:
     pair, s = pair_of(spark, sf_dir, "co_return"), sources_of(spark, sf_dir, "co_return")
-    pairs = s.join(pair.caps().where(where).select("node"), F.col("node") != F.col("source"))
-    return topk.pair_proximity(pair, pairs)
-
-
-add("pair_proximity_all", _pair_proximity, f"{scored_closed()} SELECT qid, node, sp, mf, score FROM scored")
+    return topk.pair_proximity(pair, s.join(pair.caps().select("node"), F.col("node") != F.col("source")))
 
 
 # --- flows --------------------------------------------------------------------------------------------------------------
 
-@query(f"WITH {RETURNED}, {CLOSED}, {_sources_sql('deg')} SELECT src.s, b.node AS t, least(a.cd, b.cd)::BIGINT AS mf FROM src JOIN cd a ON a.node = src.s JOIN cd b ON b.node <> src.s AND b.node % 10 = 3")
-def flow_pairs_co_return(spark, sf_dir):
-    return _flow_pairs(spark, sf_dir, "node % 10 = 3")
-
-
-def _flow_pairs(spark: SparkSession, sf_dir: str, where: str = "true") -> DataFrame:
-    g, s = graph_of(spark, sf_dir, "co_return"), sources_of(spark, sf_dir, "co_return")
-    return flow.flow_pairs(g, s.join(g.nodes().where(where), F.col("node") != F.col("source")).select(F.col("source").alias("s"), F.col("node").alias("t")))
+_FLOWS = f"WITH {RETURNED}, {CLOSED}, {_sources_sql('deg')}, mf AS (SELECT src.s, b.node AS t, least(a.cd, b.cd)::BIGINT AS mf FROM src JOIN cd a ON a.node = src.s JOIN cd b ON b.node <> src.s)"
 
 
-add("flow_pairs_co_return_all", _flow_pairs, f"WITH {RETURNED}, {CLOSED}, {_sources_sql('deg')} SELECT src.s, b.node AS t, least(a.cd, b.cd)::BIGINT AS mf FROM src JOIN cd a ON a.node = src.s JOIN cd b ON b.node <> src.s")
+def _from_sources(spark: SparkSession, sf_dir: str, name: str = "co_return") -> DataFrame:
+    """(s, t): each query node with every other node."""
+    s = sources_of(spark, sf_dir, name).select(F.col("source").alias("s"))
+    return s.join(graph_of(spark, sf_dir, name).nodes().select(F.col("node").alias("t")), F.col("s") != F.col("t"))
 
 
-@query(f"WITH {HANDOFF15} SELECT s, t, mf FROM mf WHERE s < t")
-def flow_matrix_handoff15(spark, sf_dir):
-    return flow.flow_matrix(graph_of(spark, sf_dir, "handoff15"))
+add("flow_pairs_co_return", lambda s, d: flow.flow_pairs(graph_of(s, d, "co_return"), _from_sources(s, d)), f"{_FLOWS} SELECT s, t, mf FROM mf")
+add("flow_push_relabel_co_return", lambda s, d: flow.flow_pairs(graph_of(s, d, "co_return"), _from_sources(s, d), engine="push_relabel"), f"{_FLOWS} SELECT s, t, mf FROM mf")
+add("flow_nca_co_return", lambda s, d: cut_tree.flow_by_nca(index_of(s, d, "co_return"), _from_sources(s, d)), f"{_FLOWS} SELECT s, t, mf FROM mf")
+add("flow_path_co_return", lambda s, d: cut_tree.flow_by_path(tree_of(s, d, "co_return"), _from_sources(s, d)), f"{_FLOWS} SELECT s, t, mf FROM mf")
 
 
-@query(f"WITH {HANDOFF15} SELECT s, t, mf FROM mf WHERE s < t")
-def flow_push_relabel_handoff15(spark, sf_dir):
-    g = graph_of(spark, sf_dir, "handoff15")
-    n = g.nodes()
-    return flow.flow_pairs(g, n.select(F.col("node").alias("s")).join(n.select(F.col("node").alias("t")), F.col("s") < F.col("t")), engine="push_relabel")
+@query(f"{_FLOWS}, hub AS (SELECT node FROM deg ORDER BY d DESC, node LIMIT 1) SELECT s, t, mf FROM mf JOIN hub ON t = node")
+def flow_superstep_hub(spark, sf_dir):
+    """Joins alone: the flow of each query node to the node of most edges."""
+    g, s = graph_of(spark, sf_dir, "co_return"), sources_of(spark, sf_dir, "co_return")
+    hub = g.degrees().orderBy(F.desc("degree"), "node").limit(1).select(F.col("node").alias("t"))
+    return flow.flow_supersteps(g, s.select(F.col("source").alias("s")).join(hub, F.col("s") != F.col("t")))
 
 
-@query("SELECT s::BIGINT AS s, t::BIGINT AS t, mf::BIGINT AS mf FROM (VALUES (1, 8, 2)) AS x(s, t, mf)")
+@query("SELECT s::BIGINT AS s, t::BIGINT AS t, mf::BIGINT AS mf FROM (VALUES (1, 2, 2), (1, 3, 2), (1, 4, 3), (1, 5, 2), (1, 6, 2), (1, 7, 2), (1, 8, 2)) AS x(s, t, mf)")
 def flow_superstep_example(spark, sf_dir):
-    """Joins alone, on the ten edges of the worked example's flow graph."""
-    pairs = spark.createDataFrame([(1, 8)], "s bigint, t bigint")
+    """Joins alone, from the source of the worked example to all others."""
+    pairs = spark.createDataFrame([(1, t) for t in range(2, 9)], "s bigint, t bigint")
     return flow.flow_supersteps(example8(spark).h, pairs)
 
 
-@query(f"WITH {HANDOFF15} SELECT mf, count(*)::BIGINT AS pairs FROM mf WHERE s < t GROUP BY mf")
-def cut_tree_values(spark, sf_dir):
-    """All pairs' flows read off the tree by its paths."""
-    g = graph_of(spark, sf_dir, "handoff15")
-    n = g.nodes()
-    pairs = n.select(F.col("node").alias("s")).join(n.select(F.col("node").alias("t")), F.col("s") < F.col("t"))
-    return cut_tree.flow_by_path(tree_of(spark, sf_dir, "handoff15"), pairs).groupBy("mf").agg(F.count("*").alias("pairs"))
-
-
-@query(f"WITH {HANDOFF15} SELECT s, t, mf FROM mf WHERE s < t")
-def flow_nca_handoff15(spark, sf_dir):
-    n = graph_of(spark, sf_dir, "handoff15").nodes()
-    pairs = n.select(F.col("node").alias("s")).join(n.select(F.col("node").alias("t")), F.col("s") < F.col("t"))
-    return cut_tree.flow_by_nca(index_of(spark, sf_dir, "handoff15"), pairs)
-
-
 def _all_pairs(g: Graph) -> DataFrame:
     n = g.nodes()
     return n.select(F.col("node").alias("s")).join(n.select(F.col("node").alias("t")), F.col("s") < F.col("t"))
 
 
-# the same over all users: 2^14 cuts are too few for them, so there is no SQL
-add("flow_matrix_handoff", lambda s, d: flow.flow_pairs(graph_of(s, d, "handoff"), _all_pairs(graph_of(s, d, "handoff"))))
-add("flow_push_relabel_handoff", lambda s, d: flow.flow_pairs(graph_of(s, d, "handoff"), _all_pairs(graph_of(s, d, "handoff")), engine="push_relabel"))
-add("flow_nca_handoff", lambda s, d: cut_tree.flow_by_nca(index_of(s, d, "handoff"), _all_pairs(graph_of(s, d, "handoff"))))
-add("cut_tree_values_handoff", lambda s, d: cut_tree.flow_by_path(tree_of(s, d, "handoff"), _all_pairs(graph_of(s, d, "handoff"))).groupBy("mf").agg(F.count("*").alias("pairs")))
+# all users: too many cuts for SQL
+add("flow_matrix", lambda s, d: flow.flow_pairs(graph_of(s, d, "handoff"), _all_pairs(graph_of(s, d, "handoff"))))
+add("flow_push_relabel", lambda s, d: flow.flow_pairs(graph_of(s, d, "handoff"), _all_pairs(graph_of(s, d, "handoff")), engine="push_relabel"))
+add("flow_nca", lambda s, d: cut_tree.flow_by_nca(index_of(s, d, "handoff"), _all_pairs(graph_of(s, d, "handoff"))))
+add("cut_tree_values", lambda s, d: cut_tree.flow_by_path(tree_of(s, d, "handoff"), _all_pairs(graph_of(s, d, "handoff"))).groupBy("mf").agg(F.count("*").alias("pairs")))
 
 
 @query(f"WITH {RETURNED}, {CLOSED}, {_sources_sql('deg')} SELECT src.qid, b.node, least(a.cd, b.cd)::BIGINT AS mf FROM src JOIN cd a ON a.node = src.s JOIN cd b ON b.node <> src.s")
@@ -342,13 +298,13 @@ def flow_interval_co_return(spark, sf_dir):
     return cut_tree.flow_by_interval(index_of(spark, sf_dir, "co_return"), s, rows).select("qid", "node", F.col("mf").cast("bigint").alias("mf"))
 
 
-@query("SELECT 0::BIGINT AS over_bound")
+@query(f"WITH e AS ({_HANDOFF.format(w='')}), n AS (SELECT count(*) AS n FROM (SELECT src FROM e UNION SELECT dst FROM e)) SELECT (n * (n - 1) // 2)::BIGINT AS pairs, 0::BIGINT AS over_bound FROM n")
 def flow_degree_bound(spark, sf_dir):
     """Pairs whose flow exceeds the lesser capacity of their ends: none."""
-    rows = QUERIES["flow_matrix_handoff"](spark, sf_dir)
+    rows = QUERIES["flow_matrix"](spark, sf_dir)
     caps = graph_of(spark, sf_dir, "handoff").degrees()
     a, b = caps.select(F.col("node").alias("s"), F.col("cap").alias("ca")), caps.select(F.col("node").alias("t"), F.col("cap").alias("cb"))
-    return rows.join(a, "s").join(b, "t").where(F.col("mf") > F.least("ca", "cb")).agg(F.count("*").alias("over_bound"))
+    return rows.join(a, "s").join(b, "t").agg(F.count("*").alias("pairs"), F.count_if(F.col("mf") > F.least("ca", "cb")).alias("over_bound"))
 
 
 @query(f"WITH {RETURNED}, {CLOSED}, hub AS (SELECT node FROM deg ORDER BY d DESC, node LIMIT 1) SELECT cd.node, d::BIGINT AS cap, cd::BIGINT AS mf, d = cd AS regular FROM cd WHERE node <> (SELECT node FROM hub)")
@@ -358,23 +314,14 @@ def flow_star_certificate(spark, sf_dir):
 
 # --- top-k ----------------------------------------------------------------------------------------------------------------
 
-def _method(name: str) -> Callable:
-    def run(pair, index, s, k, scorer=PRODUCT, **options):
-        if name == "exhaustive":
-            return topk.exhaustive(pair, s, k, scorer, index)
-        if name == "expand_probe":
-            return topk.expand_probe(pair, s, k, scorer, **options)
-        return {"expand_lookup": topk.expand_lookup, "tree_scan": topk.tree_scan, "two_sided": topk.two_sided}[name](pair, index, s, k, scorer, **options)
-
-    return run
-
-
 METHODS = ("exhaustive", "expand_probe", "expand_lookup", "tree_scan", "two_sided")
 
 
-def run_topk(spark, sf_dir, name: str, k: int | None, g: str = "co_return", h: str | None = None, n: int = SOURCES, scorer=PRODUCT, **options) -> topk.Answer:
+def run_topk(spark, sf_dir, name: str, k: int | None, g: str = "co_return", h: str | None = None, scorer=PRODUCT, weight: str | None = None, **options) -> topk.Answer:
     index = index_of(spark, sf_dir, h or g) if name != "expand_probe" else None
-    return _method(name)(pair_of(spark, sf_dir, g, h), index, sources_of(spark, sf_dir, g, n), k, scorer, **options)
+    if name.startswith("expand"):
+        options = {"count": False, **options}
+    return topk.run_method(name, pair_of(spark, sf_dir, g, h, weight), index, sources_of(spark, sf_dir, g), k, scorer, **options)
 
 
 def _typed(rows: DataFrame) -> DataFrame:
@@ -383,27 +330,33 @@ def _typed(rows: DataFrame) -> DataFrame:
 
 for _m in METHODS:
     add(f"topk_{_m}", lambda s, d, m=_m: _typed(run_topk(s, d, m, 10).rows), top_sql(scored_closed(), 10))
-    add(f"topk_{_m}_handoff15", lambda s, d, m=_m: _typed(run_topk(s, d, m, 5, "handoff15").rows), top_sql(scored_cuts(), 5))
-    add(f"topk_{_m}_handoff", lambda s, d, m=_m: _typed(run_topk(s, d, m, 5, "handoff").rows))
     add(f"topk_{_m}_two_graphs", lambda s, d, m=_m: _typed(run_topk(s, d, m, 10, "co_ship", "co_return").rows), top_sql(scored_closed(arcs=f"{RETURNED}, {SHIPPED}", hop_arcs="arcs2"), 10))
+    add(f"topk_{_m}_weighted", lambda s, d, m=_m: _whole(_typed(run_topk(s, d, m, 10, "co_return_sized", weight="weight").rows)), top_sql(scored_sized(), 10))
 for _k in (1, 50):
     add(f"topk_k{_k}", lambda s, d, k=_k: _typed(run_topk(s, d, "expand_lookup", k).rows), top_sql(scored_closed(), _k))
-add("topk_k_all", lambda s, d: _typed(run_topk(s, d, "expand_lookup", None).rows), top_sql(scored_closed(), 100_000))
-add("topk_200_sources", lambda s, d: _typed(run_topk(s, d, "expand_lookup", 10, n=200).rows), top_sql(scored_closed(200), 10))
+add("topk_k_all", lambda s, d: _typed(run_topk(s, d, "expand_lookup", None).rows), top_sql(scored_closed(), 1 << 40))
 add("topk_skip_bound", lambda s, d: _typed(run_topk(s, d, "expand_probe", 10, skip_bound=True).rows), top_sql(scored_closed(), 10))
 add("topk_tree_scan_nearest", lambda s, d: _typed(run_topk(s, d, "tree_scan", 10, sp_floor="nearest").rows), top_sql(scored_closed(), 10))
+add("topk_tree_scan_on_demand", lambda s, d: _typed(run_topk(s, d, "tree_scan", 5, "handoff", sp_mode="on_demand").rows))
+add("topk_lookup_path", lambda s, d: _typed(run_topk(s, d, "expand_lookup", 10, lookup="path", tree=tree_of(s, d, "co_return")).rows), top_sql(scored_closed(), 10))
+add("topk_lookup_nca", lambda s, d: _typed(run_topk(s, d, "expand_lookup", 10, lookup="nca").rows), top_sql(scored_closed(), 10))
+add("topk_lookup_matrix", lambda s, d: _typed(run_topk(s, d, "expand_lookup", 5, "handoff", lookup="matrix", matrix=prepared(s, d, "matrix", lambda: saved(s, QUERIES["flow_matrix"](s, d), "matrix"))).rows))
 for _s in ((1, 0), (0, 1), "adaptive"):
     add(f"topk_two_sided_{_s if isinstance(_s, str) else f'{_s[0]}_{_s[1]}'}", lambda s, d, x=_s: _typed(run_topk(s, d, "two_sided", 10, schedule=x).rows), top_sql(scored_closed(), 10))
 
 
+def _whole(rows: DataFrame) -> DataFrame:
+    """Weights of this graph are whole numbers held as doubles."""
+    return rows.withColumns({c: F.col(c).cast("bigint") for c in ("sp", "score") if c in rows.columns})
+
+
 @query(top_sql(scored_closed(), 10, "JOIN part ON p_partkey = node AND p_brand = 'Brand#2'"))
 def topk_where_brand(spark, sf_dir):
     nodes = load_table(spark, sf_dir, "part").where("p_brand = 'Brand#2'").select(F.col("p_partkey").alias("node"))
     return _typed(metric.topk_where(run_topk(spark, sf_dir, "exhaustive", 10).scored, nodes, 10))
 
 
-@query(f"""WITH RECURSIVE {RETURNED}, {SHIPPED}, {DEGREE}, {_sources_sql('deg')}, {_hops_sql('arcs')}, hop2(qid, node, d) AS (SELECT qid, s, 0 FROM src UNION SELECT hop2.qid, a.v, hop2.d + 1 FROM hop2 JOIN arcs2 a ON hop2.node = a.u WHERE hop2.d < 12),
-sp2 AS (SELECT qid, node, min(d)::BIGINT AS sp FROM hop2 GROUP BY ALL), x AS (SELECT qid, node, sp.sp * sp2.sp AS score FROM sp JOIN sp2 USING (qid, node) WHERE sp.sp > 0)
+@query(f"""WITH RECURSIVE {RETURNED}, {SHIPPED}, {DEGREE}, {_sources_sql('deg')}, {_hops_sql('arcs')}, {_hops_sql('arcs2', 'hop2', 'sp2')}, x AS (SELECT qid, node, sp.sp * sp2.sp AS score FROM sp JOIN sp2 USING (qid, node) WHERE sp.sp > 0)
 SELECT * FROM (SELECT qid, (row_number() OVER (PARTITION BY qid ORDER BY score, node))::INTEGER AS rank, node, score FROM x) WHERE rank <= 10""")
 def topk_two_sp(spark, sf_dir):
     s = sources_of(spark, sf_dir, "co_return")
@@ -411,9 +364,7 @@ def topk_two_sp(spark, sf_dir):
     return topk.threshold_merge(lists, 10, PRODUCT)
 
 
-@query(f"""WITH RECURSIVE {RETURNED}, {SHIPPED}, {DEGREE}, h AS ({_BUILDER_SQL['part_shelf']}), arcs3 AS (SELECT src AS u, dst AS v FROM h UNION ALL SELECT dst, src FROM h), {_sources_sql('deg')}, {_hops_sql('arcs')},
-hop2(qid, node, d) AS (SELECT qid, s, 0 FROM src UNION SELECT hop2.qid, a.v, hop2.d + 1 FROM hop2 JOIN arcs2 a ON hop2.node = a.u WHERE hop2.d < 12), sp2 AS (SELECT qid, node, min(d)::BIGINT AS sp FROM hop2 GROUP BY ALL),
-hop3(qid, node, d) AS (SELECT qid, s, 0 FROM src UNION SELECT hop3.qid, a.v, hop3.d + 1 FROM hop3 JOIN arcs3 a ON hop3.node = a.u WHERE hop3.d < 20), sp3 AS (SELECT qid, node, min(d)::BIGINT AS sp FROM hop3 GROUP BY ALL),
+@query(f"""WITH RECURSIVE {RETURNED}, {SHIPPED}, {DEGREE}, h AS ({_BUILDER_SQL['part_shelf']}), arcs3 AS (SELECT src AS u, dst AS v FROM h UNION ALL SELECT dst, src FROM h), {_sources_sql('deg')}, {_hops_sql('arcs')}, {_hops_sql('arcs2', 'hop2', 'sp2')}, {_hops_sql('arcs3', 'hop3', 'sp3')},
 x AS (SELECT qid, node, greatest(sp.sp, sp2.sp, sp3.sp) AS score FROM sp JOIN sp2 USING (qid, node) JOIN sp3 USING (qid, node) WHERE sp.sp > 0)
 SELECT * FROM (SELECT qid, (row_number() OVER (PARTITION BY qid ORDER BY score, node))::INTEGER AS rank, node, score FROM x) WHERE rank <= 10""")
 def topk_three_graphs(spark, sf_dir):
@@ -425,9 +376,15 @@ def topk_three_graphs(spark, sf_dir):
 @query()
 def topk_walk_sp(spark, sf_dir):
     g, s = graph_of(spark, sf_dir, "handoff"), sources_of(spark, sf_dir, "handoff")
-    walk = expand.restart_walk(g, s).select("qid", "node", (1 - F.col("p")).alias("d"))
-    paths = expand.hop_distances(g, s).where("sp > 0").select("qid", "node", F.col("sp").cast("double").alias("d"))
-    return topk.threshold_merge({"walk": walk, "sp": paths}, 5, PRODUCT).withColumn("score", F.round("score", 6))
+    return measures.topk_many({"walk": measures.RestartWalk(g), "sp": measures.PathDistance(g)}, s, 5, PRODUCT).withColumn("score", F.round("score", 6))
+
+
+@query(top_sql(scored_closed(score="greatest(sp, c - mf)"), 10).replace("SELECT qid, rank, node, sp, mf, score FROM", "SELECT qid, rank, node, score FROM"))
+def topk_measures(spark, sf_dir):
+    """Two measures behind the common protocol, merged without a look at their kinds."""
+    g, s = graph_of(spark, sf_dir, "co_return"), sources_of(spark, sf_dir, "co_return")
+    flows = measures.FlowDistance(pair_of(spark, sf_dir, "co_return"), index_of(spark, sf_dir, "co_return"))
+    return measures.topk_many({"sp": measures.PathDistance(g), "fd": flows}, s, 10, scorers.MAX)
 
 
 def _scored_query(name: str, scorer, sql_score: str, places: bool = False) -> None:
@@ -455,8 +412,8 @@ add("topk_tree_bound", lambda s, d: _typed(run_topk(s, d, "expand_lookup", 10, b
 @query("SELECT true AS fewer")
 def sorted_access_tree_bound(spark, sf_dir):
     """The tree's bound never pulls more nodes than the degree's."""
-    a = run_topk(spark, sf_dir, "expand_lookup", 10).counters.select("qid", F.col("sorted_accesses").alias("a"))
-    b = run_topk(spark, sf_dir, "expand_lookup", 10, bound="tree").counters.select("qid", F.col("sorted_accesses").alias("b"))
+    a = run_topk(spark, sf_dir, "expand_lookup", 10, count=True).counters.select("qid", F.col("sorted_accesses").alias("a"))
+    b = run_topk(spark, sf_dir, "expand_lookup", 10, bound="tree", count=True).counters.select("qid", F.col("sorted_accesses").alias("b"))
     return a.join(b, "qid").agg(F.min(F.col("b") <= F.col("a")).alias("fewer"))
 
 
@@ -476,25 +433,25 @@ def within_radius(spark, sf_dir):
     return rows.withColumn("mf", F.col("mf").cast("bigint"))
 
 
+@query(f"{scored_sized()} SELECT qid, node, sp, mf, score FROM scored WHERE score <= 9 * c")
+def within_weighted(spark, sf_dir):
+    pair = pair_of(spark, sf_dir, "co_return_sized", weight="weight")
+    rows = topk.within(pair, index_of(spark, sf_dir, "co_return_sized"), sources_of(spark, sf_dir, "co_return_sized"), 9 * pair.limit())
+    return _whole(rows.withColumn("mf", F.col("mf").cast("bigint")))
+
+
 @query(f"{scored_closed(score='0.5::DOUBLE * sp + 0.5::DOUBLE * (c - mf)')} SELECT qid, node, sp, mf, round(score, 6) AS score FROM scored WHERE score <= 0.5 * (c - 9)")
 def within_metric_pivot(spark, sf_dir):
     pair, index, s = pair_of(spark, sf_dir, "co_return"), index_of(spark, sf_dir, "co_return"), sources_of(spark, sf_dir, "co_return")
     score = metric_sum(0.5, 0.5)
-    first = s.orderBy("qid").first()["source"]
+    first = s.orderBy("qid").first()["source"]  # any node will do
     pivots = prepared(spark, sf_dir, "pivots", lambda: metric.build_pivots(pair, index, 3, score, first))
     rows = metric.within_pivot(pair, index, pivots, s, 0.5 * (pair.limit() - 9), score)[1]
     return rows.select("qid", "node", "sp", F.col("mf").cast("bigint").alias("mf"), F.round("score", 6).alias("score"))
 
 
-@query(f"{scored_closed()} SELECT s AS a, node AS b, score FROM scored JOIN src USING (qid) WHERE node % 10 = 1 AND score <= 2 * c - 12")
-def proximity_join(spark, sf_dir):
-    pair = pair_of(spark, sf_dir, "co_return")
-    a = sources_of(spark, sf_dir, "co_return").select(F.col("source").alias("node"))
-    return metric.proximity_join(pair, index_of(spark, sf_dir, "co_return"), a, pair.caps().where("node % 10 = 1"), radius=2 * pair.limit() - 12)
-
-
 @query(f"{scored_closed()} SELECT s AS a, node AS b, score FROM scored JOIN src USING (qid) WHERE score <= 2 * c - 12".replace(_sources_sql("deg"), "src AS (SELECT node AS qid, node AS s FROM deg)"))
-def proximity_join_all(spark, sf_dir):
+def proximity_join(spark, sf_dir):
     """Every node with every other."""
     pair = pair_of(spark, sf_dir, "co_return")
     nodes = pair.caps().select("node")
@@ -509,15 +466,15 @@ def _sky(rows: DataFrame) -> DataFrame:
 
 
 add("skyline_co_return", lambda s, d: _sky(skyline.skyline_scan(pair_of(s, d, "co_return"), index_of(s, d, "co_return"), sources_of(s, d, "co_return"))), f"{scored_closed()} {_SKY}")
-add("skyline_handoff15", lambda s, d: _sky(skyline.skyline_scan(pair_of(s, d, "handoff15"), index_of(s, d, "handoff15"), sources_of(s, d, "handoff15"))), f"{scored_cuts()} {_SKY}")
 add("skyline_handoff", lambda s, d: _sky(skyline.skyline_scan(pair_of(s, d, "handoff"), index_of(s, d, "handoff"), sources_of(s, d, "handoff"))))
+add("skyline_weighted", lambda s, d: _whole(_sky(skyline.skyline_scan(pair_of(s, d, "co_return_sized", weight="weight"), index_of(s, d, "co_return_sized"), sources_of(s, d, "co_return_sized")))), f"{scored_sized()} {_SKY}")
 add("skyline_window", lambda s, d: _sky(skyline.skyline_window(skyline.all_distances(pair_of(s, d, "co_return"), index_of(s, d, "co_return"), sources_of(s, d, "co_return")))), f"{scored_closed()} {_SKY}")
 add("skyline_general", lambda s, d: _sky(skyline.skyline_general(_sky(skyline.all_distances(pair_of(s, d, "co_return"), index_of(s, d, "co_return"), sources_of(s, d, "co_return"))), ["sp", "fd"])), f"{scored_closed()} {_SKY}")
 
 
 @query(f"""{scored_closed()}, h AS ({_BUILDER_SQL['part_shelf']}), arcs3 AS (SELECT src AS u, dst AS v FROM h UNION ALL SELECT dst, src FROM h),
-hop3(qid, node, d) AS (SELECT qid, s, 0 FROM src UNION SELECT hop3.qid, a.v, hop3.d + 1 FROM hop3 JOIN arcs3 a ON hop3.node = a.u WHERE hop3.d < 10), sp3 AS (SELECT qid, node, min(d)::BIGINT AS shelf FROM hop3 GROUP BY ALL),
-x AS (SELECT qid, node, sp, fd, shelf FROM scored JOIN sp3 USING (qid, node))
+{_hops_sql('arcs3', 'hop3', 'sp3')},
+x AS (SELECT qid, node, scored.sp, fd, sp3.sp AS shelf FROM scored JOIN sp3 USING (qid, node))
 SELECT * FROM x a WHERE NOT EXISTS (SELECT 1 FROM x b WHERE a.qid = b.qid AND b.sp <= a.sp AND b.fd <= a.fd AND b.shelf <= a.shelf AND (b.sp < a.sp OR b.fd < a.fd OR b.shelf < a.shelf))""")
 def skyline_three_measures(spark, sf_dir):
     s = sources_of(spark, sf_dir, "co_return")
@@ -538,17 +495,26 @@ def _count_sql(order: str, bound: str, k: int, seen_shift: int) -> str:
 @query(_count_sql("sp", "a.sp * (a.c - a.cap_s)", 10, 1))
 def sorted_access_counts(spark, sf_dir):
     """Nodes pulled by the expanding methods, taken one by one."""
-    return run_topk(spark, sf_dir, "expand_lookup", 10).counters.select("qid", "sorted_accesses")
+    return run_topk(spark, sf_dir, "expand_lookup", 10, count=True).counters.select("qid", "sorted_accesses")
 
 
 @query(_count_sql("sp", "a.sp * (a.c - a.cap_s)", 10, 1))
 def sorted_access_expand_probe(spark, sf_dir):
-    return run_topk(spark, sf_dir, "expand_probe", 10).counters.select("qid", "sorted_accesses")
+    return run_topk(spark, sf_dir, "expand_probe", 10, count=True).counters.select("qid", "sorted_accesses")
+
+
+_TRIGGERED = _count_sql("sp", "a.sp * (a.c - a.cap_s)", 10, 1).replace("coalesce(min(z.r), any_value(q.n))::BIGINT AS sorted_accesses", "coalesce(min(z.r) - 1, any_value(q.n))::BIGINT AS probes")
+
+
+@query(_TRIGGERED)
+def probe_counts(spark, sf_dir):
+    """Flows of the probing method taken one by one: the node that triggers the stop is pulled and not probed."""
+    return run_topk(spark, sf_dir, "expand_probe", 10, count=True).counters.select("qid", "probes")
 
 
 @query(_count_sql("fd", "a.floor * a.fd", 10, 1))
 def sorted_access_tree_scan(spark, sf_dir):
-    return run_topk(spark, sf_dir, "tree_scan", 10).counters
+    return run_topk(spark, sf_dir, "tree_scan", 10).counters.select("qid", "sorted_accesses")
 
 
 @query(f"""{scored_closed()}, x AS (SELECT *, row_number() OVER (PARTITION BY qid ORDER BY sp, node) AS ra, row_number() OVER (PARTITION BY qid ORDER BY fd, node) AS rb FROM scored),
@@ -556,17 +522,39 @@ t AS (SELECT a.qid, a.ra AS r, a.sp * b.fd AS th FROM x a JOIN x b ON a.qid = b.
 z AS (SELECT t.qid, t.r FROM t JOIN x ON x.qid = t.qid AND least(x.ra, x.rb) <= t.r AND x.score < t.th GROUP BY t.qid, t.r HAVING count(*) >= 10)
 SELECT q.qid, coalesce(min(z.r), any_value(q.n))::BIGINT AS rounds FROM (SELECT qid, count(*) AS n FROM x GROUP BY qid) q LEFT JOIN z USING (qid) GROUP BY q.qid""")
 def sorted_access_two_sided(spark, sf_dir):
-    return run_topk(spark, sf_dir, "two_sided", 10).counters
+    return run_topk(spark, sf_dir, "two_sided", 10).counters.select("qid", "rounds")
 
 
 @query()
 def flow_probe_counts(spark, sf_dir):
     """Flows issued level by level, and those left out by the degree bound; the lookup method issues none."""
-    a = run_topk(spark, sf_dir, "expand_probe", 10, skip_bound=True).counters
+    a = run_topk(spark, sf_dir, "expand_probe", 10, skip_bound=True, count=True).counters
     return a.select("qid", F.lit("expand_probe").alias("method"), "flow_probes", "skipped_by_degree")
 
 
-_NODES15 = "node < 15"
+#: The sweep of k, for the methods that need no flow search; bench.py times it.
+SWEEP_K = (1, 10, 100, 500)
+_SWEPT = {"expand_lookup": ("sp", "a.sp * (a.c - a.cap_s)"), "tree_scan": ("fd", "a.floor * a.fd")}
+
+
+def _sweep_sql() -> str:
+    parts = []
+    for m, (order, bound) in _SWEPT.items():
+        for k in SWEEP_K:
+            parts.append(f"SELECT '{m}' AS method, {k} AS k, * FROM ({_count_sql(order, bound, k, 1)})")
+    return " UNION ALL ".join(parts)
+
+
+@query(_sweep_sql())
+def access_counts_by_k(spark, sf_dir):
+    """Sorted accesses as k grows: the lookup method against the scan of the tree."""
+    out = None
+    for m in _SWEPT:
+        for k in SWEEP_K:
+            got = run_topk(spark, sf_dir, m, k, **({"count": True} if m.startswith("expand") else {})).counters
+            rows = got.select(F.lit(m).alias("method"), F.lit(k).alias("k"), "qid", "sorted_accesses")
+            out = rows if out is None else out.unionByName(rows)
+    return out
 
 
 @query("SELECT * FROM (VALUES ('positivity', 0::BIGINT), ('symmetry', 0::BIGINT), ('triangle', 0::BIGINT)) AS t(kind, n)")
@@ -583,32 +571,59 @@ def ultrametric_violations(spark, sf_dir):
     return metric.metric_violations(d, "fd", ultra=True)
 
 
-@query(f"""WITH RECURSIVE {RETURNED}, {CLOSED}, n AS (SELECT count(*) AS c FROM deg), {_sources_sql('deg', 40)}, {_hops_sql()},
+@query(f"""WITH RECURSIVE {RETURNED}, {CLOSED}, n AS (SELECT count(*) AS c FROM deg), {_sources_sql('deg')}, {_hops_sql()},
 d AS (SELECT src.s AS u, sp.node AS v, sp.sp * (n.c - least(a.cd, b.cd)) AS d FROM sp JOIN src USING (qid) JOIN cd a ON a.node = src.s JOIN cd b ON b.node = sp.node, n WHERE sp.sp > 0 AND sp.node IN (SELECT s FROM src))
 SELECT 'triangle' AS kind, count(*)::BIGINT AS n FROM d a JOIN d b ON a.u = b.u JOIN d c ON c.u = b.v AND c.v = a.v WHERE a.d > b.d + c.d + 1e-9
 UNION ALL SELECT 'positivity', count(*)::BIGINT FROM d WHERE d <= 0 UNION ALL SELECT 'symmetry', count(*)::BIGINT FROM d a LEFT JOIN d b ON a.u = b.v AND a.v = b.u WHERE b.u IS NULL OR a.d <> b.d""")
 def product_violations(spark, sf_dir):
     """The product is no metric: triangles break it."""
-    nodes = sources_of(spark, sf_dir, "co_return", 40).select(F.col("source").alias("node"))
+    nodes = sources_of(spark, sf_dir, "co_return").select(F.col("source").alias("node"))
     return metric.metric_violations(metric.distance_table(pair_of(spark, sf_dir, "co_return"), index_of(spark, sf_dir, "co_return"), nodes, PRODUCT))
 
 
-@query("SELECT m AS method, 0::BIGINT AS differences FROM (VALUES ('expand_probe'), ('expand_lookup'), ('tree_scan'), ('two_sided')) AS t(m)")
-def methods_agree(spark, sf_dir):
-    cols = ("qid", "rank", "node", "score")
-    exact = saved(spark, run_topk(spark, sf_dir, "exhaustive", 25).rows.select(*cols), "exact")
-    out = None
+def _differences(spark, sf_dir, k: int, graph: str) -> DataFrame:
+    """(method, compared, differences): the rows of each method and how many of them the scan of all nodes does not have, or the other way."""
+    cols = ("qid", "rank", "node", "sp", "mf", "score")
+    answers = {m: answer_of(spark, sf_dir, m, k, graph).rows.select(*cols) for m in METHODS}
+    exact, out = answers["exhaustive"], None
     for m in METHODS[1:]:
-        rows = run_topk(spark, sf_dir, m, 25).rows.select(*cols)
-        n = exact.exceptAll(rows).unionByName(rows.exceptAll(exact)).agg(F.lit(m).alias("method"), F.count("*").alias("differences"))
+        both = answers[m].select(*cols, F.lit(1).alias("side")).unionByName(exact.select(*cols, F.lit(-1).alias("side")))
+        n = both.groupBy(*cols).agg(F.sum("side").alias("d"), F.count_if(F.col("side") == 1).alias("c")).agg(F.lit(m).alias("method"), F.coalesce(F.sum("c"), F.lit(0)).alias("compared"), F.coalesce(F.sum(F.abs("d")), F.lit(0)).alias("differences"))
         out = n if out is None else out.unionByName(n)
     return out
 
 
+def answer_of(spark, sf_dir, method: str, k: int, graph: str) -> topk.Answer:
+    """One run of a method with its counters, kept for the queries that look at the same run from several sides."""
+    count = {"count": True} if method.startswith("expand") else {}
+    return prepared(spark, sf_dir, f"answer {method} {k} {graph}", lambda: run_topk(spark, sf_dir, method, k, graph, **count))
+
+
+_COMPARED = "SELECT m AS method, (SELECT sum(least({k}, n)) FROM (SELECT count(*) AS n FROM sp WHERE sp > 0 GROUP BY qid))::BIGINT AS compared, 0::BIGINT AS differences FROM (VALUES ('expand_probe'), ('expand_lookup'), ('tree_scan'), ('two_sided')) AS t(m)"
+add("methods_agree", lambda s, d: _differences(s, d, 25, "co_return"), f"WITH RECURSIVE {RETURNED}, {DEGREE}, {_sources_sql('deg')}, {_hops_sql()} {_COMPARED.format(k=25)}")
+
+
 @query("""SELECT * FROM (VALUES ('expand_probe', true, false, false, true, false, false, false), ('expand_lookup', true, false, false, true, true, false, false),
 ('tree_scan', false, true, true, false, true, true, false), ('two_sided', true, true, true, true, true, true, true)) AS t(method, sorted_sp, sorted_mf, random_sp, random_mf, preprocessing, materialisation, adaptivity)""")
 def characteristics_matrix(spark, sf_dir):
-    return topk.characteristics(spark)
+    """Read off the counters of one run of each method."""
+    return topk.characteristics(pair_of(spark, sf_dir, "co_return"), index_of(spark, sf_dir, "co_return"), sources_of(spark, sf_dir, "co_return"), 10)
+
+
+@query(f"WITH {RETURNED}, {DEGREE}, n AS (SELECT count(*) AS n FROM deg) SELECT n::BIGINT AS tree_rows, n::BIGINT AS leaf_rows, (n * (n - 1) // 2)::BIGINT AS matrix_rows, true AS merge_rows_fewer FROM n")
+def index_space(spark, sf_dir):
+    """Rows of the tree and its index, against those of the flow matrix that they stand for."""
+    index, tree = index_of(spark, sf_dir, "co_return"), tree_of(spark, sf_dir, "co_return").tree
+    n = index.leaf_order.agg(F.count("*").alias("leaf_rows"))
+    both = n.crossJoin(tree.agg(F.count("*").alias("tree_rows"))).crossJoin(index.merge_nodes.agg(F.count("*").alias("merges")))  # one row each
+    return both.select("tree_rows", "leaf_rows", F.expr("leaf_rows * (leaf_rows - 1) div 2").alias("matrix_rows"), (F.col("merges") < F.col("leaf_rows")).alias("merge_rows_fewer"))
+
+
+@query()
+def preprocessing_cost(spark, sf_dir):
+    """Flows that the trees took: first ones, repeated ones, and nodes that the hub cut off alone."""
+    rows = [(g, *(int(tree_of(spark, sf_dir, g).counts.get(c, 0)) for c in ("tree_flows", "redo_flows", "regular"))) for g in ("co_return", "handoff")]
+    return spark.createDataFrame(rows, "graph string, tree_flows bigint, redo_flows bigint, regular bigint")
 
 
 @query(f"{scored_closed()}, t AS (SELECT qid, node, score, row_number() OVER (PARTITION BY qid ORDER BY score, node) AS rank FROM scored) SELECT qid, score AS outlier_score FROM t WHERE rank = 10")
@@ -629,22 +644,81 @@ def knn_classify(spark, sf_dir):
     return metric.knn_classify(run_topk(spark, sf_dir, "expand_lookup", 10).rows, labels)
 
 
-@query(f"WITH RECURSIVE {RETURNED}, {DEGREE}, {_sources_sql('deg')}, {_hops_sql()} SELECT 0::BIGINT AS outside FROM (SELECT count(*) FROM sp)")
+@query(f"WITH RECURSIVE {RETURNED}, {DEGREE}, {_sources_sql('deg')}, {_hops_sql()} SELECT count(*)::BIGINT AS compared, 0::BIGINT AS outside FROM sp")
 def landmark_bounds(spark, sf_dir):
     """Exact distances outside their landmark bounds: none."""
     g, s = graph_of(spark, sf_dir, "co_return"), sources_of(spark, sf_dir, "co_return")
     both = expand.hop_distances(g, s).join(expand.landmark_bounds(g, s), ["qid", "node"])
-    return both.where("sp < lower or sp > upper").agg(F.count("*").alias("outside"))
+    return both.agg(F.count("*").alias("compared"), F.count_if(F.expr("sp < lower or sp > upper")).alias("outside"))
 
 
-# --- whole query sets -----------------------------------------------------------------------------------------------------
+# --- experiments: every method on every kind of graph -----------------------------------------------------------------------
 
-_SOURCE_CTE = re.compile(r"src AS \(SELECT row_number\(\).*? FROM (\w+) ORDER BY \(node \* 7919\) % 10007, node LIMIT \d+\)")
-_SEARCHES = [n for n in QUERIES if n.startswith(("topk_", "within_", "skyline_")) and n not in ("topk_example", "topk_200_sources") and not n.endswith("_handoff15")]
-for _n in [*_SEARCHES, "hop_levels", "weighted_sp", "outlier_scores", "knn_classify"]:
-    # the SQL of three graphs stops at few shelves
-    _sql = None if _n in ("skyline_three_measures", "topk_three_graphs") else ORACLES.get(_n)
-    add(f"{_n}_hundredths", by_hundredths(QUERIES[_n]), _sql and _SOURCE_CTE.sub(r"src AS (SELECT node AS qid, node AS s FROM \1 WHERE node % 100 = 0)", _sql))
+#: Graph, number of answers.
+EXPERIMENTS = {"co_basket": 10, "embed_knn": 10, "benchmark_terms": 10, "handoff": 10, "near10s": 10, "part_shelf": 10, "page_link": 10, "hash": 10, "random": 10, "power_law": 10}
+for _g, _k in EXPERIMENTS.items():
+    for _m in METHODS:
+        add(f"topk_{_m}_{_g}", lambda s, d, m=_m, g=_g, k=_k: _typed(answer_of(s, d, m, k, g).rows))
+    _edges = _BUILDER_SQL.get(_g)
+    _sql = _edges and f"WITH RECURSIVE e AS ({_edges}), arcs AS (SELECT src AS u, dst AS v FROM e UNION ALL SELECT dst, src FROM e), {DEGREE}, {_sources_sql('deg')}, {_hops_sql()} {_COMPARED.format(k=_k)}"
+    add(f"methods_agree_{_g}", lambda s, d, g=_g, k=_k: _differences(s, d, k, g), _sql)
+
+
+def _accesses(spark, sf_dir, graph: str, k: int) -> DataFrame:
+    out = None
+    for m in METHODS[1:]:
+        rows = answer_of(spark, sf_dir, m, k, graph).counters.select(F.lit(graph).alias("graph"), F.lit(m).alias("method"), "qid", "sorted_sp", "sorted_mf", "random_sp", "random_mf")
+        out = rows if out is None else out.unionByName(rows)
+    return out
+
+
+@query()
+def access_counts_by_graph(spark, sf_dir):
+    """What each method read on each graph, in the mean of its queries."""
+    out = None
+    for g, k in EXPERIMENTS.items():
+        rows = _accesses(spark, sf_dir, g, k)
+        out = rows if out is None else out.unionByName(rows)
+    return out.groupBy("graph", "method").agg(F.count("*").alias("queries"), *[F.round(F.avg(c), 3).alias(c) for c in ("sorted_sp", "sorted_mf", "random_sp", "random_mf")])
+
+
+#: Nodes of the power-law graphs of the order sweep; five edges a node.
+SWEEP_NODES = (500, 1000, 2000)
+
+
+@query()
+def order_sweep(spark, sf_dir):
+    """Accesses at k = 100 as a power-law graph grows, for the methods with an index."""
+    out = None
+    for n in SWEEP_NODES:
+        name = f"power_law_{n}"
+        _OTHER_GRAPHS.setdefault(name, lambda s, d, n=n: generators.power_law_graph(s, n, 5 * n))
+        for m in METHODS[2:]:
+            got = answer_of(spark, sf_dir, m, 100, name).counters.agg(F.lit(n).alias("nodes"), F.lit(m).alias("method"), F.round(F.avg("sorted_sp"), 3).alias("sorted_sp"), F.round(F.avg("sorted_mf"), 3).alias("sorted_mf"))
+            out = got if out is None else out.unionByName(got)
+    return out
+
+
+# --- approximations, with what they lose -------------------------------------------------------------------------------------
+
+@query()
+def approx_sampled_flows(spark, sf_dir):
+    """Ranks by flows of half the edges, scaled up: the share of the exact answer that they keep, and its cost."""
+    pair, s = pair_of(spark, sf_dir, "handoff"), sources_of(spark, sf_dir, "handoff")
+    exact = answer_of(spark, sf_dir, "exhaustive", 10, "handoff").rows
+    pairs = _from_sources(spark, sf_dir, "handoff")
+    flows = flow.sampled_flow_pairs(pair.h, pairs, 0.5).select(F.col("s").alias("qid"), F.col("t").alias("node"), F.least("mf", F.lit(pair.limit())).alias("mf"))
+    rows = topk.with_score(pair.paths(s).join(flows, ["qid", "node"]), pair.limit(), PRODUCT)
+    return metric.compare(topk.best(rows, 10), exact)
+
+
+@query()
+def approx_landmark_paths(spark, sf_dir):
+    """Ranks by the upper bounds of path lengths from landmarks, against the exact answer."""
+    pair, s = pair_of(spark, sf_dir, "co_return"), sources_of(spark, sf_dir, "co_return")
+    upper = expand.landmark_bounds(pair.g, s).where("upper > 0").join(s, "qid").where("node <> source").select("qid", "node", F.col("upper").alias("sp"))
+    rows = topk.with_score(cut_tree.flow_by_interval(index_of(spark, sf_dir, "co_return"), s, upper), pair.limit(), PRODUCT)
+    return metric.compare(topk.best(rows, 10), run_topk(spark, sf_dir, "expand_lookup", 10).rows)
 
 
 # --- streams ----------------------------------------------------------------------------------------------------------------
@@ -653,19 +727,12 @@ _CLOSED_WINDOWS = "(SELECT max(ts) - INTERVAL 1 HOUR FROM events)"
 
 
 @query(f"""WITH a AS (SELECT start, user_id, count(*) AS n FROM (SELECT date_trunc('day', ts) AS start, user_id FROM events) WHERE start + INTERVAL 1 DAY <= {_CLOSED_WINDOWS} GROUP BY start, user_id)
-SELECT strftime(x.start, '%Y-%m-%d %H:%M') AS start, x.user_id AS src, y.user_id AS dst, least(x.n, y.n)::BIGINT AS weight FROM a x JOIN a y ON x.start = y.start AND x.user_id < y.user_id AND y.user_id < 40""")
+SELECT strftime(x.start, '%Y-%m-%d %H:%M') AS start, x.user_id AS src, y.user_id AS dst, least(x.n, y.n)::BIGINT AS weight FROM a x JOIN a y ON x.start = y.start AND x.user_id < y.user_id""")
 def stream_tumbling_graph(spark, sf_dir):
-    return _tumbling(spark, sf_dir).where("dst < 40")
-
-
-def _tumbling(spark: SparkSession, sf_dir: str) -> DataFrame:
     got = stream.run_to_end(stream.tumbling_activity(stream.event_stream(spark, sf_dir)), "tumbling")
     return _minutes(stream.copresence(got), "start")
 
 
-add("stream_tumbling_graph_all", _tumbling, ORACLES["stream_tumbling_graph"].removesuffix(" AND y.user_id < 40"))
-
-
 @query(f"""WITH t AS (SELECT user_id, unnest([time_bucket(INTERVAL 6 HOUR, ts), time_bucket(INTERVAL 6 HOUR, ts) - INTERVAL 6 HOUR]) AS start, ts FROM events)
 SELECT strftime(start, '%Y-%m-%d %H:%M') AS start, user_id, count(*)::BIGINT AS n FROM t WHERE start + INTERVAL 12 HOUR <= {_CLOSED_WINDOWS} GROUP BY ALL""")
 def stream_sliding_graph(spark, sf_dir):
@@ -685,21 +752,46 @@ def _minutes(rows: DataFrame, column: str) -> DataFrame:
     return rows.withColumn(column, F.date_format(column, "yyyy-MM-dd HH:mm"))
 
 
-@query(top_sql(scored_cuts(), 5))
-def stream_topk_snapshot(spark, sf_dir):
-    """The expanding method, without preparation, on the graph of each micro-batch."""
-    return _snapshots(spark, sf_dir, 15)
+def _snapshot_topk(batch: DataFrame, number: int) -> DataFrame:
+    spark, g = batch.sparkSession, builders.handoff_of(batch).materialised()
+    mine = saved(spark, g.nodes().where("node % 100 = 0").select(F.col("node").alias("qid"), F.col("node").alias("source")), "sources")
+    return topk.expand_probe(Pair(g, g), mine, 5, count=False).rows.withColumn("snapshot", F.lit(number))
 
 
-def _snapshots(spark: SparkSession, sf_dir: str, users: int | None = None) -> DataFrame:
-    def ask(batch: DataFrame, number: int) -> DataFrame:
-        g = builders.handoff_of(batch, users).materialised()
-        return topk.expand_probe(Pair(g, g), saved(spark, sample_sources(g.nodes(), SOURCES)), 5).rows
+@query()
+def stream_topk_snapshots(spark, sf_dir):
+    """The expanding method, without preparation, on the graph of each week that arrives."""
+    weeks = stream.in_slices(spark, sf_dir, F.floor(F.datediff("ts", F.lit("2024-01-01")) / 7))
+    return stream.on_each_snapshot(weeks, _snapshot_topk, "snapshots").select("snapshot", "qid", "rank", "node", "sp", "mf", "score")
+
+
+@query("WITH f AS (SELECT min(ts::DATE) AS day FROM events) SELECT count(*)::BIGINT AS events, count(*) FILTER (ts::DATE = day)::BIGINT AS late FROM events, f")
+def stream_late_rows(spark, sf_dir):
+    """The first day comes after all others: the watermark is past it, and the stream says how many rows it left out."""
+    first = spark.read.parquet(f"{sf_dir}/events.parquet").agg(F.min(F.to_date("ts"))).first()[0]
+    days = stream.in_slices(spark, sf_dir, F.when(F.to_date("ts") == F.lit(first), 1).otherwise(0))
+    once = days.withColumn("at", F.col("ts").cast("timestamp")).withWatermark("at", stream.LATE).dropDuplicatesWithinWatermark(["event_id"])
+    late = stream.late_rows(once, "late")
+    return load_table(spark, sf_dir, "events").agg(F.count("*").alias("events")).withColumn("late", F.lit(late).cast("bigint"))
 
-    return _typed(stream.on_each_snapshot(stream.raw_events(spark, sf_dir), ask, "snapshots"))
 
+@query("SELECT node, count(*)::BIGINT AS degree FROM (SELECT user_id AS node FROM events UNION ALL SELECT -1 - ascii(event_type) FROM events) GROUP BY node")
+def stream_live_degrees(spark, sf_dir):
+    """Edges from users to kinds of events, counted by node as they come."""
+    e = stream.raw_events(spark, sf_dir).select(F.col("user_id").alias("src"), (-1 - F.ascii("event_type")).cast("bigint").alias("dst"))
+    got = stream.on_each_snapshot(stream.live_degrees(e), lambda batch, number: batch, "degrees", "update")
+    return got.groupBy("node").agg(F.max("degree").alias("degree"))
 
-add("stream_topk_snapshot_handoff", _snapshots)
+
+@query()
+def stale_tree_topk(spark, sf_dir):
+    """Answers on all hand-overs from the tree of all days but the last, whose capacities only bound the flows: what is in doubt is searched."""
+    events = load_table(spark, sf_dir, "events")
+    last = events.agg(F.max(F.to_date("ts"))).first()[0]
+    old = prepared(spark, sf_dir, "stale graph", lambda: builders.handoff_of(events.where(F.to_date("ts") < F.lit(last))).materialised())
+    index = prepared(spark, sf_dir, "stale index", lambda: cut_tree.merge_index(cut_tree.build_cut_tree(old)))
+    pair = pair_of(spark, sf_dir, "handoff")
+    return _typed(topk.stale_lookup(pair, old, index, sources_of(spark, sf_dir, "handoff"), 10).rows)
 
 
 @query(_BUILDER_SQL["near10s"].replace("1.0::DOUBLE AS weight, 1::BIGINT AS cap", "1::BIGINT AS one"))

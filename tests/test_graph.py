@@ -128,6 +128,8 @@ def test_edge_cases(spark, example):
     with pytest.raises(ValueError):
         scorers.assert_monotone(spark, scorers.ExprScore(spark, "d1 - d2"))
     scorers.assert_monotone(spark, scorers.PRODUCT)
+    with pytest.raises(Exception, match="reaches"):
+        spark.createDataFrame([(1, 12)], "a bigint, b bigint").select(scorers.lexicographic(10.0).of("a", "b")).collect()
 
 
 def test_four_cases(spark):
@@ -146,11 +148,78 @@ def test_planner(example, spark):
     assert execute(ProximitySpec(pair, s, ("within", 10), index=index)).count() == 4
 
 
-def test_lookup_plan_has_no_python(example):
+def test_lookup_plans(spark, example):
+    """No Python in the interval lookup, and equi-joins alone in the lookups of ancestors, pairs and communities."""
     pair, index, s = example
-    rows = cut_tree.flow_by_interval(index, s, expand.hop_distances(pair.g, s))
-    text = rows._jdf.queryExecution().toString()
-    assert "Python" not in text and "Pandas" not in text and "CartesianProduct" not in text
+    plan_of = lambda df: df._jdf.queryExecution().executedPlan().toString()
+    text = plan_of(cut_tree.flow_by_interval(index, s, expand.hop_distances(pair.g, s)))
+    assert "Python" not in text and "Pandas" not in text
+    pairs = spark.createDataFrame([(1, 2), (3, 8)], "s bigint, t bigint")
+    for df in (cut_tree.ancestors(index, s), cut_tree.flow_by_nca(index, pairs), cut_tree.communities(index, 2)):
+        assert "NestedLoop" not in plan_of(df) and "CartesianProduct" not in plan_of(df)
+
+
+def test_expansion_leaves_its_arcs_where_they_are(spark, example):
+    pair, _, s = example
+    run = expand.Expansion(pair.g, s)
+    step = run.frontier.hint("merge").join(run.arcs, F.col("node") == F.col("src"))
+    text = step._jdf.queryExecution().executedPlan().toString()
+    assert "SortMergeJoin" in text and text.count("Exchange hashpartitioning") <= 1
+    run.close()
+
+
+def test_stabbing_join(spark):
+    rng = random.Random(1)
+    spans = [(i, *sorted((rng.randrange(37), rng.randrange(37)))) for i in range(60)]
+    got = relational.stab_join(spark.range(37).withColumnRenamed("id", "p"), "p", spark.createDataFrame(spans, "i int, lo bigint, hi bigint"), "lo", "hi", 37)
+    assert sorted((r.p, r.i) for r in got.collect()) == sorted((p, i) for p in range(37) for i, a, b in spans if a <= p <= b)
+
+
+def test_components_with_hubs(spark, monkeypatch):
+    rng = random.Random(7)
+    rows = [(0, i) for i in range(1, 60)] + [(100 + rng.randrange(40), 100 + rng.randrange(40)) for _ in range(30)]
+    lead = list(range(200))
+    for _ in range(40):
+        for a, b in rows:
+            lead[a] = lead[b] = min(lead[a], lead[b])
+    want = {v: lead[v] for e in rows for v in e if e[0] != e[1]}
+    for hub in (5, 1000):
+        monkeypatch.setattr(G, "HUB_EDGES", hub)
+        assert {r.node: r.component for r in G.connected_components(edges(spark, rows)).collect()} == want
+
+
+def test_supersteps_and_star_tree(spark):
+    rng = random.Random(13)
+    rows = [(a, b, rng.randint(1, 4)) for a, b in combinations(range(9), 2) if rng.random() < 0.4] + [(20, 21, 3), (21, 22, 1)]
+    g = edges(spark, rows, cap="cap")
+    want = {(r.s, r.t): r.mf for r in flow.flow_matrix(g).collect()}
+    pairs = spark.createDataFrame([(s, t) for s, t in want], "s bigint, t bigint")
+    assert {(r.s, r.t): r.mf for r in flow.flow_pairs(g, pairs, engine="superstep").collect()} == want
+    star, odd = cut_tree.star_tree(g)
+    rows = {r.node: (r.parent, r.flow) for r in star.tree.collect()}
+    caps = {r.node: r.cap for r in g.degrees().collect()}
+    assert all(f == want[tuple(sorted((n, p)))] for n, (p, f) in rows.items() if p is not None)
+    assert {r.node for r in odd.collect()} == {n for n, (p, f) in rows.items() if p is not None and f < caps[n]}
+
+
+def test_sp_on_demand_lookups_and_schedules(spark, example):
+    pair, index, s = example
+    tree = cut_tree.build_cut_tree(pair.h)
+    want = [(2, 6), (3, 6), (5, 6)]
+    answers = [topk.tree_scan(pair, index, s, 3, sp_mode="on_demand"), topk.two_sided(pair, index, s, 3, schedule="adaptive")]
+    answers += [topk.expand_lookup(pair, index, s, 3, lookup=x, tree=tree, matrix=flow.flow_matrix(pair.h), count=False) for x in ("path", "nca", "matrix")]
+    for a in answers:
+        assert [(r.node, r.score) for r in a.rows.orderBy("rank").collect()] == want
+    assert answers[1].notes["schedule"][0] >= 1
+
+
+def test_saved_tables(spark, tmp_path):
+    g = edges(spark, [(1, 2), (2, 3)])
+    tables.save_graph(g, "graphprox_test_graph", 2)
+    assert spark.table("graphprox_test_graph").count() == 4
+    spark.sql("DROP TABLE graphprox_test_graph")
+    tables.export(g.edges, str(tmp_path / "out"))
+    assert spark.read.option("header", True).csv(str(tmp_path / "out")).count() == 2
 
 
 def test_generators_and_source(spark):

@@ -11,7 +11,7 @@ import pytest
 import __spark_entry__ as entry
 
 SF = "/root/testdata/sf0.001"
-CHECKED = ["graph_co_return", "graph_page_link", "hop_levels", "topk_expand_lookup", "topk_expand_probe_handoff15", "skyline_handoff15", "sorted_access_tree_scan", "stream_sliding_graph", "op_asof", "op_udtf_ball"]
+CHECKED = ["graph_co_return", "graph_page_link", "hop_levels", "topk_expand_lookup", "topk_expand_probe", "skyline_co_return", "sorted_access_tree_scan", "sorted_access_two_sided", "probe_counts", "stream_sliding_graph", "op_asof", "op_udtf_ball"]
 
 
 @pytest.fixture(scope="module")
@@ -33,7 +33,7 @@ def test_query_equals_sql(spark, duck, name):
 
 
 def test_entry(spark):
-    assert entry.entry(spark).count() == 50
+    assert entry.entry(spark).count() == 20
 
 
 def test_rest_imports_without_text_operators():

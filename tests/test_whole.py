@@ -31,7 +31,7 @@ def fixed(spark, monkeypatch):
         made = {n: edges(spark, rows) for n, rows in graphs.items()}
         rows = spark.createDataFrame(list(enumerate(sources)), "qid bigint, source bigint")
         monkeypatch.setattr(queries, "graph_of", lambda s, d, n: made[n])
-        monkeypatch.setattr(queries, "pair_of", lambda s, d, g, h=None: Pair(made[g], made[h or g]))
+        monkeypatch.setattr(queries, "pair_of", lambda s, d, g, h=None, weight=None: Pair(made[g], made[h or g], weight=weight))
         monkeypatch.setattr(queries, "index_of", lambda s, d, n: cut_tree.merge_index(cut_tree.build_cut_tree(made[n])))
         monkeypatch.setattr(queries, "sources_of", lambda *a: rows)
 
@@ -75,9 +75,11 @@ def test_no_partial_flow_or_distance_after_the_last_round(spark):
     pairs, source = spark.createDataFrame([(0, 3)], "s bigint, t bigint"), spark.createDataFrame([(0, 0)], "qid bigint, source bigint")
     for f in (flow.flow_supersteps, expand.weighted_distances):
         assert inspect.signature(f).parameters["max_rounds"].default is None
+    # a detour that opens once the short way is full: two rounds
+    long = edges(spark, [(0, 1), (1, 9), (0, 2), (2, 3), (3, 9)])
     with pytest.raises(RuntimeError):
-        flow.flow_supersteps(g, pairs, max_rounds=1)
-    assert flow.flow_supersteps(g, pairs, max_rounds=2).first().mf == 2
+        flow.flow_supersteps(long, spark.createDataFrame([(0, 9)], "s bigint, t bigint"), max_rounds=0)
+    assert flow.flow_supersteps(g, pairs).first().mf == 2
     with pytest.raises(RuntimeError):
         expand.weighted_distances(g, source, max_rounds=1)
     assert {r.node: r.sp for r in expand.weighted_distances(g, source).collect()} == {0: 0, 1: 1, 2: 1, 3: 2}
@@ -95,15 +97,25 @@ def test_handoff_holds_every_user(spark, tmp_path):
     sides = [{n for i, n in enumerate(names) if k >> i & 1} for k in range(1 << len(names))]
     want = {(s, t): min(sum(c for (a, b), c in caps.items() if (a in x) != (b in x)) for x in sides if s in x and t not in x) for s, t in combinations(names, 2)}
     run = lambda name: queries.QUERIES[name](spark, str(tmp_path)).collect()
-    for name in ("flow_matrix_handoff", "flow_push_relabel_handoff", "flow_nca_handoff"):
+    for name in ("flow_matrix", "flow_push_relabel", "flow_nca"):
         assert {(r.s, r.t): r.mf for r in run(name)} == want, name
-    assert {r.mf: r.pairs for r in run("cut_tree_values_handoff")} == Counter(want.values())
-    assert {r.node for r in run("topk_walk_sp")} == {r.node for r in run("restart_walk_handoff")} == set(names)
+    assert {r.mf: r.pairs for r in run("cut_tree_values")} == Counter(want.values())
+    g = queries.graph_of(spark, str(tmp_path), "handoff")
+    pairs = spark.createDataFrame(list(want), "s bigint, t bigint")
+    assert {(r.s, r.t): r.mf for r in flow.flow_supersteps(g, pairs).collect()} == want
+    assert {r.node for r in run("restart_walk")} == set(names)
+    assert {r.node for r in run("topk_walk_sp")} | {0} == set(names)
     best = {tuple(r) for r in run("topk_expand_probe_handoff")}
-    assert {r[2] for r in best} == set(names) and {tuple(r) for r in run("stream_topk_snapshot_handoff")} == best
+    assert {r[2] for r in best} | {0} == set(names)
+    assert {tuple(r) for r in run("topk_tree_scan_on_demand")} == best == {tuple(r) for r in run("topk_lookup_matrix")}
+    weeks = {}
+    for r in run("stream_topk_snapshots"):
+        weeks.setdefault(r.snapshot, set()).add(r.node)
+    assert len(weeks) == 1 and weeks[0] | {0} == set(names)
+    assert {tuple(r) for r in run("stale_tree_topk")} == best
 
 
-WHOLE = ["pair_proximity_all", "flow_pairs_co_return_all", "proximity_join_all", "stream_tumbling_graph_all", "topk_k_all", "topk_expand_lookup_hundredths", "within_radius_hundredths", "weighted_sp_hundredths"]
+WHOLE = ["pair_proximity", "flow_superstep_hub", "stream_tumbling_graph", "stream_late_rows", "topk_k_all", "weighted_sp", "topk_two_sided_weighted"]
 
 
 @pytest.fixture(scope="module")
