@@ -1,52 +1,8 @@
-"""Connected components of an edge table, by alternating large-star and small-star rounds.
-
-Every round is two aggregations and two joins on the edges that are left; rounds grow with the logarithm of the
-longest chain. Each round's edges are written to the shared folder, so no lineage builds up and no node or edge
-reaches the driver.
-"""
+"""Connected components of an edge table, by alternating large-star and small-star rounds; see :func:`graphprox.graph.star_components`."""
 
 from __future__ import annotations
 
-import gc
-
-from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
-
-from ._text import drop_path, saved
-
-
-def release(spark: SparkSession) -> None:
-    """Let Spark delete the shuffle files of data frames that are no longer referenced."""
-    gc.collect()
-    spark.sparkContext._jvm.System.gc()
-
-
-def _star(edges: DataFrame, large: bool) -> DataFrame:
-    both = edges.select(F.col("a").alias("u"), F.col("b").alias("v"))
-    if large:
-        both = both.unionByName(edges.select(F.col("b").alias("u"), F.col("a").alias("v")))
-    else:
-        both = both.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v"))
-    least = both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m"))
-    linked = both.join(least, "u")
-    if large:
-        out = linked.where(F.col("v") > F.col("u")).select(F.col("v").alias("a"), F.col("m").alias("b"))
-    else:
-        out = linked.select(F.col("v").alias("a"), F.col("m").alias("b")).unionByName(least.select(F.col("u").alias("a"), F.col("m").alias("b")))
-    return out.where(F.col("a") != F.col("b")).distinct()
-
+from ..graph import star_components as components
+from ..session import release
 
-def components(spark: SparkSession, edges: DataFrame) -> DataFrame:
-    """``node`` and ``component`` (smallest node reachable) for every node with an edge; ``edges`` has long columns a, b."""
-    now, path = saved(spark, edges.where(F.col("a") != F.col("b")).select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(), "edges")
-    before = None
-    while True:
-        mark = now.agg(F.count("*"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first()
-        if before == tuple(mark):
-            break
-        before = tuple(mark)
-        nxt, new_path = saved(spark, _star(_star(now, True), False), "edges")
-        drop_path(spark, path)
-        now, path = nxt, new_path
-        release(spark)
-    return now.select(F.col("a").alias("node"), F.col("b").alias("component")).unionByName(now.select(F.col("b").alias("node"), F.col("b").alias("component")).distinct())
+__all__ = ["components", "release"]

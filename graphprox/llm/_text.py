@@ -15,7 +15,7 @@ import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import SparkSession
 
-from ..session import scratch_dir, ship  # noqa: F401  the operators take them from here
+from ..session import Scratch, drop_path, scratch_dir, ship  # noqa: F401  the operators take them from here
 
 BLOCK_BYTES, BLOCK_ROWS = 512 << 10, 1 << 15
 
@@ -27,30 +27,6 @@ def saved(spark: SparkSession, df, name: str):
     return spark.read.schema(df.schema).parquet(path), path
 
 
-def drop_path(spark: SparkSession, path: str) -> None:
-    """Delete a folder written by :func:`saved`."""
-    jvm = spark.sparkContext._jvm
-    p = jvm.org.apache.hadoop.fs.Path(path)
-    p.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(p, True)
-
-
-class Scratch:
-    """Tables of one run that nothing reads once its result is written: :meth:`clear` deletes them."""
-
-    def __init__(self, spark: SparkSession):
-        self.spark, self.paths = spark, []
-
-    def saved(self, df, name: str):
-        got, path = saved(self.spark, df, name)
-        self.paths.append(path)
-        return got
-
-    def clear(self) -> None:
-        for path in self.paths:
-            drop_path(self.spark, path)
-        self.paths = []
-
-
 def flat_bytes(arr: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     """(bytes, row offsets) of a string or binary array."""
     if isinstance(arr, pa.ChunkedArray):
