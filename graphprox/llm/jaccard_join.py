@@ -17,7 +17,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from ._components import components, release
-from ._text import blocks, drop_path, lower_words, mix, saved, string_keys
+from ._text import Scratch, blocks, lower_words, mix, string_keys
 from .embedding_dedup import _Forest, groups_of
 
 WORDS = 5
@@ -127,36 +127,35 @@ def _likely(nodes: DataFrame) -> DataFrame:
     return nodes.repartition("node").sortWithinPartitions("node").mapInArrow(run, "a bigint, b bigint")
 
 
-def _clusters(spark, classes: DataFrame) -> DataFrame:
+def _clusters(spark, classes: DataFrame, lasting: Scratch) -> DataFrame:
     """Recursive splitting; (node, component) of every class with a likely partner."""
-    edges, paths = None, []
+    edges, scratch = None, Scratch(spark)
 
     def add(df: DataFrame) -> None:
         nonlocal edges
-        got, path = saved(spark, df.distinct(), "likely-links")
-        paths.append(path)
+        got = scratch.saved(df.distinct(), "likely-links")
         edges = got if edges is None else edges.unionByName(got)
 
     sketches = classes.select("c", "sketch")
     now = classes.select("c", F.explode("roots").alias("node"), F.lit(-1).cast("bigint").alias("above"))
     parents = None
     for _ in range(MAX_DEPTH):
-        now, now_path = saved(spark, now, "nodes")
+        now = scratch.saved(now, "nodes")
         sizes = now.groupBy("node").agg(F.count("*").alias("n"), F.first("above").alias("above")).where("n > 1")
-        sizes, _ = saved(spark, sizes, "node-sizes")
+        sizes = scratch.saved(sizes, "node-sizes")
         dense = None
         if parents is not None:
             fullest = sizes.groupBy("above").agg(F.max("n").alias("most"))
             dense = parents.join(fullest, parents.node == fullest.above).where(F.col("most") >= DENSE * F.col("n")).select(parents.node.alias("above"))
             # all of a node that splitting does not divide: its children hang together, member by member
-            dense, _ = saved(spark, dense, "dense-nodes")
+            dense = scratch.saved(dense, "dense-nodes")
             hub = now.join(dense, "above", "left_semi").groupBy("above").agg(F.min("c").alias("b"))
             add(now.join(dense, "above", "left_semi").join(hub, "above").select(F.col("c").alias("a"), "b"))
             sizes = sizes.join(dense, "above", "left_anti")
         small = now.join(sizes.where(F.col("n") <= SMALL_NODE).select("node"), "node")
         add(_likely(small.select("node", "c").join(sketches, "c").select("node", "c", "sketch")))
         big = sizes.where(F.col("n") > SMALL_NODE).select("node", "n")
-        big, _ = saved(spark, big, "big-nodes")
+        big = scratch.saved(big, "big-nodes")
         release(spark)
         if big.isEmpty():
             break
@@ -168,9 +167,8 @@ def _clusters(spark, classes: DataFrame) -> DataFrame:
     else:
         hub = now.groupBy("above").agg(F.min("c").alias("b"))
         add(now.join(hub, "above").select(F.col("c").alias("a"), "b"))
-    found, _ = saved(spark, components(spark, edges), "clusters")
-    for p in paths:
-        drop_path(spark, p)
+    found = lasting.saved(components(spark, edges), "clusters")
+    scratch.clear()
     return found
 
 
@@ -180,20 +178,24 @@ def near_texts(df: DataFrame, text: str = "text", doc_id: str = "doc_id", numera
     Two rows are linked if the Jaccard similarity of their sets of five-word shingles is at least numerator/denominator.
     Words are runs of digits, letters and everything above ASCII, with A-Z lowered. A text of one to four words has one
     shingle. Null, empty and wordless texts, and rows with a null id, are linked with nothing and stand for themselves.
-    Rows alike in text are linked as any others; other columns are dropped.
+    Rows alike in text are linked as any others, and rows that share an id keep their own classes; other columns are dropped.
+    The sketches and the number of runs are set for similarities of 0.8 and more; smaller thresholds are refused.
     """
+    if 5 * numerator < 4 * denominator:
+        raise ValueError("a threshold below 0.8 needs more runs and longer sketches than this join has")
     spark = df.sparkSession
-    rows, _ = saved(spark, _profiles(df, text, doc_id), "set-profiles")
+    scratch, lasting = Scratch(spark), Scratch(spark)  # the result is read from what lasts
+    rows = lasting.saved(_profiles(df, text, doc_id), "set-profiles")
     usable = F.col("k1").isNotNull() & F.col("id").isNotNull()
-    classes = rows.where(usable).groupBy("k1", "k2").agg(F.min("id").alias("c"), F.count("*").alias("m"), F.first("roots").alias("roots"), F.first("sketch").alias("sketch"))
-    classes, _ = saved(spark, classes, "set-classes")
+    # a class goes by a hash of its set, since ids may repeat
+    classes = rows.where(usable).groupBy("k1", "k2").agg(F.xxhash64("k1", "k2").alias("c"), F.min("id").alias("least"), F.count("*").alias("m"), F.first("roots").alias("roots"), F.first("sketch").alias("sketch"))
+    classes = lasting.saved(classes, "set-classes")
     release(spark)
-    clusters = _clusters(spark, classes)
+    clusters = _clusters(spark, classes, scratch)
     release(spark)
     sizes = clusters.groupBy("component").agg(F.count("*").alias("n"))
-    members = clusters.join(sizes, "component").join(classes.select("k1", "k2", "m", F.col("c").alias("node")), "node").select(F.col("node").alias("id"), "component", "n", "k1", "k2", "m")
-    members, _ = saved(spark, members, "cluster-members")
-    wanted = members.select("id", "k1", "k2", "component", "n", "m")
+    members = clusters.join(sizes, "component").join(classes.select("k1", "k2", "m", "least", F.col("c").alias("node")), "node").select(F.col("least").alias("id"), F.col("node").alias("c"), "component", "n", "k1", "k2", "m")
+    wanted = scratch.saved(members, "cluster-members")
     texts = df.select(F.col(doc_id).cast("bigint").alias("id"), F.col(text).alias("text")).join(wanted.hint("merge"), "id")  # one plan at every size: a broadcast here would end as the corpus grows
 
     def sets(batches):
@@ -208,8 +210,7 @@ def near_texts(df: DataFrame, text: str = "text", doc_id: str = "doc_id", numera
             chosen = part.take(pa.array(keep))
             yield pa.RecordBatch.from_arrays([chosen.column(0), chosen.column(4), chosen.column(5), chosen.column(6), packed], names=["c", "component", "n", "m", "shingles"])
 
-    full = texts.select("id", "text", "k1", "k2", "component", "n", "m").select("id", F.col("text"), "k1", "k2", "component", "n", "m")
-    dealt = full.mapInArrow(sets, "c bigint, component bigint, n bigint, m bigint, shingles binary")
+    dealt = texts.select("c", "text", "k1", "k2", "component", "n", "m").mapInArrow(sets, "c bigint, component bigint, n bigint, m bigint, shingles binary")
     dealt = dealt.withColumn("k", F.ceil(F.col("n") / CHUNK).cast("int")).withColumn("mine", F.pmod(F.xxhash64(F.lit(9), "c"), F.col("k")).cast("int"))
     dealt = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("k") - 1)))
     dealt = dealt.select("component", F.least("mine", "other").alias("i"), F.greatest("mine", "other").alias("j"), "mine", "c", "m", "shingles")
@@ -220,7 +221,7 @@ def near_texts(df: DataFrame, text: str = "text", doc_id: str = "doc_id", numera
             packed = b.column(6)
             who, links, left, right = [], [], [], []
             for s, e in zip(starts.tolist(), starts[1:].tolist()):
-                _, once = np.unique(c[s:e], return_index=True)  # rows alike in id and text
+                _, once = np.unique(c[s:e], return_index=True)  # rows alike in text and id
                 if len(once) < 2:
                     continue
                 at = s + once
@@ -260,12 +261,14 @@ def near_texts(df: DataFrame, text: str = "text", doc_id: str = "doc_id", numera
             yield pa.RecordBatch.from_arrays([pa.array(who + left, pa.int64()), pa.array([None] * len(who) + right, pa.int64()), pa.array(links + [0] * len(left), pa.int64())], names=["a", "b", "links"])
 
     met = dealt.repartitionByRange("component", "i", "j").sortWithinPartitions("component", "i", "j").mapInArrow(test, "a bigint, b bigint, links bigint")
-    met, _ = saved(spark, met, "set-links")
+    met = lasting.saved(met, "set-links")
+    scratch.clear()
     release(spark)
-    found = components(spark, met.where("b is not null").select("a", "b"))
+    found = components(spark, met.where("b is not null").select("a", "b")).withColumnRenamed("node", "c")
+    named = found.join(classes.select("c", "least"), "c").groupBy("component").agg(F.min("least").alias("named"))
     linked = met.where("b is null").groupBy(F.col("a").alias("c")).agg(F.sum("links").alias("links"))
-    info = classes.select("k1", "k2", "c", "m").join(linked, "c", "left").join(found.withColumnRenamed("node", "c"), "c", "left")
-    info = info.select("k1", "k2", F.col("c").alias("class_id"), F.coalesce("component", "c").alias("component_id"), (F.coalesce("links", F.lit(0)) + F.col("m") - 1).alias("n_links"))
+    info = classes.select("k1", "k2", "c", "least", "m").join(linked, "c", "left").join(found.join(named, "component").drop("component"), "c", "left")
+    info = info.select("k1", "k2", F.col("least").alias("class_id"), F.coalesce("named", "least").alias("component_id"), (F.coalesce("links", F.lit(0)) + F.col("m") - 1).alias("n_links"))
     alone = rows.where(~usable).select("id", F.col("id").alias("class_id"), F.col("id").alias("component_id"), F.lit(0).cast("bigint").alias("n_links"))
     joined = rows.where(usable).select("id", "k1", "k2").join(info, ["k1", "k2"]).select("id", "class_id", "component_id", "n_links")
     return joined.unionByName(alone).withColumnRenamed("id", "doc_id")
