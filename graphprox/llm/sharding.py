@@ -3,13 +3,12 @@
 Rows are ordered by a 62-bit key: the text's hash, then the document's. The driver holds only the bounds of the
 shards. Each round counts the exact bytes (or rows) in finer intervals around the bounds that are still open, over
 all partitions, until each bound meets the tolerance; then one exchange puts the rows in key order. Bounds between
-different texts come first, so copies stay together unless their group is too large for that.
+different texts come first, so copies stay together unless their group is too large for that. The law "key" needs no bounds:
+a hash of the id jumps to its shard, and one shard more takes rows only into itself.
 """
 
 from __future__ import annotations
 
-import bisect
-
 import numpy as np
 import pyarrow as pa
 from pyspark import TaskContext
@@ -31,7 +30,7 @@ def keyed(df: DataFrame, text: str = "text", doc_id: str = "doc_id") -> DataFram
     whole = F.coalesce(F.col(text), F.lit(""))
     half = lambda c: F.shiftrightunsigned(c, 33)
     key = F.shiftleft(half(F.xxhash64(whole)), 31).bitwiseOR(half(F.xxhash64(F.lit(3), F.col(doc_id))))
-    return df.select(F.col(doc_id).alias("doc_id"), (F.octet_length(whole) + ROW_BYTES).cast("bigint").alias("size"), F.crc32(whole.cast("binary")).alias("text_crc32"), key.alias("key"))
+    return df.select(F.col(doc_id).alias("doc_id"), (F.octet_length(whole) + ROW_BYTES).cast("bigint").alias("size"), F.crc32(whole.cast("binary")).alias("text_crc32"), key.alias("key"), F.xxhash64(F.lit(11), F.col(doc_id)).alias("own"))
 
 
 def bounds(rows: DataFrame, shards: int, weight: str, tolerance: float) -> list[int]:
@@ -67,42 +66,60 @@ def bounds(rows: DataFrame, shards: int, weight: str, tolerance: float) -> list[
     return [max(out[: i + 1]) for i in range(len(out))]
 
 
+def jumped(keys: np.ndarray, shards: int) -> np.ndarray:
+    """The shard of each 64-bit key: a row moves from shard count n to n + 1 with probability 1 / (n + 1), and then to the new shard.
+
+    Jumps over all counts at which a row stays, so a key takes about log(shards) steps.
+    """
+    state, now, ahead = keys.astype(np.uint64), np.full(len(keys), -1, np.int64), np.zeros(len(keys), np.int64)
+    open_ = np.arange(len(keys))
+    while len(open_):
+        now[open_] = ahead[open_]
+        state[open_] = state[open_] * np.uint64(0xDA942042E4DD58B5) + np.uint64(1)
+        share = ((state[open_] >> np.uint64(33)) + np.uint64(1)).astype(np.float64) / (1 << 31)
+        ahead[open_] = np.minimum((now[open_] + 1) / share, 1 << 40).astype(np.int64)
+        open_ = open_[ahead[open_] < shards]
+    return now
+
+
 def shard(df: DataFrame, shards: int = 40, law: str = "bytes", tolerance: float | None = None, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
     """``doc_id``, ``size``, ``text_crc32``, ``law``, ``shard`` and ``slot`` (0, 1, ... in the shard, in key order) of each row.
 
-    ``law`` is "bytes" (tolerance: 0.2 % of a shard) or "rows" (exact). One row larger than a shard makes the shards as
+    ``law`` is "bytes" (tolerance: 0.2 % of a shard), "rows" (exact) or "key" (by the id alone; ``grown_shard`` is the shard with one
+    more, null under the other laws). One row larger than a shard makes the shards as
     equal as whole rows allow. Equal rows stay and follow each other; rows alike in text and id share a key, which
     is not divided. A null id is an id like others. An empty table gives no rows.
     """
-    if law not in ("bytes", "rows"):
+    if law not in ("bytes", "rows", "key"):
         raise ValueError(f"no such law: {law}")
     spark = df.sparkSession
     rows, _ = saved(spark, keyed(df, text, doc_id).withColumn("one", F.lit(1)), "shard-keys")
     release(spark)
-    cuts = bounds(rows, shards, "size" if law == "bytes" else "one", (0.002 if law == "bytes" else 0.0) if tolerance is None else tolerance)
+    cuts = [] if law == "key" else bounds(rows, shards, "size" if law == "bytes" else "one", (0.002 if law == "bytes" else 0.0) if tolerance is None else tolerance)
 
-    schema = T.StructType([rows.schema["doc_id"], T.StructField("size", T.LongType()), T.StructField("text_crc32", T.LongType()), T.StructField("shard", T.IntegerType()), T.StructField("place", T.IntegerType()), T.StructField("local", T.LongType())])
+    schema = T.StructType([rows.schema["doc_id"], T.StructField("size", T.LongType()), T.StructField("text_crc32", T.LongType()), T.StructField("shard", T.IntegerType()), T.StructField("place", T.IntegerType()), T.StructField("local", T.LongType()), T.StructField("grown_shard", T.IntegerType())])
 
     def number(batches):
         place, edge, count = TaskContext.get().partitionId(), np.array(cuts, np.int64), dict()
         for b in batches:
-            where = np.searchsorted(edge, b.column(3).to_numpy(zero_copy_only=False), "right").astype(np.int32)
+            key, grown = b.column(3).to_numpy(zero_copy_only=False), pa.nulls(b.num_rows, pa.int32())
+            if law == "key":
+                own = b.column(4).to_numpy(zero_copy_only=False).view(np.uint64)
+                where, grown = jumped(own, shards).astype(np.int32), pa.array(jumped(own, shards + 1).astype(np.int32))
+            else:
+                where = np.searchsorted(edge, key, "right").astype(np.int32)
             local = np.empty(len(where), np.int64)
             for s in np.unique(where).tolist():
                 at = np.flatnonzero(where == s)
                 local[at] = count.get(s, 0) + np.arange(len(at))
                 count[s] = count.get(s, 0) + len(at)
-            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), b.column(2), pa.array(where), pa.array(np.full(len(where), place, np.int32)), pa.array(local)], names=schema.names)
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), b.column(2), pa.array(where), pa.array(np.full(len(where), place, np.int32)), pa.array(local), grown], names=schema.names)
 
-    ordered = rows.select("doc_id", "size", "text_crc32", "key").repartitionByRange("key", "doc_id").sortWithinPartitions("key", "doc_id")
+    ordered = rows.select("doc_id", "size", "text_crc32", "key", "own").repartitionByRange("key", "doc_id").sortWithinPartitions("key", "doc_id")
     placed, _ = saved(spark, ordered.mapInArrow(number, schema), "shard-rows")
     counts = placed.groupBy("shard", "place").agg(F.count("*").alias("n"))
     before = F.coalesce(F.sum("n").over(Window.partitionBy("shard").orderBy("place").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
     # at most one row for each task and each bound
     starts = counts.select("shard", "place", before.alias("before"))
-    return placed.join(F.broadcast(starts), ["shard", "place"]).select("doc_id", "size", "text_crc32", F.lit(law).alias("law"), "shard", (F.col("before") + F.col("local")).alias("slot"))
-
+    return placed.join(F.broadcast(starts), ["shard", "place"]).select("doc_id", "size", "text_crc32", F.lit(law).alias("law"), "shard", (F.col("before") + F.col("local")).alias("slot"), "grown_shard")
 
-def shard_of(key: int, cuts: list[int]) -> int:
-    """Shard of one key, for lookups outside Spark."""
-    return bisect.bisect_right(cuts, key)
