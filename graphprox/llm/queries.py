@@ -41,7 +41,7 @@ def op2_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op3_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return suffix_dedup.without_repeats(_table(spark, sf_dir, "documents"), length=400)
+    return suffix_dedup.without_repeats(_table(spark, sf_dir, "documents"), length=400, passage=suffix_dedup.PASSAGE)
 
 
 def op4_embedding_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -53,7 +53,7 @@ def op5_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op6_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return sharding.shard(_table(spark, sf_dir, "documents"), shards=40, law="bytes").withColumn("grown_shard", F.lit(None).cast("int"))
+    return sharding.shard(_table(spark, sf_dir, "documents"), shards=40, law="bytes")
 
 
 def op7_bpe_round_trip(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -14,7 +14,7 @@ picked it; every window is in one segment, and equal windows are in segments wit
    bucket whole.
 
 The rounds read and write tables in order, and only segments with a repeated anchor are ever read as bytes. Texts are told apart by
-id, 64-bit hash and length; segments by two 64-bit hashes.
+id, 64-bit hash and length; segments with one anchor by a 64-bit BLAKE2 digest of their bytes.
 """
 
 from __future__ import annotations
@@ -28,16 +28,18 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from ._components import release
-from ._text import Rolling, blocks, drop_path, saved
+from ._text import Rolling, Scratch, blocks, drop_path, saved
 from .embedding_dedup import groups_of
 
 LENGTH, ANCHOR = 400, 96
+#: Bytes from which a repeated stretch counts as a passage: fifty words in most languages with an alphabet take more.
+PASSAGE = 250
 BUCKET = 48
 _OFFSET_BITS = 12
 
 
-def segments(data: np.ndarray, offs: np.ndarray, length: int, anchor: int, kmer: Rolling, whole: Rolling):
-    """(row, first window's start in the row, windows - 1, anchor's offset from it, anchor hash, segment hash) of each segment."""
+def segments(data: np.ndarray, offs: np.ndarray, length: int, anchor: int, kmer: Rolling):
+    """(row, first window's start in the row, windows - 1, anchor's offset from it, anchor hash, segment digest) of each segment."""
     n, w = len(data), length - anchor + 1
     none = [np.zeros(0, np.int64)] * 4 + [np.zeros(0, np.uint64)] * 2
     if n < length:
@@ -67,7 +69,9 @@ def segments(data: np.ndarray, offs: np.ndarray, length: int, anchor: int, kmer:
     first = np.flatnonzero(new)
     last = np.concatenate([first[1:], [len(row)]]) - 1
     lo, hi, a, row = start[first], start[last], pick[first], row[first]
-    return row, lo - offs[row], hi - lo, a - lo, hashes[a], whole.span(whole.prefix(data), lo, hi + length)
+    raw = memoryview(data.tobytes())
+    digest = b"".join([hashlib.blake2b(raw[x:y], digest_size=8).digest() for x, y in zip(lo.tolist(), (hi + length).tolist())])
+    return row, lo - offs[row], hi - lo, a - lo, hashes[a], np.frombuffer(digest, np.uint64)
 
 
 def longest_agreements(bucket: np.ndarray, columns: np.ndarray, present: np.ndarray, length: int) -> tuple[np.ndarray, np.ndarray]:
@@ -124,9 +128,9 @@ def _anchored(df: DataFrame, length: int, anchor: int) -> DataFrame:
     schema = "did bigint, tk bigint, n bigint, ah bigint, sh bigint, pos bigint"
 
     def run(batches):
-        kmer, whole = Rolling(3), Rolling(5)
+        kmer = Rolling(3)
         for part, data, offs in blocks(batches):
-            row, lo, span, off, ah, sh = segments(data, offs, length, anchor, kmer, whole)
+            row, lo, span, off, ah, sh = segments(data, offs, length, anchor, kmer)
             pick = pa.array(row)
             pos = lo << (2 * _OFFSET_BITS) | span << _OFFSET_BITS | off
             yield pa.RecordBatch.from_arrays([part.column(0).take(pick), part.column(1).take(pick), pa.array(np.diff(offs)[row]), pa.array(ah.view(np.int64)), pa.array(sh.view(np.int64)), pa.array(pos)], names=["did", "tk", "n", "ah", "sh", "pos"])
@@ -178,7 +182,7 @@ def _by_columns(rows: DataFrame, length: int, anchor: int) -> DataFrame:
     return rows.repartition("ah").sortWithinPartitions("ah").mapInArrow(run, "did bigint, tk bigint, n bigint, s bigint, e bigint")
 
 
-def _by_halves(spark, rows: DataFrame, length: int) -> list[DataFrame]:
+def _by_halves(scratch: Scratch, rows: DataFrame, length: int) -> list[DataFrame]:
     """Marks from large buckets, by counting what windows at similar anchor offsets have in common."""
     marks = []
     item = rows.select("ah", "did", "tk", "n", (_start() + _off()).alias("a"), _off().alias("o2"), (_off() - _span()).alias("o1"), _off().alias("off"), "bytes")
@@ -193,20 +197,20 @@ def _by_halves(spark, rows: DataFrame, length: int) -> list[DataFrame]:
             common = F.lit(0).cast("bigint")
         own = F.substring("bytes", (F.col("off") - F.col("o2") + 1).cast("int"), (F.col("o2") - F.col("o1") + length).cast("int"))
         cut = cut.withColumn("common", common).withColumn("h1", F.xxhash64("o1", "o2", own)).withColumn("h2", F.xxhash64(F.lit(7), own))
-        cut, path = saved(spark, cut, "window-halves")
+        cut, path = saved(scratch.spark, cut, "window-halves")
         alike = cut.groupBy("ah", "q", "common", "h1", "h2").agg(F.count("*").alias("c"), F.min(F.struct("did", "tk", "n", "a")).alias("one"))
-        alike, _ = saved(spark, alike, "alike")
+        alike = scratch.saved(alike, "alike")
         varied = alike.groupBy("ah", "q", "common").agg(F.count("*").alias("d"))
         keys = ["ah", "q", "common", "h1", "h2"]
-        full, _ = saved(spark, cut.drop("bytes").join(alike.where("c > 1").select(*keys), keys).select("did", "tk", "n", (F.col("a") - F.col("o2")).alias("s"), (F.col("a") - F.col("o1") + length).alias("e")), "marks")
-        marks.append(full)
+        marks.append(scratch.saved(cut.drop("bytes").join(alike.where("c > 1").select(*keys), keys).select("did", "tk", "n", (F.col("a") - F.col("o2")).alias("s"), (F.col("a") - F.col("o1") + length).alias("e")), "marks"))
         if b == 0:
+            drop_path(scratch.spark, path)
             break
         open_ = alike.join(varied.where("d > 1").select("ah", "q", "common"), ["ah", "q", "common"]).select("ah", "q", "common", "h1", "h2", "one.did", "one.tk", "one.n", "one.a")
         item = cut.join(open_, [*keys, "did", "tk", "n", "a"]).select("ah", "did", "tk", "n", "a", "o2", "o1", "off", "bytes")
-        item, _ = saved(spark, item, "windows")
-        drop_path(spark, path)
-        release(spark)
+        item = scratch.saved(item, "windows")
+        drop_path(scratch.spark, path)
+        release(scratch.spark)
         if item.isEmpty():
             break
     return marks
@@ -217,10 +221,15 @@ def repeated_spans(df: DataFrame, length: int = LENGTH, text: str = "text", doc_
 
     ``did`` is the id (the smallest long for null), ``tk`` the text's 64-bit hash, ``n`` its bytes; ``spans`` lists (s, e), not yet merged.
     """
+    return _spans(keyed_texts(df, text, doc_id), length, anchor)[0]
+
+
+def _spans(base: DataFrame, length: int, anchor: int) -> tuple[DataFrame, str]:
+    """:func:`repeated_spans` of (did, tk, text) rows, where ``text`` may be binary, and the path of the table."""
     if not anchor < length < 1 << _OFFSET_BITS:
         raise ValueError("length must be above the anchor's and under 4096")
-    spark = df.sparkSession
-    base = keyed_texts(df, text, doc_id)
+    spark = base.sparkSession
+    scratch = Scratch(spark)
     found, found_path = saved(spark, _anchored(base.where(F.octet_length("text") >= length), length, anchor), "segments")
     release(spark)
     counts = found.groupBy("ah", "sh").agg(F.count("*").alias("c"))
@@ -252,19 +261,56 @@ def repeated_spans(df: DataFrame, length: int = LENGTH, text: str = "text", doc_
             yield pa.RecordBatch.from_arrays([ah, sh, *[part.column(k).take(pick) for k in (0, 1, 3)], pos, pa.array([raw[a:z] for a, z in zip(start.tolist(), end.tolist())], pa.binary()), d], names=["ah", "sh", "did", "tk", "n", "pos", "bytes", "d"])
 
     schema = "ah bigint, sh bigint, did bigint, tk bigint, n bigint, pos bigint, bytes binary, d bigint"
-    pieces, _ = saved(spark, asked.select("did", "tk", "text", "n", "wanted").mapInArrow(fetch, schema), "segment-bytes")
+    pieces = scratch.saved(asked.select("did", "tk", "text", "n", "wanted").mapInArrow(fetch, schema), "segment-bytes")
     release(spark)
     marks = [whole, _by_columns(pieces.where(F.col("d") <= BUCKET).drop("d"), length, anchor)]
     large = pieces.where(F.col("d") > BUCKET).dropDuplicates(["ah", "sh"])
     if not large.isEmpty():
-        marks += _by_halves(spark, large, length)
+        marks += _by_halves(scratch, large, length)
     every = marks[0]
     for m in marks[1:]:
         every = every.unionByName(m)
-    spans, _ = saved(spark, every.distinct().groupBy("did", "tk", "n").agg(F.collect_list(F.struct("s", "e")).alias("spans")), "repeat-spans")
+    spans, path = saved(spark, every.distinct().groupBy("did", "tk", "n").agg(F.collect_list(F.struct("s", "e")).alias("spans")), "repeat-spans")
     drop_path(spark, hits_path)
+    scratch.clear()
+    release(spark)
+    return spans, path
+
+
+def _within(base: DataFrame, short: DataFrame, length: int, anchor: int) -> DataFrame:
+    """:func:`repeated_spans` for ``length``, from ``short``, those for a smaller length.
+
+    Each longer repeat lies in a run of bytes that the shorter ones cover, and so does its other place; only these runs are searched.
+    """
+    spark = base.sparkSession
+    scratch = Scratch(spark)
+    joined = base.select("did", "tk", "text").join(short.hint("merge"), ["did", "tk"]).where(F.octet_length("text") == F.col("n"))
+
+    def cut(batches):
+        for part, data, offs in blocks(batches, "text"):
+            raw = data.tobytes()
+            rows, starts, runs = [], [], []
+            for k, listed in enumerate(part.column(4)):
+                for s, e in _merged(listed.as_py()):
+                    if e - s >= length:
+                        rows.append(k)
+                        starts.append(s)
+                        runs.append(raw[int(offs[k]) + s : int(offs[k]) + e])
+            pick = pa.array(rows, pa.int64())
+            yield pa.RecordBatch.from_arrays([*(part.column(k).take(pick) for k in (0, 1, 3)), pa.array(starts, pa.int64()), pa.array(runs, pa.binary())], names=["did", "tk", "n", "at", "text"])
+
+    found = joined.select("did", "tk", "text", "n", "spans").mapInArrow(cut, "did bigint, tk bigint, n bigint, at bigint, text binary")
+    found = scratch.saved(found.select("did", "tk", "n", "at", F.xxhash64("tk", "n", "at").alias("rk"), "text"), "covered-runs")
+    release(spark)
+    long, path = _spans(found.select("did", F.col("rk").alias("tk"), "text"), length, anchor)
+    scratch.paths.append(path)
+    places = found.select("did", "tk", "n", "at", "rk").distinct()
+    moved = places.join(long.select("did", F.col("tk").alias("rk"), "spans"), ["did", "rk"])
+    moved = moved.select("did", "tk", "n", F.transform("spans", lambda x: F.struct((x["s"] + F.col("at")).alias("s"), (x["e"] + F.col("at")).alias("e"))).alias("spans"))
+    out, _ = saved(spark, moved.groupBy("did", "tk", "n").agg(F.flatten(F.collect_list("spans")).alias("spans")), "repeat-spans")
+    scratch.clear()
     release(spark)
-    return spans
+    return out
 
 
 def keyed_texts(df: DataFrame, text: str, doc_id: str, *more: str) -> DataFrame:
@@ -282,18 +328,27 @@ def _merged(spans) -> list[tuple[int, int]]:
     return [(a, b) for a, b in out]
 
 
-def without_repeats(df: DataFrame, length: int = LENGTH, text: str = "text", doc_id: str = "doc_id", keep: tuple[str, ...] = ("doc_id",), with_text: bool = False) -> DataFrame:
+def without_repeats(df: DataFrame, length: int = LENGTH, text: str = "text", doc_id: str = "doc_id", keep: tuple[str, ...] = ("doc_id",), with_text: bool = False, passage: int | None = None) -> DataFrame:
     """``keep`` columns, ``n_bytes``, ``n_removed``, ``n_spans``, ``kept_sha256`` and with ``with_text`` the ``kept_text``.
 
     Each byte covered by a ``length``-byte string that also starts anywhere else is removed, judged on the input. Null and empty texts
     have none; rows alike in id and text are two places of one string. ``kept_text`` leaves out a character that was cut.
-    One row out for each row in; columns outside ``keep`` and the text are dropped.
+    With ``passage``, a smaller number of bytes: also ``n_passages`` and ``passage_bytes``, the runs of bytes covered by strings
+    of that length that start elsewhere too, which stay. One row out for each row in; columns outside ``keep`` and the text are dropped.
     """
-    spans = repeated_spans(df, length, text, doc_id)
     base = keyed_texts(df.select(*{*keep, text, doc_id}), text, doc_id, *[F.col(c).alias(f"k{i}") for i, c in enumerate(keep)])
-    joined = base.join(spans.hint("merge"), ["did", "tk"], "left").select(*[f"k{i}" for i in range(len(keep))], "text", F.when(F.octet_length("text") == F.col("n"), F.col("spans")).alias("spans"))
-    wide = len(keep)
-    schema = T.StructType([*[T.StructField(c, df.schema[c].dataType) for c in keep], T.StructField("n_bytes", T.LongType()), T.StructField("n_removed", T.LongType()), T.StructField("n_spans", T.LongType()), T.StructField("kept_sha256", T.StringType()), *([T.StructField("kept_text", T.StringType())] if with_text else [])])
+    wide, more = len(keep), passage is not None and passage < length
+    if more:
+        short, _ = _spans(base.select("did", "tk", "text"), passage, min(ANCHOR, passage - 1))
+        spans = _within(base, short, length, ANCHOR)
+    else:
+        spans, _ = _spans(base.select("did", "tk", "text"), length, min(ANCHOR, length - 1))
+    joined = base.join(spans.hint("merge"), ["did", "tk"], "left").withColumn("own", F.when(F.octet_length("text") == F.col("n"), F.col("spans"))).drop("spans", "n")
+    if more:
+        joined = joined.join(short.hint("merge"), ["did", "tk"], "left").withColumn("passages", F.when(F.octet_length("text") == F.col("n"), F.col("spans")))
+    joined = joined.select(*[f"k{i}" for i in range(wide)], "text", "own", *(["passages"] if more else []))
+    schema = T.StructType([*[T.StructField(c, df.schema[c].dataType) for c in keep], T.StructField("n_bytes", T.LongType()), T.StructField("n_removed", T.LongType()), T.StructField("n_spans", T.LongType()), T.StructField("kept_sha256", T.StringType())])
+    schema = T.StructType([*schema.fields, *([T.StructField("n_passages", T.LongType()), T.StructField("passage_bytes", T.LongType())] if more else []), *([T.StructField("kept_text", T.StringType())] if with_text else [])])
 
     def run(batches):
         for part, data, offs in blocks(batches, "text"):
@@ -310,6 +365,9 @@ def without_repeats(df: DataFrame, length: int = LENGTH, text: str = "text", doc
                 if with_text:
                     texts.append(kept.decode("utf-8", "ignore"))
             cols = [*part.columns[:wide], pa.array(np.diff(offs)), pa.array(removed, pa.int64()), pa.array(runs, pa.int64()), pa.array(sha, pa.string())]
+            if more:
+                found = [_merged(listed.as_py() or []) for listed in part.column(wide + 2)]
+                cols += [pa.array([len(x) for x in found], pa.int64()), pa.array([sum(e - s for s, e in x) for x in found], pa.int64())]
             yield pa.RecordBatch.from_arrays(cols + ([pa.array(texts, pa.string())] if with_text else []), names=schema.names)
 
     return joined.mapInArrow(run, schema)

@@ -14,6 +14,7 @@ from tokenizers import Tokenizer
 
 from graphprox.llm import bpe, decontaminate, embedding_dedup, jaccard_join, language_id, sharding, suffix_dedup, token_counts, token_files, toxicity
 from graphprox.llm._chains import marginals, viterbi
+from graphprox.llm import _text
 from graphprox.llm._text import blocks
 
 TOKENIZER = P.path("byte_bpe_50k.json")
@@ -51,15 +52,62 @@ def test_tokens_equal_the_library(spark, library):
     assert {r.doc_id: r.text for r in back} == {i: t or "" for i, t in enumerate(texts)}
 
 
-def test_prefix_counts(library):
-    e = bpe.encoder(TOKENIZER)
-    for t in random_texts(40, 3)[:43]:
+def test_prefix_counts(spark, library):
+    e, texts = bpe.encoder(TOKENIZER), random_texts(40, 3)[:44]
+    full = [[len(library.encode((t or "")[:k], add_special_tokens=False).ids) for k in range(len(t or "") + 1)] for t in texts]
+    for t, counts in zip(texts, full):
         c = token_counts.PrefixCounts(e, t)
-        for k in range(len(t or "") + 1):
-            part = (t or "")[:k]
-            if part.endswith("<") or "<|" in part:
-                continue
-            assert c.at(len(part.encode())) == len(library.encode(part, add_special_tokens=False).ids)
+        at = [len((t or "")[:k].encode()) for k in range(len(t or "") + 1)]
+        assert c.every() == (at, counts)
+        for budget in (0, 1, 2, 5, 9):
+            assert c.longest_within(budget) == at[max(k for k, n in enumerate(counts) if n <= budget)]
+    for r in token_counts.token_counts(frame(spark, texts), TOKENIZER, limit=7, table=True).collect():
+        t, counts = texts[r.doc_id] or "", full[r.doc_id]
+        at = [len(t[:k].encode()) for k in range(len(t) + 1)]
+        assert (r.prefix_bytes, r.prefix_tokens) == (at, counts) and r.within_bytes == at[max(k for k, n in enumerate(counts) if n <= 7)]
+
+
+def thue_morse(n):
+    """Two strings of n letters that every polynomial hash modulo a power of two takes for one."""
+    s = "a"
+    while len(s) < n:
+        s += s.translate({97: "b", 98: "a"})
+    return s, s.translate({97: "b", 98: "a"})
+
+
+@pytest.mark.parametrize("size", [1024, 4096])
+def test_strings_that_polynomials_confuse(spark, library, size):
+    x, y = thue_morse(size)
+    df = frame(spark, [x, y, x]).repartition(1)
+    counts = {r.doc_id: r.n_tokens for r in token_counts.token_counts(df, TOKENIZER).collect()}
+    trips = {r.doc_id: r.ids_sha256 for r in bpe.round_trip(df, TOKENIZER).collect()}
+    for i, t in enumerate((x, y, x)):
+        ids = library.encode(t, add_special_tokens=False).ids
+        assert counts[i] == len(ids) and trips[i] == hashlib.sha256(",".join(map(str, ids)).encode()).hexdigest()
+    data, offs = np.frombuffer((x + y).encode(), np.uint8), np.array([0, size, 2 * size])
+    ids, at = bpe.Encoder(TOKENIZER, True).encode(data, offs)
+    assert [ids[at[k] : at[k + 1]].tolist() for k in (0, 1)] == [library.encode(t, add_special_tokens=False).ids for t in (x, y)]
+    got = {r.doc_id: (r.class_id, r.n_links) for r in jaccard_join.near_texts(df).collect()}
+    assert got == {0: (0, 1), 1: (1, 0), 2: (0, 1)}
+    hits = {r.doc_id: len(r.hit_spans) for r in decontaminate.contamination(df, spark.createDataFrame([(0, y)], "item_id bigint, text string")).collect()}
+    assert hits == {0: 0, 1: 2, 2: 0}
+    texts = ["start " + x + " end", "other " + y, "third " + y]
+    cut = suffix_dedup.brute_force(texts, 400)
+    for r in suffix_dedup.without_repeats(frame(spark, texts)).collect():
+        assert (r.n_removed, r.n_spans) == (sum(e - s for s, e in cut[r.doc_id]), len(cut[r.doc_id]))
+
+
+def test_distinct_strings_with_equal_keys(monkeypatch):
+    """Strings whose keys are forced to meet are still told apart."""
+    rng = random.Random(2)
+    texts = [bytes(rng.choice(b"ab\0") for _ in range(rng.choice([0, 1, 2, 7, 8, 9, 16, 17, 63, 64, 65, 130]))) for _ in range(3000)]
+    ends = np.cumsum([len(t) for t in texts])
+    starts, data = ends - [len(t) for t in texts], np.frombuffer(b"".join(texts), np.uint8)
+    keys = _text.string_keys
+    for mask in ((1 << 64) - 1, 3):
+        monkeypatch.setattr(_text, "string_keys", lambda d, s, e, w=None, m=mask: np.where(e - s > 8, keys(d, s, e, w) & np.uint64(m), keys(d, s, e, w)))
+        where, number = _text.distinct_strings(data, starts, ends)
+        assert len(where) == len(set(texts)) and all(texts[where[n]] == t for n, t in zip(number, texts))
 
 
 def test_stream_encoder_keeps_little(library):
@@ -84,6 +132,29 @@ def test_token_files(spark, library, tmp_path):
         ids = np.array([*library.encode(t or "", add_special_tokens=False).ids, 0], "<u4")
         assert (r.start, r.n_tokens, r.ids_crc32) == (start, len(ids), zlib.crc32(ids.tobytes()))
         start += len(ids)
+    with pytest.raises(ValueError):
+        token_files.write_tokens(df.withColumn("doc_id", F.lit("a")), path + "2", TOKENIZER)
+    token_files.write_tokens(df.limit(0), path + "3", TOKENIZER)
+    assert token_files.read_tokens(spark, path + "3").count() == 0
+
+
+def test_selective_token_reads(spark, tmp_path):
+    """Few documents: the bounds and the columns reach the scan, positions stay those of the whole, pages carry indexes."""
+    df = spark.createDataFrame([(i, f"text {i} " * 40) for i in range(3000)], "doc_id bigint, text string").repartition(3)
+    path = "file://" + str(tmp_path / "ids")
+    token_files.write_tokens(df, path, TOKENIZER, row_group_bytes=64 << 10, page_bytes=4 << 10)
+    whole = {r.doc_id: (r.start, r.ids) for r in token_files.read_tokens(spark, path).collect()}
+    some = token_files.read_tokens(spark, path, 1200, 1210)
+    assert {r.doc_id: (r.start, r.ids) for r in some.collect()} == {i: whole[i] for i in range(1200, 1211)}
+    plan = some.select("doc_id", "n_tokens")._jdf.queryExecution().executedPlan().toString()
+    assert "GreaterThanOrEqual(doc_id,1200)" in plan and "LessThanOrEqual(doc_id,1210)" in plan and "ids:" not in plan.split("ReadSchema")[1].split("\n")[0]
+    import pyarrow.parquet as pq
+
+    for f in (tmp_path / "ids").glob("*.parquet"):
+        meta = pq.ParquetFile(f).metadata
+        assert meta.num_row_groups > 1
+        ids = [meta.row_group(0).column(k) for k in range(meta.num_columns) if meta.row_group(0).column(k).path_in_schema.startswith("ids")][0]
+        assert ids.has_offset_index and meta.row_group(0).column(0).has_column_index and any("DICTIONARY" in e for e in ids.encodings)
 
 
 def test_sharding(spark):
@@ -104,6 +175,13 @@ def test_sharding(spark):
     for r in sharding.shard(df, 7, law="rows").collect():
         counts[r.shard] += 1
     assert max(counts) - min(counts) <= 1
+    by_key = {r.doc_id: r for r in sharding.shard(df, 7, law="key").collect()}
+    more = {r.doc_id: r.shard for r in sharding.shard(df.repartition(2), 8, law="key").collect()}
+    assert len(by_key) == len(texts) and all(r.grown_shard == more[i] and more[i] in (r.shard, 7) for i, r in by_key.items())
+    assert {r.shard for r in by_key.values()} == set(range(7)) and 0 < sum(x == 7 for x in more.values()) < len(texts) / 4
+    for s in range(7):
+        assert sorted(r.slot for r in by_key.values() if r.shard == s) == list(range(sum(r.shard == s for r in by_key.values())))
+    assert sharding.shard(df.limit(0), 8).count() == 0
 
 
 def brute_vectors(rows, threshold):
@@ -134,6 +212,9 @@ def test_vectors(spark):
     df = spark.createDataFrame(rows, "vec_id bigint, embedding array<float>, label int")
     got = {r.vec_id: (r.n_links, r.component_id) for r in embedding_dedup.near_vectors(df).collect()}
     assert got == brute_vectors(rows, 0.93)
+    huge = [(i, [x * 1e300 if x is not None else None for x in v] if v else v, label) for i, v, label in rows]
+    doubles = spark.createDataFrame(huge, "vec_id bigint, embedding array<double>, label int")
+    assert {r.vec_id: (r.n_links, r.component_id) for r in embedding_dedup.near_vectors(doubles).collect()} == got
     assert embedding_dedup.near_vectors(df.limit(0)).count() == 0
 
 
@@ -175,6 +256,18 @@ def test_repeats(spark, bucket, monkeypatch):
     assert [found.get(k, []) for k in keys] == suffix_dedup.brute_force(texts, 40)
 
 
+def test_repeats_of_two_lengths(spark):
+    rng = random.Random(12)
+    part = lambda n: "".join(rng.choice("abcdefgh ñ") for _ in range(n))
+    long, short = part(150), part(70)
+    texts = [part(40) + rng.choice([long, short, long[30:], short[5:] + long, ""]) + part(rng.randint(0, 60)) for _ in range(50)] + [None, "", "x" * 300]
+    texts += [texts[0], long + short + long]
+    rows = {r.doc_id: r for r in suffix_dedup.without_repeats(frame(spark, texts), length=120, passage=50).collect()}
+    for i, (cut, all_) in enumerate(zip(suffix_dedup.brute_force(texts, 120), suffix_dedup.brute_force(texts, 50))):
+        assert (rows[i].n_removed, rows[i].n_spans) == (sum(e - s for s, e in cut), len(cut))
+        assert (rows[i].passage_bytes, rows[i].n_passages) == (sum(e - s for s, e in all_), len(all_))
+
+
 def test_repeats_digest(spark):
     same = "".join(random.Random(1).choice("abcdef é") for _ in range(700))
     texts = ["start " + same + " end", "other " + same, "short", None, ""]
@@ -230,6 +323,26 @@ def test_viterbi_and_marginals_by_enumeration():
         assert np.allclose(p[a:b, 1], one / total)
 
 
+@pytest.mark.parametrize("labels", [3, 300])
+def test_viterbi_with_few_and_many_labels(labels, monkeypatch):
+    import graphprox.llm._chains as chains
+
+    rng = np.random.default_rng(5)
+    first, scores = np.array([0, 0, 40, 41, 90]), rng.standard_normal((90, labels)) * 2
+    both = []
+    for bound in (0, 1000):
+        monkeypatch.setattr(chains, "MANY_LABELS", bound)
+        both.append(viterbi(scores, first, 2.5) if labels <= 255 or not bound else both[0])
+    assert (both[0] == both[1]).all()
+    for a, b in zip(first, first[1:]):
+        if b > a:
+            value = scores[a].copy()
+            for k in range(a + 1, b):
+                value = np.maximum(value, value.max() - 2.5) + scores[k]
+            path = both[0][a:b]
+            assert np.isclose(scores[np.arange(a, b), path].sum() - 2.5 * (path[1:] != path[:-1]).sum(), value.max())
+
+
 def test_segments_do_not_matter(monkeypatch):
     import graphprox.llm._chains as chains
 
@@ -280,6 +393,52 @@ def test_toxicity(spark):
     assert {r.score for r in toxicity.score(docs, empty).collect()} == {0.0}
 
 
+def test_awkward_tables(spark):
+    """Null and repeated ids, null, empty and long texts, other columns with the operators' names, and tables without rows."""
+    long = " ".join(f"word{i}" for i in range(5000))
+    rows = [(None, "some text here"), (None, None), (7, "one two"), (7, "one two"), (7, "three"), (8, ""), (9, long)]
+    df = spark.createDataFrame([(i, t, "en", "x", 1, "y", "z") for i, t in rows], DOCS)
+    labels = spark.createDataFrame([(7, 1), (9, 0), (None, 1), (8, None)], "doc_id bigint, toxic int")
+    items = spark.createDataFrame([(1, "one two"), (None, "three"), (2, None)], "item_id bigint, text string")
+    empty, no_labels = df.limit(0), labels.limit(0)
+    field, model = toxicity.train(df, labels), language_id.train(df)
+    runs = {
+        "toxicity": lambda d: toxicity.score(d, field),
+        "counts": lambda d: token_counts.token_counts(d, TOKENIZER),
+        "repeats": lambda d: suffix_dedup.without_repeats(d, passage=250),
+        "near": lambda d: jaccard_join.near_texts(d),
+        "shards": lambda d: sharding.shard(d, 3),
+        "trip": lambda d: bpe.round_trip(d, TOKENIZER),
+        "language": lambda d: language_id.predict(d, model),
+        "leaks": lambda d: decontaminate.contamination(d, items),
+    }
+    got = {name: run(df).collect() for name, run in runs.items()}
+    for name, out in got.items():
+        assert sorted((r.doc_id for r in out), key=str) == sorted((i for i, _ in rows), key=str), name
+        assert runs[name](empty).count() == 0, name
+    assert {r.score for r in toxicity.score(df, toxicity.train(empty, no_labels)).collect()} == {0.0}
+    assert sorted(len(r["items"]) for r in got["leaks"] if r.doc_id == 7) == [0, 1, 1]
+    links = {r.doc_id: [] for r in got["near"]}
+    for r in got["near"]:
+        links[r.doc_id].append((r.class_id, r.component_id, r.n_links))
+    assert sorted(links[7]) == [(7, 7, 0), (7, 7, 1), (7, 7, 1)]
+
+
+@pytest.mark.parametrize("name,least", [("op1_toxicity", 0.85), ("op9_language_id", 0.95)])
+def test_held_out_accuracy(spark, name, least):
+    from graphprox.llm import queries
+
+    folder = "/root/testdata/sf0.001"
+    rows = {r.doc_id: r for r in queries.QUERIES[name](spark, folder).collect()}
+    docs = spark.read.parquet(folder + "/documents.parquet")
+    assert len(rows) == docs.count()
+    if name == "op1_toxicity":
+        pairs = [(rows[r.doc_id].predicted, r.toxic) for r in spark.read.parquet(folder + "/labels.parquet").collect() if r.toxic is not None and rows[r.doc_id].held_out]
+    else:
+        pairs = [(rows[r.doc_id].lang_pred, r.lang) for r in docs.select("doc_id", "lang").collect() if r.lang and rows[r.doc_id].held_out and rows[r.doc_id].lang_pred != "und"]
+    assert np.mean([a == b for a, b in pairs]) >= least
+
+
 def test_blocks():
     b = pa.record_batch({"text": ["é", None, "", "abc", "x" * 50]})
     parts = [(p.num_rows, bytes(d), o.tolist()) for p, d, o in blocks([b], limit=6)]

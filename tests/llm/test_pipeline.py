@@ -43,6 +43,29 @@ def test_stages(spark, corpus):
     assert set(kept["token_ids"]) == set(kept["benchmark_passages"])
 
 
+def test_passages_of_fifty_words(spark, corpus):
+    """A passage of 51 short words in two documents goes from both; one of 30 words stays."""
+    rng = random.Random(4)
+    say = lambda n: " ".join("".join(rng.choice("aeioutnsr") for _ in range(rng.randint(3, 6))) for _ in range(n))
+    long, short = say(51), say(30)
+    texts = [say(40) + " " + long + " " + say(50), long + " " + say(60), say(30) + " " + short + " " + say(30), say(30) + " " + short]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")
+    got = {r.doc_id: r.text for r in dict(pipeline.STAGES)["repeated_passages"](spark, docs, corpus[0]).collect()}
+    assert (got[2], got[3]) == (texts[2], texts[3])
+    assert all(long not in got[i] for i in (0, 1)) and len(got[0]) > 300
+
+
+def test_repeated_ids_and_rows(spark, corpus):
+    """Documents that share an id are judged by their own texts; rows alike in all are one document."""
+    rng = random.Random(5)
+    say = lambda n: " ".join("".join(rng.choice("aeioutnsr") for _ in range(5)) for _ in range(n))
+    a, b, c = say(40), say(40), say(40)
+    rows = [(1, a), (1, b), (2, b), (3, c), (3, c), (None, a), (None, None), (4, ""), (5, "")]
+    stage = dict(pipeline.STAGES)["near_duplicates"]
+    got = sorted(map(tuple, stage(spark, spark.createDataFrame(rows, "doc_id bigint, text string"), corpus[0]).collect()), key=str)
+    assert got == sorted([(None, a), (1, b), (3, c), (None, None), (4, ""), (5, "")], key=str)
+
+
 def test_empty_table(spark, corpus):
     folder, _ = corpus
     docs = spark.read.parquet(folder + "/documents.parquet").limit(0)
