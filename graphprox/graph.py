@@ -9,8 +9,8 @@ from pyspark.sql import functions as F
 
 from .session import Scratch, release, saved
 
-#: A node with more edges than this, and than a thousandth of all, is a hub in the rounds of :func:`star_components`.
-HUB_EDGES = 1000
+#: A node with more edges than this, and than a thousandth of all, is a hub in the rounds of :func:`star_components`; with fewer edges in all there is none.
+HUB_EDGES = 100_000
 
 
 @dataclass
