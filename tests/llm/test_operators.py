@@ -1,6 +1,7 @@
 """The text operators against libraries, brute force and SQL, and on nulls, empty and long texts, ties, repeats and empty tables."""
 
 import hashlib
+import os
 import random
 import zlib
 
@@ -13,9 +14,10 @@ from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
 from graphprox.llm import bpe, decontaminate, embedding_dedup, jaccard_join, language_id, sharding, suffix_dedup, token_counts, token_files, toxicity
-from graphprox.llm._chains import marginals, viterbi
 from graphprox.llm import _text
+from graphprox.llm._chains import marginals, viterbi
 from graphprox.llm._text import blocks
+from graphprox.llm.collection_transform import CollectionTransform
 
 TOKENIZER = P.path("byte_bpe_50k.json")
 BITS = ["a", "b", " ", "  ", "\n", "'s", "'re", "'", "s", "1", "23", "é", "ß", "中文", "😀", "　", ".", "!!", "<|endoftext|>", "<|", "x'd", "aaaa", "the", " of", "ing", "́", "٣"]
@@ -256,6 +258,22 @@ def test_repeats(spark, bucket, monkeypatch):
     assert [found.get(k, []) for k in keys] == suffix_dedup.brute_force(texts, 40)
 
 
+def test_collection_transform(tmp_path):
+    """Symbols, common prefixes and places against sorted suffixes, and the repeats read off them against brute force."""
+    rng = random.Random(3)
+    for trial in range(15):
+        texts = ["".join(rng.choice("abc") for _ in range(rng.randint(0, 30))) for _ in range(rng.randint(0, 9))]
+        texts += texts[:1]
+        raw = [t.encode() for t in texts]
+        c = CollectionTransform(raw, str(tmp_path))
+        rows = sorted(((tuple(b + 1 for b in t[o:]) + (0, i), i, o) for i, t in enumerate(raw) for o in range(len(t) + 1)))
+        assert c.column("places").tolist() == [i << 32 | o for _, i, o in rows]
+        assert c.column("symbols").tolist() == [raw[i][o - 1] if o else -1 for _, i, o in rows]
+        ends = [raw[i][o:] for _, i, o in rows]
+        assert c.column("common").tolist() == [len(os.path.commonprefix([a, b])) for a, b in zip([b"", *ends], ends)]
+        assert c.repeats(5) == suffix_dedup.brute_force(texts, 5)
+
+
 def test_repeats_of_two_lengths(spark):
     rng = random.Random(12)
     part = lambda n: "".join(rng.choice("abcdefgh ñ") for _ in range(n))
