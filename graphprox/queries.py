@@ -767,9 +767,12 @@ def stream_topk_snapshots(spark, sf_dir):
 
 @query("WITH f AS (SELECT min(ts::DATE) AS day FROM events) SELECT count(*)::BIGINT AS events, count(*) FILTER (ts::DATE = day)::BIGINT AS late FROM events, f")
 def stream_late_rows(spark, sf_dir):
-    """The first day comes after all others: the watermark is past it, and the stream says how many rows it left out."""
+    """The first day comes after all others: the watermark is past it, and the stream says how many rows it left out.
+
+    Rows are late by the watermark that the batch before began with, so the other days come in two batches.
+    """
     first = spark.read.parquet(f"{sf_dir}/events.parquet").agg(F.min(F.to_date("ts"))).first()[0]
-    days = stream.in_slices(spark, sf_dir, F.when(F.to_date("ts") == F.lit(first), 1).otherwise(0))
+    days = stream.in_slices(spark, sf_dir, F.when(F.to_date("ts") == F.lit(first), 2).when(F.dayofmonth("ts") <= 15, 0).otherwise(1))
     once = days.withColumn("at", F.col("ts").cast("timestamp")).withWatermark("at", stream.LATE).dropDuplicatesWithinWatermark(["event_id"])
     late = stream.late_rows(once, "late")
     return load_table(spark, sf_dir, "events").agg(F.count("*").alias("events")).withColumn("late", F.lit(late).cast("bigint"))
