@@ -93,8 +93,11 @@ def interval_edges(left: DataFrame, right: DataFrame, seconds: int = 10) -> Data
     return a.join(b.withColumnRenamed("k", "k2"), (F.col("k") == F.col("k2")) & near & (F.col("src") < F.col("dst")))
 
 
-def live_degrees(edges: DataFrame, idle_ms: int = 3_600_000) -> DataFrame:
-    """(node, degree) updates from an edge stream, with state per node and a time-out."""
+def live_degrees(edges: DataFrame, idle_ms: int | None = None) -> DataFrame:
+    """(node, degree) updates from an edge stream, with state per node; with ``idle_ms`` a node that rests so long is forgotten.
+
+    A stream with that time-out has always another batch to run, so it is for queries that are not meant to end.
+    """
 
     def update(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
         if state.hasTimedOut:
@@ -102,11 +105,12 @@ def live_degrees(edges: DataFrame, idle_ms: int = 3_600_000) -> DataFrame:
             return
         n = (state.get[0] if state.exists else 0) + sum(len(b) for b in batches)
         state.update((n,))
-        state.setTimeoutDuration(idle_ms)
+        if idle_ms is not None:
+            state.setTimeoutDuration(idle_ms)
         yield pd.DataFrame({"node": [key[0]], "degree": [n]})
 
     ends = edges.select(F.explode(F.array("src", "dst")).alias("node"))
-    return ends.groupBy("node").applyInPandasWithState(update, "node bigint, degree bigint", "n bigint", "update", GroupStateTimeout.ProcessingTimeTimeout)
+    return ends.groupBy("node").applyInPandasWithState(update, "node bigint, degree bigint", "n bigint", "update", GroupStateTimeout.NoTimeout if idle_ms is None else GroupStateTimeout.ProcessingTimeTimeout)
 
 
 def on_each_snapshot(events: DataFrame, query: Callable[[DataFrame, int], DataFrame], name: str, mode: str = "append") -> DataFrame:
