@@ -14,7 +14,6 @@ from graphprox.llm import bpe, decontaminate, jaccard_join, language_id, suffix_
 from graphprox.llm._text import saved, ship
 
 TOKENIZER = "byte_bpe_50k.json"
-PASSAGE_BYTES = 400
 
 
 def _carried(docs: DataFrame) -> tuple[DataFrame, list[str], str, str]:
@@ -37,19 +36,24 @@ def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each group of documents linked by similarity 0.8 and more, that with the smallest id stays."""
+    """Of each group of documents linked by similarity 0.8 and more, that with the smallest id stays.
+
+    Documents go by a hash of id and text, so those that share an id are judged apart; rows alike in both are one document.
+    """
     ship(spark)
     rows, names, text, doc_id = _carried(docs)
-    found = jaccard_join.near_texts(rows, text=text, doc_id=doc_id)
-    gone = found.where(F.col("doc_id") != F.col("component_id")).select(F.col("doc_id").alias(doc_id)).distinct()
-    return rows.join(gone.hint("merge"), doc_id, "left_anti").select(*names).toDF(*docs.columns)
+    rows = rows.withColumn("key", F.xxhash64(doc_id, text))
+    found = jaccard_join.near_texts(rows, text=text, doc_id="key").select(F.col("doc_id").alias("key"), "component_id").distinct()
+    first = found.join(rows.select("key", F.col(doc_id).alias("id")).distinct().hint("merge"), "key").groupBy("component_id").agg(F.min(F.struct("id", "key")).alias("one"))
+    kept = rows.join(first.select("one.key").hint("merge"), "key", "left_semi").dropDuplicates(["key"])
+    return kept.select(*names).toDF(*docs.columns)
 
 
 def repeated_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Passages of 400 bytes and more that stand in several places are cut out of all of them; every document stays, with the rest."""
+    """Passages of 250 bytes and more, some fifty words, that stand in several places are cut out of all of them; every document stays, with the rest."""
     ship(spark)
     rows, names, text, doc_id = _carried(docs)
-    cut = suffix_dedup.without_repeats(rows, PASSAGE_BYTES, text=text, doc_id=doc_id, keep=tuple(names), with_text=True)
+    cut = suffix_dedup.without_repeats(rows, suffix_dedup.PASSAGE, text=text, doc_id=doc_id, keep=tuple(names), with_text=True)
     changed = {text: F.when(F.col("n_removed") > 0, F.col("kept_text")).otherwise(F.col(text))}
     if "n_chars" in docs.columns:
         chars = names[docs.columns.index("n_chars")]
