@@ -25,10 +25,11 @@ RUNS, COORDINATES = 4, 64
 SMALL_NODE = 96
 #: Equal sketch bytes, of 64, for a likely link: 3.5 deviations below the mean at similarity 0.8.
 LIKELY = 40
-#: A node whose largest child holds this share of it is not divided any more.
-DENSE = 0.6
+#: A node is not divided any more if in ``AGREE`` of ``TRIED`` coordinates this share of its sets has the sketch byte of one of ``DRAWN`` sets.
+DENSE, TRIED, AGREE, DRAWN = 0.6, 8, 6, 3
 MAX_DEPTH = 12
-CHUNK = 128
+#: Sets, and bytes of them, in a chunk of a large cluster.
+CHUNK, CHUNK_BYTES = 1024, 4 << 20
 _MASK = np.uint64((1 << 48) - 1)
 _rng = np.random.default_rng(41)
 _STEP = _rng.integers(1 << 62, 1 << 63, WORDS, dtype=np.uint64) | np.uint64(1)
@@ -100,6 +101,21 @@ def _profiles(df: DataFrame, text: str, doc_id: str) -> DataFrame:
     return df.select(F.col(doc_id).cast("bigint").alias("id"), F.col(text).alias("text")).mapInArrow(run, schema)
 
 
+def _tree(linked: np.ndarray) -> list[tuple[int, int]]:
+    """Spanning-forest edges of a symmetric matrix of links, a row at a time."""
+    left, edges = np.ones(len(linked), bool), []
+    for root in range(len(linked)):
+        todo = [root] if left[root] else []
+        left[root] = False
+        while todo:
+            p = todo.pop()
+            new = np.flatnonzero(linked[p] & left).tolist()
+            left[new] = False
+            edges += [(p, q) for q in new]
+            todo += new
+    return edges
+
+
 def _likely(nodes: DataFrame) -> DataFrame:
     """Sketch links in small nodes: spanning-forest edges (a, b) from rows (node, c, sketch)."""
 
@@ -137,36 +153,33 @@ def _clusters(spark, classes: DataFrame, lasting: Scratch) -> DataFrame:
         edges = got if edges is None else edges.unionByName(got)
 
     sketches = classes.select("c", "sketch")
-    now = classes.select("c", F.explode("roots").alias("node"), F.lit(-1).cast("bigint").alias("above"))
-    parents = None
-    for _ in range(MAX_DEPTH):
+    # ``used`` has a bit for each coordinate between the root and the node: there all its sets agree already
+    now = classes.select("c", F.posexplode("roots").alias("at", "node")).select("c", "node", F.expr("shiftleft(1L, at)").alias("used"))
+    tried = F.expr(f"slice(array_sort(transform(filter(sequence(0, {COORDINATES - 1}), i -> shiftright(used, i) & 1 = 0), i -> struct(xxhash64(node, i) AS h, i AS at))), 1, {TRIED}).at")
+    for depth in range(MAX_DEPTH + 1):
         now = scratch.saved(now, "nodes")
-        sizes = now.groupBy("node").agg(F.count("*").alias("n"), F.first("above").alias("above")).where("n > 1")
-        sizes = scratch.saved(sizes, "node-sizes")
-        dense = None
-        if parents is not None:
-            fullest = sizes.groupBy("above").agg(F.max("n").alias("most"))
-            dense = parents.join(fullest, parents.node == fullest.above).where(F.col("most") >= DENSE * F.col("n")).select(parents.node.alias("above"))
-            # all of a node that splitting does not divide: its children hang together, member by member
-            dense = scratch.saved(dense, "dense-nodes")
-            hub = now.join(dense, "above", "left_semi").groupBy("above").agg(F.min("c").alias("b"))
-            add(now.join(dense, "above", "left_semi").join(hub, "above").select(F.col("c").alias("a"), "b"))
-            sizes = sizes.join(dense, "above", "left_anti")
+        sizes = scratch.saved(now.groupBy("node").agg(F.count("*").alias("n"), F.first("used").alias("used")).where("n > 1"), "node-sizes")
         small = now.join(sizes.where(F.col("n") <= SMALL_NODE).select("node"), "node")
         add(_likely(small.select("node", "c").join(sketches, "c").select("node", "c", "sketch")))
-        big = sizes.where(F.col("n") > SMALL_NODE).select("node", "n")
-        big = scratch.saved(big, "big-nodes")
+        big = scratch.saved(sizes.where(F.col("n") > SMALL_NODE).select("node", "n", tried.alias("tried")), "big-nodes")
         release(spark)
         if big.isEmpty():
             break
-        one = F.pmod(F.xxhash64("node", F.lit(1)), F.lit(COORDINATES)).cast("int")
-        two = F.pmod(one + 1 + F.pmod(F.xxhash64("node", F.lit(2)), F.lit(COORDINATES - 1)).cast("int"), F.lit(COORDINATES))
-        child = F.explode(F.array(*[F.xxhash64("node", at, F.substring("sketch", at + 1, F.lit(1))) for at in (one, two)]))
-        now = now.join(big.select("node"), "node").join(sketches, "c").select("c", child.alias("node"), F.col("node").alias("above"))
-        parents = big
-    else:
-        hub = now.groupBy("above").agg(F.min("c").alias("b"))
-        add(now.join(hub, "above").select(F.col("c").alias("a"), "b"))
+        dense, members = big.select("node"), scratch.saved(now.join(big.select("node", "n", "tried"), "node").join(sketches, "c"), "node-members")
+        if depth < MAX_DEPTH:
+            # one coordinate alone may agree because of one passage: a shingle of low hash is the least of most sets that hold it
+            drawn = scratch.saved(members.groupBy("node").agg(*[F.min_by("sketch", F.xxhash64("c", F.lit(r))).alias(f"r{r}") for r in range(DRAWN)]), "drawn")
+            at = [F.get("tried", F.lit(t)) + 1 for t in range(TRIED)]
+            same = [[F.count_if(F.substring("sketch", x, F.lit(1)) == F.substring(f"r{r}", x, F.lit(1))).alias(f"s{t}_{r}") for r in range(DRAWN)] for t, x in enumerate(at)]
+            shares = members.join(drawn, "node").groupBy("node").agg(F.count("*").alias("n"), *[x for xs in same for x in xs])
+            agree = sum((F.greatest(*[F.col(f"s{t}_{r}") for r in range(DRAWN)]) >= DENSE * F.col("n")).cast("int") for t in range(TRIED))
+            dense = shares.where(agree >= AGREE).select("node")
+        dense = scratch.saved(dense, "dense-nodes")
+        together = members.join(dense, "node", "left_semi").select("node", "c")
+        add(together.join(together.groupBy("node").agg(F.min("c").alias("b")), "node").select(F.col("c").alias("a"), "b"))
+        split = big.join(dense, "node", "left_anti").select("node", F.explode(F.slice("tried", 1, 2)).alias("at"))
+        child = F.xxhash64("node", "at", F.substring("sketch", F.col("at") + 1, F.lit(1)))
+        now = members.join(split, "node").select("c", child.alias("node"), F.expr("used | shiftleft(1L, at)").alias("used"))
     found = lasting.saved(components(spark, edges), "clusters")
     scratch.clear()
     return found
@@ -188,13 +201,14 @@ def near_texts(df: DataFrame, text: str = "text", doc_id: str = "doc_id", numera
     rows = lasting.saved(_profiles(df, text, doc_id), "set-profiles")
     usable = F.col("k1").isNotNull() & F.col("id").isNotNull()
     # a class goes by a hash of its set, since ids may repeat
-    classes = rows.where(usable).groupBy("k1", "k2").agg(F.xxhash64("k1", "k2").alias("c"), F.min("id").alias("least"), F.count("*").alias("m"), F.first("roots").alias("roots"), F.first("sketch").alias("sketch"))
+    classes = rows.where(usable).groupBy("k1", "k2").agg(F.xxhash64("k1", "k2").alias("c"), F.min("id").alias("least"), F.count("*").alias("m"), F.first("n").alias("size"), F.first("roots").alias("roots"), F.first("sketch").alias("sketch"))
     classes = lasting.saved(classes, "set-classes")
     release(spark)
     clusters = _clusters(spark, classes, scratch)
     release(spark)
-    sizes = clusters.groupBy("component").agg(F.count("*").alias("n"))
-    members = clusters.join(sizes, "component").join(classes.select("k1", "k2", "m", "least", F.col("c").alias("node")), "node").select(F.col("least").alias("id"), F.col("node").alias("c"), "component", "n", "k1", "k2", "m")
+    members = clusters.join(classes.select("k1", "k2", "m", "size", "least", F.col("c").alias("node")), "node")
+    chunks = F.ceil(F.greatest(F.count("*") / CHUNK, F.sum(F.col("size").cast("bigint")) * 6 / CHUNK_BYTES)).cast("int")
+    members = members.join(members.groupBy("component").agg(chunks.alias("k")), "component").select(F.col("least").alias("id"), F.col("node").alias("c"), "component", "k", "k1", "k2", "m")
     wanted = scratch.saved(members, "cluster-members")
     texts = df.select(F.col(doc_id).cast("bigint").alias("id"), F.col(text).alias("text")).join(wanted.hint("merge"), "id")  # one plan at every size: a broadcast here would end as the corpus grows
 
@@ -208,10 +222,10 @@ def near_texts(df: DataFrame, text: str = "text", doc_id: str = "doc_id", numera
             raw = np.ascontiguousarray(values).view(np.uint8).reshape(-1, 8)[:, :6].tobytes()
             packed = pa.array([raw[6 * a : 6 * b] for a, b in zip(at[keep].tolist(), at[keep + 1].tolist())], pa.binary())
             chosen = part.take(pa.array(keep))
-            yield pa.RecordBatch.from_arrays([chosen.column(0), chosen.column(4), chosen.column(5), chosen.column(6), packed], names=["c", "component", "n", "m", "shingles"])
+            yield pa.RecordBatch.from_arrays([chosen.column(0), chosen.column(4), chosen.column(5), chosen.column(6), packed], names=["c", "component", "k", "m", "shingles"])
 
-    dealt = texts.select("c", "text", "k1", "k2", "component", "n", "m").mapInArrow(sets, "c bigint, component bigint, n bigint, m bigint, shingles binary")
-    dealt = dealt.withColumn("k", F.ceil(F.col("n") / CHUNK).cast("int")).withColumn("mine", F.pmod(F.xxhash64(F.lit(9), "c"), F.col("k")).cast("int"))
+    dealt = texts.select("c", "text", "k1", "k2", "component", "k", "m").mapInArrow(sets, "c bigint, component bigint, k int, m bigint, shingles binary")
+    dealt = dealt.withColumn("mine", F.pmod(F.xxhash64(F.lit(9), "c"), F.col("k")).cast("int"))
     dealt = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("k") - 1)))
     dealt = dealt.select("component", F.least("mine", "other").alias("i"), F.greatest("mine", "other").alias("j"), "mine", "c", "m", "shingles")
 
@@ -239,25 +253,28 @@ def near_texts(df: DataFrame, text: str = "text", doc_id: str = "doc_id", numera
                 if not len(code):
                     continue
                 code = np.cumsum(np.concatenate([[False], code[1:] != code[:-1]]))
-                common = np.zeros((len(at), len(at)))
-                for lo in range(0, int(code[-1]) + 1, 8192):
-                    a, z = np.searchsorted(code, [lo, lo + 8192])
-                    x = np.zeros((len(at), min(8192, int(code[-1]) + 1 - lo)), np.float32)
+                one = np.flatnonzero(mine[at] == i[s])
+                two = one if i[s] == j[s] else np.flatnonzero(mine[at] == j[s])
+                if not len(one) or not len(two):
+                    continue
+                common, wide = np.zeros((len(one), len(two))), max(1 << 10, (1 << 22) // len(at))
+                for lo in range(0, int(code[-1]) + 1, wide):
+                    a, z = np.searchsorted(code, [lo, lo + wide])
+                    x = np.zeros((len(at), min(wide, int(code[-1]) + 1 - lo)), np.float32)
                     x[owner[a:z], code[a:z] - lo] = 1
-                    common += x @ x.T
-                ok = common * (numerator + denominator) >= numerator * (size[:, None] + size[None, :])
+                    common += x[one] @ x[two].T
+                near = common * (numerator + denominator) >= numerator * (size[one][:, None] + size[two][None, :])
+                ok = np.zeros((len(at), len(at)), bool)
+                ok[np.ix_(one, two)] = near
+                ok[np.ix_(two, one)] = near.T
                 np.fill_diagonal(ok, False)
-                if i[s] != j[s]:
-                    ok &= mine[at][:, None] != mine[at][None, :]
                 linked = ok @ m[at]
                 hit = np.flatnonzero(linked)
                 who += c[at[hit]].tolist()
                 links += linked[hit].tolist()
-                f = _Forest(len(at))
-                for p, q in zip(*np.nonzero(np.triu(ok))):
-                    f.join(int(p), int(q))
-                left += [int(c[at[p]]) for p, _ in f.edges]
-                right += [int(c[at[q]]) for _, q in f.edges]
+                edges = _tree(ok)
+                left += [int(c[at[p]]) for p, _ in edges]
+                right += [int(c[at[q]]) for _, q in edges]
             yield pa.RecordBatch.from_arrays([pa.array(who + left, pa.int64()), pa.array([None] * len(who) + right, pa.int64()), pa.array(links + [0] * len(left), pa.int64())], names=["a", "b", "links"])
 
     met = dealt.repartitionByRange("component", "i", "j").sortWithinPartitions("component", "i", "j").mapInArrow(test, "a bigint, b bigint, links bigint")

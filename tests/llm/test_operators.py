@@ -244,6 +244,41 @@ def test_jaccard(spark):
     assert jaccard_join.near_texts(df.limit(0)).count() == 0
 
 
+def test_a_passage_in_common_makes_no_cluster(spark, monkeypatch):
+    """Texts that share a passage and no more: in some coordinates most of them agree, but they must not all be compared."""
+    rng = random.Random(11)
+    passage = " ".join(f"p{i}" for i in range(44))
+    texts = [passage + " " + " ".join(f"x{rng.randrange(10**9)}" for _ in range(100)) for _ in range(1500)]
+    sizes, whole = [], jaccard_join._clusters
+
+    def watched(*args):
+        got = whole(*args)
+        sizes.extend(r["count"] for r in got.groupBy("component").count().collect())
+        return got
+
+    monkeypatch.setattr(jaccard_join, "_clusters", watched)
+    assert {r.n_links for r in jaccard_join.near_texts(frame(spark, texts)).collect()} == {0}
+    assert max(sizes, default=0) <= jaccard_join.SMALL_NODE
+
+
+@pytest.mark.parametrize("limit", [{"CHUNK": 50}, {"CHUNK_BYTES": 20_000}])
+def test_links_across_chunks(spark, monkeypatch, limit):
+    """A large group of near copies in several chunks: each text's number of links as brute force counts it."""
+    rng = random.Random(12)
+    base, texts = [f"b{i}" for i in range(120)], []
+    for _ in range(230):
+        copy = list(base)
+        for _ in range(rng.randint(0, 4)):
+            copy[rng.randrange(120)] = f"y{rng.randrange(10**9)}"
+        texts.append(" ".join(copy))
+    sets = [{t[i : i + 5] for i in range(len(t) - 4)} for t in (tuple(x.split()) for x in texts)]
+    links = [[k != j and 9 * len(a & b) >= 4 * (len(a) + len(b)) for k, b in enumerate(sets)] for j, a in enumerate(sets)]
+    for name, value in limit.items():
+        monkeypatch.setattr(jaccard_join, name, value)
+    got = {r.doc_id: r.n_links for r in jaccard_join.near_texts(frame(spark, texts)).collect()}
+    assert got == {j: sum(x) for j, x in enumerate(links)} and min(got.values()) < max(got.values())
+
+
 @pytest.mark.parametrize("bucket", [2, 1000])
 def test_repeats(spark, bucket, monkeypatch):
     monkeypatch.setattr(suffix_dedup, "BUCKET", bucket)
