@@ -1,9 +1,10 @@
 """Set similarity join over word shingles: chosen-path recursion, small buckets by brute force, exact check.
 
-Equal sets are a class and stand once, with their number. Each of ``RUNS`` runs begins with all classes in one node
-and splits a node on two sampled coordinates of the sets' minhash vectors, that is on sampled shared shingles.
-A pair at the threshold agrees on a coordinate with probability 0.8, so with two of them a run keeps it with
-probability 0.94 at any depth, and four runs miss 2 in 100,000. A node of few sets is compared by sketches; a node that splitting
+Equal sets are a class and stand once, with their number. Each of ``RUNS`` runs begins with all classes in the nodes
+of two sampled coordinates of the sets' minhash vectors, that is of sampled shared shingles, and divides a node by ``SPLITS`` pairs of further coordinates.
+A pair at the threshold agrees on a coordinate with probability 0.8 and on two with 0.64, so with three of these a run keeps it with
+probability 0.93 at any depth, and four runs miss 2 in 100,000; sets that agree on less than 0.57 of the coordinates become fewer with each level. A node of
+up to ``TASK_NODE`` sets is divided to the end in one task, larger ones by joins. Few sets are compared by sketches; a node that splitting
 does not divide holds near copies and becomes one cluster. Sketch links and such nodes give clusters; each class is in
 one cluster, and all its pairs are checked on the whole sets, in pairs of chunks where the cluster is large.
 """
@@ -23,6 +24,10 @@ from .embedding_dedup import _Forest, groups_of
 WORDS = 5
 RUNS, COORDINATES = 4, 64
 SMALL_NODE = 96
+#: Sets of a node that one task divides: 64 bytes each.
+TASK_NODE = 4096
+#: Children of each set where a node is divided; each child takes two coordinates.
+SPLITS = 3
 #: Equal sketch bytes, of 64, for a likely link: 3.5 deviations below the mean at similarity 0.8.
 LIKELY = 40
 #: A node is not divided any more if in ``AGREE`` of ``TRIED`` coordinates this share of its sets has the sketch byte of one of ``DRAWN`` sets.
@@ -116,13 +121,41 @@ def _tree(linked: np.ndarray) -> list[tuple[int, int]]:
     return edges
 
 
+def _divided(x: np.ndarray, node: int, used: int) -> list[tuple[int, int]]:
+    """Likely links of one node, by sketches (rows of ``x``): spanning-forest edges. ``used`` has a bit for each coordinate that agrees already."""
+    f, todo = _Forest(len(x)), [(np.arange(len(x)), used, 0)]
+    rng = np.random.default_rng([node & 0xFFFFFFFF, node >> 32 & 0xFFFFFFFF])
+    while todo:
+        rows, used, depth = todo.pop()
+        if len(rows) <= SMALL_NODE:
+            y = x[rows]
+            for p, q in _tree((y[:, None, :] == y[None, :, :]).sum(2) >= LIKELY):
+                f.join(int(rows[p]), int(rows[q]))
+            continue
+        tried = rng.permutation([t for t in range(COORDINATES) if not used >> t & 1])[:TRIED]
+        y = x[np.ix_(rows, tried)]
+        drawn = y[rng.permutation(len(rows))[:DRAWN]]
+        share = (y[:, None, :] == drawn[None, :, :]).mean(0).max(0)
+        if depth == MAX_DEPTH or (share >= DENSE).sum() >= AGREE:
+            for q in rows[1:].tolist():
+                f.join(int(rows[0]), q)
+            continue
+        for k in range(SPLITS):
+            key = y[:, 2 * k].astype(np.int32) << 8 | y[:, 2 * k + 1]
+            order = np.argsort(key, kind="stable")
+            cuts = np.flatnonzero(np.diff(key[order])) + 1
+            now = used | 1 << int(tried[2 * k]) | 1 << int(tried[2 * k + 1])
+            todo += [(part, now, depth + 1) for part in np.split(rows[order], cuts) if len(part) > 1]
+    return f.edges
+
+
 def _likely(nodes: DataFrame) -> DataFrame:
-    """Sketch links in small nodes: spanning-forest edges (a, b) from rows (node, c, sketch)."""
+    """Sketch links in nodes of up to TASK_NODE sets: spanning-forest edges (a, b) from rows (node, c, used, sketch)."""
 
     def run(batches):
         for b, starts in groups_of(batches, 1):
-            c = b.column(1).to_numpy(zero_copy_only=False)
-            x = np.frombuffer(b"".join(b.column(2).to_pylist()), np.uint8).reshape(-1, COORDINATES)
+            node, c, used = (b.column(k).to_numpy(zero_copy_only=False) for k in range(3))
+            x = np.frombuffer(b"".join(b.column(3).to_pylist()), np.uint8).reshape(-1, COORDINATES)
             left, right = [], []
             for s, e in zip(starts.tolist(), starts[1:].tolist()):
                 if e - s == 2:
@@ -132,10 +165,7 @@ def _likely(nodes: DataFrame) -> DataFrame:
                     continue
                 if e - s < 2:
                     continue
-                f = _Forest(e - s)
-                for p, q in zip(*np.nonzero(np.triu((x[s:e, None, :] == x[None, s:e, :]).sum(2) >= LIKELY, 1))):
-                    f.join(int(p), int(q))
-                for p, q in f.edges:
+                for p, q in _divided(x[s:e], int(node[s]), int(used[s]) & (1 << 64) - 1):
                     left.append(c[s + p])
                     right.append(c[s + q])
             yield pa.RecordBatch.from_arrays([pa.array(left, pa.int64()), pa.array(right, pa.int64())], names=["a", "b"])
@@ -159,27 +189,30 @@ def _clusters(spark, classes: DataFrame, lasting: Scratch) -> DataFrame:
     for depth in range(MAX_DEPTH + 1):
         now = scratch.saved(now, "nodes")
         sizes = scratch.saved(now.groupBy("node").agg(F.count("*").alias("n"), F.first("used").alias("used")).where("n > 1"), "node-sizes")
-        small = now.join(sizes.where(F.col("n") <= SMALL_NODE).select("node"), "node")
-        add(_likely(small.select("node", "c").join(sketches, "c").select("node", "c", "sketch")))
-        big = scratch.saved(sizes.where(F.col("n") > SMALL_NODE).select("node", "n", tried.alias("tried")), "big-nodes")
+        small = now.join(sizes.where(F.col("n") <= TASK_NODE).select("node"), "node")
+        add(_likely(small.join(sketches, "c").select("node", "c", "used", "sketch")))
+        big = scratch.saved(sizes.where(F.col("n") > TASK_NODE).select("node", tried.alias("tried")), "big-nodes")
         release(spark)
         if big.isEmpty():
             break
-        dense, members = big.select("node"), scratch.saved(now.join(big.select("node", "n", "tried"), "node").join(sketches, "c"), "node-members")
+        members = scratch.saved(now.join(big, "node").join(sketches, "c"), "node-members")
+        shares = members.groupBy("node").agg(F.min("c").alias("b"), F.lit(True).alias("dense"))
         if depth < MAX_DEPTH:
             # one coordinate alone may agree because of one passage: a shingle of low hash is the least of most sets that hold it
-            drawn = scratch.saved(members.groupBy("node").agg(*[F.min_by("sketch", F.xxhash64("c", F.lit(r))).alias(f"r{r}") for r in range(DRAWN)]), "drawn")
+            drawn = members.groupBy("node").agg(F.min("c").alias("b"), *[F.min_by("sketch", F.xxhash64("c", F.lit(r))).alias(f"r{r}") for r in range(DRAWN)])
+            drawn = scratch.saved(drawn, "drawn")
             at = [F.get("tried", F.lit(t)) + 1 for t in range(TRIED)]
             same = [[F.count_if(F.substring("sketch", x, F.lit(1)) == F.substring(f"r{r}", x, F.lit(1))).alias(f"s{t}_{r}") for r in range(DRAWN)] for t, x in enumerate(at)]
-            shares = members.join(drawn, "node").groupBy("node").agg(F.count("*").alias("n"), *[x for xs in same for x in xs])
+            shares = members.join(drawn, "node").groupBy("node").agg(F.first("b").alias("b"), F.count("*").alias("n"), *[x for xs in same for x in xs])
             agree = sum((F.greatest(*[F.col(f"s{t}_{r}") for r in range(DRAWN)]) >= DENSE * F.col("n")).cast("int") for t in range(TRIED))
-            dense = shares.where(agree >= AGREE).select("node")
-        dense = scratch.saved(dense, "dense-nodes")
-        together = members.join(dense, "node", "left_semi").select("node", "c")
-        add(together.join(together.groupBy("node").agg(F.min("c").alias("b")), "node").select(F.col("c").alias("a"), "b"))
-        split = big.join(dense, "node", "left_anti").select("node", F.explode(F.slice("tried", 1, 2)).alias("at"))
-        child = F.xxhash64("node", "at", F.substring("sketch", F.col("at") + 1, F.lit(1)))
-        now = members.join(split, "node").select("c", child.alias("node"), F.expr("used | shiftleft(1L, at)").alias("used"))
+            shares = shares.select("node", "b", (agree >= AGREE).alias("dense"))
+        dense = scratch.saved(shares.where("dense").select("node", "b"), "dense-nodes")
+        add(members.join(dense, "node").select(F.col("c").alias("a"), "b"))
+        parts = F.array(*[F.slice("tried", 2 * k + 1, 2) for k in range(SPLITS)])
+        split = members.join(dense, "node", "left_anti").select("c", "node", "used", "sketch", F.explode(parts).alias("at"))
+        one, two = F.get("at", F.lit(0)), F.get("at", F.lit(1))
+        child = F.xxhash64("node", one, F.substring("sketch", one + 1, F.lit(1)), two, F.substring("sketch", two + 1, F.lit(1)))
+        now = split.select("c", child.alias("node"), F.expr("used | shiftleft(1L, at[0]) | shiftleft(1L, at[1])").alias("used"))
     found = lasting.saved(components(spark, edges), "clusters")
     scratch.clear()
     return found

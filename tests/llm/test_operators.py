@@ -261,6 +261,29 @@ def test_a_passage_in_common_makes_no_cluster(spark, monkeypatch):
     assert max(sizes, default=0) <= jaccard_join.SMALL_NODE
 
 
+@pytest.mark.parametrize("task_node", [None, 96])
+def test_nodes_of_texts_with_a_common_passage_do_not_multiply(spark, monkeypatch, task_node):
+    """Near copies among texts that share a passage: all links found, by tasks or by joins, and sets are not copied level by level."""
+    rng = random.Random(13)
+    passage, texts = " ".join(f"p{i}" for i in range(60)), []
+    for _ in range(700):
+        own = [f"x{rng.randrange(10**9)}" for _ in range(80)]
+        texts += [f"{passage} {' '.join(own)}", f"{passage} {' '.join(own[:-2])}"]
+    if task_node:
+        monkeypatch.setattr(jaccard_join, "TASK_NODE", task_node)
+    rows, save = [], jaccard_join.Scratch.saved
+
+    def watched(self, df, name="step"):
+        got = save(self, df, name)
+        if name == "nodes":
+            rows.append(got.count())
+        return got
+
+    monkeypatch.setattr(jaccard_join.Scratch, "saved", watched)
+    assert {r.doc_id: (r.component_id, r.n_links) for r in jaccard_join.near_texts(frame(spark, texts)).collect()} == {i: (i // 2 * 2, 1) for i in range(len(texts))}
+    assert task_node or sum(rows) == 2 * jaccard_join.RUNS * len(texts)
+
+
 @pytest.mark.parametrize("limit", [{"CHUNK": 50}, {"CHUNK_BYTES": 20_000}])
 def test_links_across_chunks(spark, monkeypatch, limit):
     """A large group of near copies in several chunks: each text's number of links as brute force counts it."""
