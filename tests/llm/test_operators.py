@@ -140,6 +140,23 @@ def test_token_files(spark, library, tmp_path):
     assert token_files.read_tokens(spark, path + "3").count() == 0
 
 
+def test_classes_beyond_the_planes_in_use():
+    import sys
+    import unicodedata
+
+    assert not any(unicodedata.category(chr(c))[0] in "LN" for c in range(bpe.LAST_PLANE, sys.maxunicode + 1))
+
+
+def test_library_answers_stay_arrays(library, monkeypatch):
+    """Pieces learned in one call, special ones between plain ones: the library's tokens, and no list for each piece."""
+    e = bpe.Encoder(TOKENIZER, True)
+    pieces = [b" the", b"<|endoftext|>", b" tokenizations", "中文".encode(), b"<|endoftext|>", b" ", b"  \n"]
+    lens, flat = e._by_library(pieces)
+    assert flat.dtype == np.int32 and lens.sum() == len(flat)
+    assert [x.tolist() for x in np.split(flat, np.cumsum(lens)[:-1])] == [library.encode(p.decode(), add_special_tokens=False).ids for p in pieces]
+    assert e._by_library([b"<|endoftext|>"])[1].tolist() == library.encode("<|endoftext|>", add_special_tokens=False).ids
+
+
 def test_selective_token_reads(spark, tmp_path):
     """Few documents: the bounds and the columns reach the scan, positions stay those of the whole, pages carry indexes."""
     df = spark.createDataFrame([(i, f"text {i} " * 40) for i in range(3000)], "doc_id bigint, text string").repartition(3)
