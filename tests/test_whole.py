@@ -154,3 +154,25 @@ def test_term_sentence_keeps_frequent_rare_and_foreign_terms(spark, tmp_path):
     names = sorted({w for t, _ in texts if t for w in t.lower().split()})
     want = {(names.index(a), names.index(b)) for x in lists for a, b in combinations(x, 2)}
     assert {(r.src, r.dst) for r in queries.QUERIES["graph_term_sentence"](spark, str(tmp_path)).collect()} == want
+
+
+def test_hash_graph_of_any_size(spark, tmp_path, monkeypatch):
+    """Keys beyond the modulus and more rows than an all-pairs builder accepts: every pair that the polynomial keeps."""
+    from graphprox.sources import builders
+
+    keys = [*range(0, 120, 3), *range(10_000, 10_030), 20_014, 123_456]
+    spark.createDataFrame([(k,) for k in keys], "p_partkey bigint").write.parquet(f"{tmp_path}/part.parquet")
+    monkeypatch.setattr(builders, "MAX_ALL_PAIRS", 10)
+    got = {(r.src, r.dst) for r in builders.hash_graph(spark, str(tmp_path), 900).edges.collect()}
+    assert got == {(a, b) for a in keys for b in keys if a < b and (31 * a * a + 17 * b * b + 13 * a * b + 7 * a + 11 * b) % 10007 < 900}
+
+
+@pytest.mark.parametrize("name", ["graph_random", "graph_power_law"])
+def test_random_graphs_are_drawn_from_the_orders(spark, tmp_path, name):
+    """The edges follow the given table: half of its rows give another graph."""
+    folder = "/root/testdata/sf0.001"
+    for part, cut in (("all", "true"), ("half", "o_orderkey % 2 = 0")):
+        spark.read.parquet(f"{folder}/orders.parquet").where(cut).write.parquet(f"{tmp_path}/{part}/orders.parquet")
+        spark.read.parquet(f"{folder}/part.parquet").write.parquet(f"{tmp_path}/{part}/part.parquet")
+    whole, half = (sorted(map(tuple, queries.QUERIES[name](spark, f"{tmp_path}/{part}").collect())) for part in ("all", "half"))
+    assert whole != half
