@@ -176,3 +176,31 @@ def test_random_graphs_are_drawn_from_the_orders(spark, tmp_path, name):
         spark.read.parquet(f"{folder}/part.parquet").write.parquet(f"{tmp_path}/{part}/part.parquet")
     whole, half = (sorted(map(tuple, queries.QUERIES[name](spark, f"{tmp_path}/{part}").collect())) for part in ("all", "half"))
     assert whole != half
+
+
+def test_pairs_by_flows_to_the_hub(spark, monkeypatch):
+    """Capacities, trees that hang on nodes, leaves with wide edges, two components, nodes outside: each pair's flow as the kernel finds it, by few flows."""
+    rng, rows = random.Random(5), {}
+    for low in (0, 40):
+        for i in range(low, low + 20):
+            for j in rng.sample(range(low, low + 20), 4):
+                if i != j:
+                    rows[min(i, j), max(i, j)] = rng.randint(1, 3)
+        for i in range(low + 20, low + 36):
+            rows[rng.randrange(low, i), i] = rng.randint(1, 9)
+    g = G.from_edges(spark.createDataFrame([(a, b, 1.0, c) for (a, b), c in rows.items()], "src bigint, dst bigint, weight double, cap bigint"), weight="weight", cap="cap").materialised()
+    names = [*range(36), *range(40, 76), 99]
+    pairs = spark.createDataFrame([(a, b) for a in names for b in names], "s bigint, t bigint")
+    net = flow.FlowNet(*zip(*[(a, b, c) for (a, b), c in rows.items()]))
+    want = {(a, b): net.solve(net.index[a], net.index[b], engine="push")[0] if 99 not in (a, b) else 0 for a in names for b in names}
+    asked, solve = [], flow._solved
+
+    def watched(spark, held, df, kind):
+        asked.append(df.count())
+        return solve(spark, held, df, kind)
+
+    monkeypatch.setattr(flow, "_solved", watched)
+    for engine in ("auto", "push_relabel"):
+        asked.clear()
+        assert {(r.s, r.t): r.mf for r in flow.flow_pairs(g, pairs, engine=engine).collect()} == want
+        assert sum(asked) < len(want) / 4
