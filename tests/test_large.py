@@ -40,3 +40,21 @@ def test_star_certificate_has_no_flow_to_another_component(spark):
     g = G.from_edges(spark.createDataFrame([*combinations(range(5), 2), (7, 8), (4, 9)], "src bigint, dst bigint"))
     got = {r.node: (r.cap, r.mf, r.regular) for r in cut_tree.star_certificate(g).collect()}
     assert got == {**{i: (4, 4, True) for i in range(4)}, 7: (1, 0, False), 8: (1, 0, False), 9: (1, 1, True)}
+
+
+def test_lookups_over_two_components(spark, monkeypatch):
+    rows = [*combinations(range(5), 2), *combinations(range(10, 14), 2)]
+    g = G.from_edges(spark.createDataFrame(rows, "src bigint, dst bigint"))
+    cut = cut_tree.build_cut_tree(g)
+    index = cut_tree.merge_index(cut)
+    nodes = [*range(5), *range(10, 14)]
+    want = {(a, b): 0 if a == b or (a < 5) != (b < 5) else 4 if a < 5 else 3 for a in nodes for b in nodes}
+    pairs = spark.createDataFrame(list(want), "s bigint, t bigint")
+    assert {(r.s, r.t): r.mf for r in cut_tree.flow_by_nca(index, pairs).collect()} == want
+    sources, asked = (pairs.selectExpr("s as qid", c) for c in ("s as source", "t as node"))
+    got = {(r.qid, r.node): r.mf for r in cut_tree.flow_by_interval(index, sources.distinct(), asked.where("qid <> node")).collect()}
+    assert got == {k: v for k, v in want.items() if k[0] != k[1]}
+    written, write = [], cut_tree.saved
+    monkeypatch.setattr(cut_tree, "saved", lambda *a: written.append(1) or write(*a))
+    assert {(r.s, r.t): r.mf for r in cut_tree.flow_by_path(cut, pairs).collect()} == want
+    assert len(written) <= 5  # both ends of a pair go up at once, and no pair of two components is written
