@@ -58,3 +58,19 @@ def test_lookups_over_two_components(spark, monkeypatch):
     monkeypatch.setattr(cut_tree, "saved", lambda *a: written.append(1) or write(*a))
     assert {(r.s, r.t): r.mf for r in cut_tree.flow_by_path(cut, pairs).collect()} == want
     assert len(written) <= 5  # both ends of a pair go up at once, and no pair of two components is written
+
+
+def test_a_lookup_halves_the_intervals_of_a_source(spark):
+    rng = random.Random(5)
+    chain = [(i, i + 1, rng.randint(1, 40)) for i in range(60)] + [(100, 101, 3)]
+    index = cut_tree.merge_index(cut_tree.build_cut_tree(G.from_edges(spark.createDataFrame(chain, "src bigint, dst bigint, cap bigint"), cap="cap")))
+    nodes = [*range(61), 100, 101]
+    want = {(a, b): 3 if a >= 100 and b >= 100 and a != b else 0 if a == b or (a < 100) != (b < 100) else min(c for x, _, c in chain[min(a, b) : max(a, b)]) for a in nodes for b in nodes}
+    pairs = spark.createDataFrame(list(want), "s bigint, t bigint")
+    got = cut_tree.flow_by_nca(index, pairs)
+    assert index.height() >= 8 and {(r.s, r.t): r.mf for r in got.collect()} == want
+    # no function over a whole array is left to each pair, and the pairs stay where they are
+    plan = got._jdf.queryExecution().optimizedPlan().toString()
+    assert "lambda" not in plan and "_at" in plan
+    lost = cut_tree.flow_by_interval(index, spark.createDataFrame([(7, 3)], "qid bigint, source bigint"), spark.createDataFrame([(7, 4), (7, 999)], "qid bigint, node bigint"), "left")
+    assert {r.node: r.mf for r in lost.collect()} == {4: want[3, 4], 999: 0}
