@@ -49,3 +49,19 @@ def test_more_queries_than_the_driver_holds(spark, monkeypatch):
     sources = g.nodes().selectExpr("node as qid", "node as source")
     got = {tuple(r) for r in expand.hop_distances(g, sources).select("qid", "node", "sp").collect()}
     assert got == {(a, b, abs(a - b)) for a in range(13) for b in range(13)}
+
+
+def test_bounds_of_a_component_without_landmark(spark, monkeypatch):
+    """Its distances are compared as well: they have no bound to break."""
+    from graphprox import queries
+
+    names = sorted(range(1, 200), key=lambda v: (v * 7919 % 10007, v))
+    near, far = names[:12], names[-5:]
+    g = G.from_edges(spark.createDataFrame([*zip(near, near[1:]), *zip(far, far[1:])], "src bigint, dst bigint"))
+    sources = spark.createDataFrame([(1, near[3]), (2, far[0])], "qid bigint, source bigint")
+    monkeypatch.setattr(queries, "graph_of", lambda *a: g)
+    monkeypatch.setattr(queries, "sources_of", lambda *a: sources)
+    assert tuple(queries.landmark_bounds(spark, "").first()) == (12 + 5, 0)
+    marks = range(8)  # the landmarks are the first nodes of the chain
+    got = {(r.qid, r.node): (r.lower, r.upper) for r in expand.landmark_bounds(g, sources).collect()}
+    assert got == {(1, v): (max(abs(abs(i - m) - abs(3 - m)) for m in marks), min(abs(i - m) + abs(3 - m) for m in marks)) for i, v in enumerate(near)}
