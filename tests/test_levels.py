@@ -65,3 +65,27 @@ def test_bounds_of_a_component_without_landmark(spark, monkeypatch):
     marks = range(8)  # the landmarks are the first nodes of the chain
     got = {(r.qid, r.node): (r.lower, r.upper) for r in expand.landmark_bounds(g, sources).collect()}
     assert got == {(1, v): (max(abs(abs(i - m) - abs(3 - m)) for m in marks), min(abs(i - m) + abs(3 - m) for m in marks)) for i, v in enumerate(near)}
+
+
+def test_many_distances_are_dealt_from_levels(spark, monkeypatch):
+    """No table of all pairs is written, and the rows are those of the table; by node they meet a table of nodes without a move."""
+    import os
+
+    rng = random.Random(5)
+    rows = random_edges(rng, 90, 0.04) + random_edges(rng, 30, 0.1, 200)
+    g = G.from_edges(spark.createDataFrame(rows, "src bigint, dst bigint, cap bigint"), cap="cap").materialised()
+    sources = spark.createDataFrame([(s + 1000, s) for s in range(0, 80)] + [(1, 7), (2, 999)], "qid bigint, source bigint")
+    want = sorted(tuple(r) for r in expand.hop_distances(g, sources).collect())
+    near = sorted(tuple(r) for r in expand.hop_distances(g, sources, 2).collect())
+    bounds = sorted(map(str, expand.landmark_bounds_of(g, sources, expand.hop_distances(g, sources)).collect()))
+    monkeypatch.setattr(expand, "MANY_ROWS", 1)
+    monkeypatch.setattr(expand, "MAX_LOCAL_MARKED", 1)
+    folder = spark.conf.get("spark.checkpoint.dir").removeprefix("file://")
+    before = {f for f in os.listdir(folder) if f.startswith("distances")}
+    got = expand.hop_distances(g, sources)
+    assert {f for f in os.listdir(folder) if f.startswith("distances")} == before
+    assert sorted(tuple(r) for r in got.collect()) == want
+    assert sorted(tuple(r) for r in expand.hop_distances(g, sources, 2).collect()) == near
+    dealt = expand.landmark_bounds_of(g, sources, expand.hop_distances(g, sources, by_node=True))
+    assert sorted(map(str, dealt.collect())) == bounds
+    assert "ShuffledHashJoin" in dealt._jdf.queryExecution().toString()
