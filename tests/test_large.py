@@ -74,3 +74,19 @@ def test_a_lookup_halves_the_intervals_of_a_source(spark):
     assert "lambda" not in plan and "_at" in plan
     lost = cut_tree.flow_by_interval(index, spark.createDataFrame([(7, 3)], "qid bigint, source bigint"), spark.createDataFrame([(7, 4), (7, 999)], "qid bigint, node bigint"), "left")
     assert {r.node: r.mf for r in lost.collect()} == {4: want[3, 4], 999: 0}
+
+
+def test_edges_of_the_hash_graph_are_not_moved(spark, tmp_path, monkeypatch):
+    """Each is made where its first key is; without room for a broadcast the edges are the same."""
+    from graphprox import queries
+    from graphprox.sources import builders
+
+    keys = [*range(1, 300), *range(30_000, 30_100)]
+    spark.createDataFrame([(k,) for k in keys], "p_partkey bigint").coalesce(1).write.parquet(str(tmp_path / "part.parquet"))
+    got = queries.QUERIES["graph_hash"](spark, str(tmp_path))
+    plan = got._jdf.queryExecution().toString()
+    assert plan.count("BroadcastHashJoin") >= 2 and "SortMergeJoin" not in plan and "hashpartitioning" not in plan
+    want = {(a, b) for a in keys for b in keys if a < b and (31 * a * a + 17 * b * b + 13 * a * b + 7 * a + 11 * b) % 10007 < 100}
+    assert {(r.src, r.dst) for r in got.collect()} == want
+    monkeypatch.setattr(builders, "MAX_LOCAL_KEYS", 1)
+    assert {(r.src, r.dst) for r in queries.QUERIES["graph_hash"](spark, str(tmp_path)).collect()} == want
