@@ -90,3 +90,32 @@ def test_edges_of_the_hash_graph_are_not_moved(spark, tmp_path, monkeypatch):
     assert {(r.src, r.dst) for r in got.collect()} == want
     monkeypatch.setattr(builders, "MAX_LOCAL_KEYS", 1)
     assert {(r.src, r.dst) for r in queries.QUERIES["graph_hash"](spark, str(tmp_path)).collect()} == want
+
+
+def test_a_packed_net_gives_the_same_tree(spark, monkeypatch):
+    """Nets of many edges hold four bytes a number, and no node or edge is an object of its own."""
+    rng = random.Random(9)
+    rows = [(f + a, f + b, rng.randint(1, 4)) for f, n, p in ((0, 22, 0.13), (100, 12, 0.3)) for a, b in combinations(range(n), 2) if rng.random() < p]
+    rows += [(400 + 10 * k + a, 400 + 10 * k + b, 3) for k in range(4) for a, b in combinations(range(6), 2)] + [(400, 411, 1), (411, 422, 2), (422, 433, 1), (405, 414, 1), (300, 301, 5), (301, 302, 2)]
+    g = G.from_edges(spark.createDataFrame(rows, "src bigint, dst bigint, cap bigint"), cap="cap").materialised()
+    listed = flow.FlowNet(*zip(*rows))
+    flows = {(s, t): listed.solve(s, t)[0] for s, t in combinations(range(len(listed.names)), 2)}
+    monkeypatch.setattr(flow, "PACKED_EDGES", 0)
+    net = flow.FlowNet(*zip(*rows))
+    assert all(x.itemsize == 4 for x in (net.to, net.cap, net.res, net.out.arcs))
+    assert 7 not in net.index or net.names[net.index[7]] == 7
+    assert 99 not in net.index and net.index[300] == net.names.tolist().index(300)
+    assert all(net.solve(s, t)[0] == v and net.solve(s, t, engine="push")[0] == v for (s, t), v in flows.items())
+    up = {r.node: (r.parent, r.flow) for r in cut_tree.build_cut_tree(g, batch=4).tree.collect()}
+    assert set(up) == set(net.names.tolist())
+
+    def way(v):
+        least = {v: 1 << 60}
+        while up[v][0] is not None:
+            least[up[v][0]] = min(least[v], up[v][1])
+            v = up[v][0]
+        return least
+
+    ways = [way(v) for v in net.names.tolist()]
+    for (s, t), v in flows.items():
+        assert v == max((min(ways[s][k], ways[t][k]) for k in ways[s] if k in ways[t]), default=0)
