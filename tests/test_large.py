@@ -119,3 +119,23 @@ def test_a_packed_net_gives_the_same_tree(spark, monkeypatch):
     ways = [way(v) for v in net.names.tolist()]
     for (s, t), v in flows.items():
         assert v == max((min(ways[s][k], ways[t][k]) for k in ways[s] if k in ways[t]), default=0)
+
+
+def test_distinct_pairs_are_not_moved(spark, monkeypatch):
+    """All pairs meet the known flows of their ends where they are made; the flows are those of the pairs that are compared first."""
+    from pyspark.sql import functions as F
+
+    monkeypatch.setattr(flow, "MANY_PAIRS", 10)
+    rng = random.Random(4)
+    rows = random_edges(rng, 30, 0.15) + random_edges(rng, 8, 0.5, 100) + [(200, 201, 2), (201, 202, 1)]
+    g = G.from_edges(spark.createDataFrame(rows, "src bigint, dst bigint, cap bigint"), cap="cap").materialised()
+    n = g.nodes().union(spark.createDataFrame([(999,)], "node bigint"))
+    pairs = n.select(F.col("node").alias("s")).join(F.broadcast(n.select(F.col("node").alias("t"))), F.col("s") < F.col("t"))
+    net = flow.FlowNet(*zip(*rows))
+    for engine in ("auto", "push_relabel"):
+        got = flow.flow_pairs(g, pairs, engine=engine, distinct_over=n)
+        sure = [r for r in got._jdf.queryExecution().toString().split("\n") if "hashpartitioning(s#" in r or "hashpartitioning(t#" in r]
+        assert not sure
+        flows = {(r.s, r.t): r.mf for r in got.collect()}
+        assert len(flows) == n.count() * (n.count() - 1) // 2
+        assert all(v == (net.solve(net.index[s], net.index[t])[0] if t != 999 else 0) for (s, t), v in flows.items())
